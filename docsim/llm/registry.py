@@ -8,10 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .mixing import op6_low_discrepancy_mix
 from .sharding import op2_bounded_ring_shards
+from .suffix_dedup import op7_hash_suffix_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_bounded_ring_shards, op6_low_discrepancy_mix)}
+    return {f.__name__: f for f in (op2_bounded_ring_shards, op6_low_discrepancy_mix, op7_hash_suffix_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
