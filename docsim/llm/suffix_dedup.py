@@ -85,7 +85,8 @@ def find_anchors(raw: np.ndarray, offsets: np.ndarray, width: int, seed: int) ->
     begin, end = offsets[text], offsets[text + 1]
     l, r = np.minimum(width - seed, p - begin), np.minimum(width, end - p)
     c = (mix64(ph.ranges(p - l, p + r) ^ mix64((l * 256 + r).astype(U64))) >> U64(32)).astype(np.uint32)
-    return {"h": h[p], "c": c, "text": text, "p": p - begin, "l": l, "r": r, "ph": ph}
+    # mixed once more: minima crowd at the low end, and buckets go by the high bits
+    return {"h": mix64(h[p]), "c": c, "text": text, "p": p - begin, "l": l, "r": r, "ph": ph}
 
 
 def _bucket_of(h: np.ndarray, n: int) -> np.ndarray:
