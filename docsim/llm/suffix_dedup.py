@@ -35,13 +35,13 @@ from docsim.session import write_scratch
 
 from . import blobs
 from .common import table, text_buffer, text_slices
-from .kernels import U64, PrefixHash, mix64, segments, sliding
+from .kernels import BASE, BASE_INVERSE, U64, PrefixHash, mix64, powers, segments, sliding
 
 WIDTH = 50
 SEED = 20
-BUCKET_BYTES = 16 << 20
-FLUSH_ANCHORS = 1 << 20
-FLUSH_BYTES = 24 << 20
+BUCKET_BYTES = 8 << 20
+FLUSH_ANCHORS = 1 << 18
+FLUSH_BYTES = 12 << 20
 _LOW48 = U64((1 << 48) - 1)
 
 
@@ -237,6 +237,19 @@ def _context_bucket(width: int, seed: int):
     return run
 
 
+class RowHashes:
+    """Prefix hashes of each row of a byte matrix; ranges are (row, from column, to column)."""
+
+    def __init__(self, rows: np.ndarray):
+        width = rows.shape[1]
+        self.sums = np.zeros((len(rows), width + 1), U64)
+        np.cumsum((rows.astype(U64) + U64(1)) * powers(BASE, width), axis=1, out=self.sums[:, 1:])
+        self.back = powers(BASE_INVERSE, width + 1)
+
+    def ranges(self, row: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        return (self.sums[row, end] - self.sums[row, start]) * self.back[start]
+
+
 class HashSuffixSort:
     """Suffixes of fixed-width rows of bytes in order within groups, compared by prefix hashes.
 
@@ -246,20 +259,18 @@ class HashSuffixSort:
     of the suffixes at i - 1 and i (0 where a group begins).
     """
 
-    def __init__(self, rows: np.ndarray, origin: int, length: np.ndarray, group: np.ndarray, ph: PrefixHash | None = None):
+    def __init__(self, rows: np.ndarray, origin: int, length: np.ndarray, group: np.ndarray, hashes: RowHashes | None = None):
         self.rows, self.origin, self.length, self.group = rows, origin, length.astype(np.int64), group
-        self.flat = rows.reshape(-1)
-        self.at = np.arange(len(rows), dtype=np.int64) * rows.shape[1] + origin
-        self.ph = ph or PrefixHash(self.flat)
+        self.hashes = hashes or RowHashes(rows)
         self.starts = segments(group)
 
     def common_length(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
         """By binary search: the longest prefix whose hashes are equal."""
-        a, b = self.at[i], self.at[j]
+        a = self.origin
         low, high = np.zeros(len(i), np.int64), np.minimum(self.length[i], self.length[j])
         for _ in range(int(high.max(initial=0)).bit_length()):
             mid = (low + high + 1) >> 1
-            same = self.ph.ranges(a, a + mid) == self.ph.ranges(b, b + mid)
+            same = self.hashes.sums[i, a + mid] - self.hashes.sums[i, a] == self.hashes.sums[j, a + mid] - self.hashes.sums[j, a]
             low, high = np.where(same, mid, low), np.where(same, high, np.maximum(mid - 1, low))
         return low
 
@@ -267,8 +278,8 @@ class HashSuffixSort:
         """Whether suffix i sorts before j; equal suffixes keep their input order."""
         n = self.common_length(i, j)
         short_i, short_j = n == self.length[i], n == self.length[j]
-        last = len(self.flat) - 1
-        x, y = self.flat[np.minimum(self.at[i] + n, last)], self.flat[np.minimum(self.at[j] + n, last)]
+        col = np.minimum(self.origin + n, self.rows.shape[1] - 1)
+        x, y = self.rows[i, col], self.rows[j, col]
         return np.where(short_i & short_j, i < j, np.where(short_i | short_j, short_i, x < y))
 
     def sort(self) -> None:
@@ -346,7 +357,7 @@ def covered_starts(rows: np.ndarray, left: int, width: int, l: np.ndarray, r: np
         if len(ok) < 2:
             continue
         row, run = o[ok], run[ok]
-        before = s.ph.ranges(s.at[row] - j, s.at[row])
+        before = s.hashes.ranges(row, np.full(len(row), left - j), np.full(len(row), left))
         sort = np.lexsort((ids[row], before, run))
         row, run, before = row[sort], run[sort], before[sort]
         head = np.concatenate([[True], (run[1:] != run[:-1]) | (before[1:] != before[:-1])])
@@ -407,16 +418,19 @@ def _cut_bucket(schema: pa.Schema, kept_text: bool):
         change = np.zeros(len(raw) + 1, np.int32)
         np.add.at(change, np.minimum(begin + a[at], end), 1)
         np.add.at(change, np.minimum(begin + b[at], end), -1)
-        gone = np.cumsum(change[:-1]) > 0
-        so_far = np.concatenate([[0], np.cumsum(gone)])
+        gone = np.cumsum(change[:-1], dtype=np.int32, out=change[:-1]) > 0
+        del change
+        so_far = np.zeros(len(raw) + 1, np.int32 if len(raw) < 1 << 31 else np.int64)
+        np.cumsum(gone, out=so_far[1:])
+        so_far = so_far[offsets].astype(np.int64)
         rises = gone.copy()
         rises[1:] &= ~gone[:-1]
         inner = offsets[1:-1][offsets[1:-1] < len(raw)]
         rises[inner] = gone[inner]
-        spans = np.concatenate([[0], np.cumsum(rises)])
-        n_removed, n_spans = so_far[offsets[1:]] - so_far[offsets[:-1]], spans[offsets[1:]] - spans[offsets[:-1]]
+        spans = np.searchsorted(np.flatnonzero(rises), offsets)
+        n_removed, n_spans = np.diff(so_far), np.diff(spans)
         kept = raw[~gone].tobytes()
-        left = (offsets - so_far[offsets]).tolist()
+        left = (offsets - so_far).tolist()
         out = {c: rows.column(c) for c in schema.names if c in rows.schema.names}
         pieces = [kept[x:y] for x, y in zip(left[:-1], left[1:], strict=True)]
         if kept_text:
