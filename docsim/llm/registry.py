@@ -8,12 +8,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .minhash_dedup import op3_odd_sketch_near_dedup
 from .mixing import op6_low_discrepancy_mix
+from .quality_rules import op4_risk_controlled_rules
 from .sharding import op2_bounded_ring_shards
 from .suffix_dedup import op7_hash_suffix_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_bounded_ring_shards, op3_odd_sketch_near_dedup, op6_low_discrepancy_mix, op7_hash_suffix_dedup)}
+    return {f.__name__: f for f in (op2_bounded_ring_shards, op3_odd_sketch_near_dedup, op4_risk_controlled_rules, op6_low_discrepancy_mix, op7_hash_suffix_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
