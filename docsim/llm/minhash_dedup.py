@@ -32,9 +32,9 @@ from .kernels import LOWER, U64, mix64, segments, shingles, word_hashes
 SHINGLE = 5
 THRESHOLD = 75  # percent
 BANDS, ROWS = 24, 3  # a pair at 0.75 shares no band with probability (1 - 0.75**3)**24, about 2e-6
-SAMPLES = 128
-SKETCH_BITS = 512
-MARGIN = 0.25
+SAMPLES = 256
+SKETCH_BITS = 1024
+MARGIN = 0.14  # about 4.5 standard deviations of the estimate at 0.75
 _STEP = U64(0x9E3779B97F4A7C15)
 _A = (mix64(np.arange(1, SAMPLES + 1, dtype=U64) * _STEP) >> U64(32)).astype(np.uint32) | np.uint32(1)
 _B = mix64(np.arange(SAMPLES + 1, 2 * SAMPLES + 1, dtype=U64) * _STEP).astype(np.uint32)
@@ -143,30 +143,36 @@ def _verify(percent: int):
 
 
 def _cross_pairs(limit: int):
-    """(key, node, component, sketch) sorted by key in; pairs of unlike components whose sketches are near out."""
+    """(key, node, component, sketch, bands) sorted by key in; pairs of unlike components whose sketches are near out."""
 
     def near(x: np.ndarray, y: np.ndarray) -> np.ndarray:
         return np.bitwise_count(x ^ y).sum(axis=-1, dtype=np.int64) <= limit
 
-    def pairs(node, comp, sketch):
-        """One bucket: the largest component meets the others, and the others meet each other."""
+    def pairs(key, node, comp, sketch, bands):
+        """One bucket: the largest component meets the others, and the others meet each other.
+
+        A pair that shares several buckets comes from the first band that it shares.
+        """
         names, inverse, size = np.unique(comp, return_inverse=True, return_counts=True)
         order = np.argsort(-size[inverse], kind="stable")
-        node, inverse, sketch = node[order], inverse[order], sketch[order]
+        node, inverse, sketch, bands = node[order], inverse[order], sketch[order], bands[order]
         rest = np.flatnonzero(inverse != inverse[0])
         step = max(1, (1 << 18) // len(node))
         for i in range(0, len(rest), step):
             r = rest[i : i + step]
             hit = near(sketch[r][:, None, :], sketch[None, :, :]) & (inverse[r][:, None] != inverse[None, :]) & (np.arange(len(node))[None, :] < r[:, None])
             u, v = np.nonzero(hit)
-            yield node[r[u]], node[v]
+            u = r[u]
+            common = bands[u] == bands[v]
+            own = bands[u, common.argmax(axis=1)] == key
+            yield node[u[own]], node[v[own]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = None
         for batch in (*batches, None):
             if batch is not None:
                 got = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(3)]
-                got.append(batch.column(3).flatten().to_numpy().view(U64).reshape(batch.num_rows, -1))
+                got += [batch.column(i).flatten().to_numpy().view(U64).reshape(batch.num_rows, -1) for i in (3, 4)]
                 held = got if held is None else [np.concatenate(p) for p in zip(held, got, strict=True)]
             if held is None or len(held[0]) == 0:
                 continue
@@ -175,7 +181,7 @@ def _cross_pairs(limit: int):
             out_a, out_b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
             for i, j in zip(at.tolist(), [*at.tolist()[1:], len(held[0])], strict=True):
                 if j <= end:
-                    for u, v in pairs(*(x[i:j] for x in held[1:])):
+                    for u, v in pairs(held[0][i].view(U64), *(x[i:j] for x in held[1:])):
                         out_a.append(np.minimum(u, v))
                         out_b.append(np.maximum(u, v))
             held = [x[end:] for x in held]
@@ -221,7 +227,7 @@ def near_duplicates(docs: DataFrame, *, percent: int = THRESHOLD) -> DataFrame:
     links = write_scratch(connected_components(verified(tried), "a", "b"), "links")
     labelled = members.select("key", "node").join(links, "node", "left").select("key", "node", F.coalesce("component", "node").alias("component"))
     mixed = labelled.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).filter("x < y").select("key")
-    open_ = labelled.join(mixed, "key").join(sketches, "node").select("key", "node", "component", "sketch")
+    open_ = labelled.join(mixed, "key").join(classes, "node").select("key", "node", "component", "sketch", "bands")
     crossing = open_.repartition("key").sortWithinPartitions("key").mapInArrow(_cross_pairs(limit), "a long, b long").distinct()
     crossing = write_scratch(crossing.join(tried, ["a", "b"], "left_anti"), "crossing")
     more = write_scratch(verified(crossing), "more")
