@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .bpe import op5_batched_bpe
+from .flac import op9_flac_columns
 from .minhash_dedup import op3_odd_sketch_near_dedup
 from .mixing import op6_low_discrepancy_mix
 from .quality_rules import op4_risk_controlled_rules
@@ -15,7 +16,7 @@ from .suffix_dedup import op7_hash_suffix_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_bounded_ring_shards, op3_odd_sketch_near_dedup, op4_risk_controlled_rules, op5_batched_bpe, op6_low_discrepancy_mix, op7_hash_suffix_dedup)}
+    return {f.__name__: f for f in (op2_bounded_ring_shards, op3_odd_sketch_near_dedup, op4_risk_controlled_rules, op5_batched_bpe, op6_low_discrepancy_mix, op7_hash_suffix_dedup, op9_flac_columns)}
 
 
 def oracle_sql() -> dict[str, str]:
