@@ -90,13 +90,14 @@ def lay_out(sized: DataFrame, *, key: str = "doc_id", seed: int = 0, bucket_bits
     spread over all tasks.
     """
     h = sized.withColumn("__h", shuffle_key(F.col(key), seed)).withColumn("__b", F.shiftright("__h", 60 - bucket_bits))
-    totals = h.groupBy("source", "__b").agg(F.sum("size").alias("__n"))
-    ahead = Window.partitionBy("source").orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
-    totals = totals.select(F.col("source").alias("__s"), F.col("__b").alias("__bb"), F.coalesce(F.sum("__n").over(ahead), F.lit(0)).alias("__ahead"))
-    own = Window.partitionBy("source", "__b").orderBy("__h", key, "size").rowsBetween(Window.unboundedPreceding, -1)
+    h = h.withColumn("__s", F.coalesce("source", F.lit(""))).withColumn("__n", F.col("source").isNull())
+    at = ["__s", "__n", "__b"]  # plain equality, so that windows and join share one shuffle
+    totals = h.groupBy(*at).agg(F.sum("size").alias("__t"))
+    ahead = Window.partitionBy("__s", "__n").orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
+    totals = totals.select(*at, F.coalesce(F.sum("__t").over(ahead), F.lit(0)).alias("__ahead"))
+    own = Window.partitionBy(*at).orderBy("__h", key, "size").rowsBetween(Window.unboundedPreceding, -1)
     rows = h.withColumn("__own", F.coalesce(F.sum("size").over(own), F.lit(0)))
-    joined = rows.join(totals, F.col("source").eqNullSafe(F.col("__s")) & (F.col("__b") == F.col("__bb")))
-    return joined.withColumn("start", F.col("__ahead") + F.col("__own")).drop("__h", "__b", "__s", "__bb", "__ahead", "__own")
+    return rows.join(totals, at).withColumn("start", F.col("__ahead") + F.col("__own")).drop("__h", *at, "__ahead", "__own")
 
 
 def mix(sized: DataFrame, *, key: str = "doc_id", seed: int = 0, block_tokens: int = BLOCK_TOKENS, min_slot_bits: int = MIN_SLOT_BITS, bucket_bits: int = BUCKET_BITS) -> DataFrame:
@@ -119,6 +120,23 @@ def mix(sized: DataFrame, *, key: str = "doc_id", seed: int = 0, block_tokens: i
     return out.withColumn("extra", extra).withColumn("taken", (F.col("epochs") * F.col("size") + F.col("extra")).cast("long")).drop("__src", "__reach")
 
 
+def mixed_rows(docs: DataFrame, **options) -> DataFrame:
+    """The mix as rows with the columns of ``docs``: a row for each whole pass over a document, and the words at its front that are taken once more.
+
+    Documents of which nothing is taken go, as do those without words. At most one document of each
+    source is cut; ``n_chars``, where there is such a column, is counted again.
+    """
+    sized = docs.withColumn("size", word_count())
+    taken = mix(sized, **options)
+    front = F.array_join(F.slice(F.regexp_extract_all("text", F.lit(r"[\x20\x09-\x0D]*[^\x20\x09-\x0D]+"), F.lit(0)), 1, F.col("extra").cast("int")), "")
+    passes = (F.col("epochs") + F.when(F.col("extra") > 0, 1).otherwise(0)).cast("int")
+    rows = taken.filter("taken > 0").withColumn("__pass", F.explode(F.sequence(F.lit(1), passes)))
+    rows = rows.withColumn("text", F.when((F.col("__pass") > F.col("epochs")) & (F.col("extra") < F.col("size")), front).otherwise(F.col("text")))
+    if "n_chars" in docs.columns:
+        rows = rows.withColumn("n_chars", F.char_length("text").cast("long"))
+    return rows.select(*docs.columns)
+
+
 def op6_low_discrepancy_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words that the mix takes of every document."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", word_count().alias("size"))
