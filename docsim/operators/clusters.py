@@ -44,3 +44,15 @@ def connected_components(edges: DataFrame, left: str, right: str) -> DataFrame:
             break
         state = seen
     return now.select(F.col("u").alias("node"), F.col("v").alias("component")).union(now.select("v", "v").distinct())
+
+
+def cluster(pairs: DataFrame) -> DataFrame:
+    """(doc_id, cluster_id) of documents in at least one pair; cluster_id is the smallest member."""
+    return connected_components(pairs, "doc_a", "doc_b").select(F.col("node").alias("doc_id"), F.col("component").alias("cluster_id"))
+
+
+def keep_representative(docs: DataFrame, clusters: DataFrame, order_by: list) -> DataFrame:
+    """``docs`` with ``cluster_id`` and ``kept``: of each cluster the first by ``order_by`` stays, and all outside clusters."""
+    tagged = docs.join(clusters, "doc_id", "left").withColumn("cluster_id", F.coalesce("cluster_id", "doc_id"))
+    first = tagged.groupBy("cluster_id").agg(F.min_by("doc_id", F.struct(*order_by, "doc_id")).alias("__keep"))
+    return tagged.join(first, "cluster_id").withColumn("kept", F.col("doc_id") == F.col("__keep")).drop("__keep")
