@@ -7,10 +7,10 @@ two sketches has about ``bits / 2 * (1 - exp(-4 * samples * (1 - J) / bits))`` o
 tells high similarities apart well, so a pair is compared in full only where the count of ones
 is within what similarity ``threshold - MARGIN`` gives.
 
-Links are wanted for their components, so pairs are tried in two steps. First each class meets
+Links are wanted for their components, so pairs are tried in steps. First each class meets
 the one before it and the first one in each bucket. Then, in buckets that still hold several components,
-every pair of classes from different components meets by its sketches; pairs in one component can
-add nothing. No pairs within groups of copies are listed, and no bucket is cut off.
+each class meets the nearest few from other components by its sketches, then more of them, and at last
+all that are near; pairs in one component can add nothing. No pairs within groups of copies are listed, and no bucket is cut off.
 """
 
 from __future__ import annotations
@@ -35,6 +35,7 @@ BANDS, ROWS = 24, 3  # a pair at 0.75 shares no band with probability (1 - 0.75*
 SAMPLES = 256
 SKETCH_BITS = 1024
 MARGIN = 0.14  # about 4.5 standard deviations of the estimate at 0.75
+NEAREST = (8, 64, None)  # candidates of other components for each class and bucket, step by step; at last all
 _STEP = U64(0x9E3779B97F4A7C15)
 _A = (mix64(np.arange(1, SAMPLES + 1, dtype=U64) * _STEP) >> U64(32)).astype(np.uint32) | np.uint32(1)
 _B = mix64(np.arange(SAMPLES + 1, 2 * SAMPLES + 1, dtype=U64) * _STEP).astype(np.uint32)
@@ -142,11 +143,14 @@ def _verify(percent: int):
     return run
 
 
-def _cross_pairs(limit: int):
-    """(key, node, component, sketch, bands) sorted by key in; pairs of unlike components whose sketches are near out."""
+def _cross_pairs(limit: int, nearest: int | None):
+    """(key, node, component, sketch, bands) sorted by key in; pairs of unlike components whose sketches are near out.
 
-    def near(x: np.ndarray, y: np.ndarray) -> np.ndarray:
-        return np.bitwise_count(x ^ y).sum(axis=-1, dtype=np.int64) <= limit
+    ``nearest``: only so many for each class and bucket, those with the fewest ones; None: all.
+    """
+
+    def ones(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        return np.bitwise_count(x ^ y).sum(axis=-1, dtype=np.int32)
 
     def pairs(key, node, comp, sketch, bands):
         """One bucket: the largest component meets the others, and the others meet each other.
@@ -157,15 +161,25 @@ def _cross_pairs(limit: int):
         order = np.argsort(-size[inverse], kind="stable")
         node, inverse, sketch, bands = node[order], inverse[order], sketch[order], bands[order]
         rest = np.flatnonzero(inverse != inverse[0])
-        step = max(1, (1 << 18) // len(node))
+        step = max(1, (1 << 16) // len(node))
         for i in range(0, len(rest), step):
             r = rest[i : i + step]
-            hit = near(sketch[r][:, None, :], sketch[None, :, :]) & (inverse[r][:, None] != inverse[None, :]) & (np.arange(len(node))[None, :] < r[:, None])
+            apart = ones(sketch[r][:, None, :], sketch[None, :, :])
+            hit = (apart <= limit) & (inverse[r][:, None] != inverse[None, :])
+            if nearest is None:
+                hit &= np.arange(len(node))[None, :] < r[:, None]
             u, v = np.nonzero(hit)
-            u = r[u]
+            far, u = apart[u, v], r[u]
             common = bands[u] == bands[v]
             own = bands[u, common.argmax(axis=1)] == key
-            yield node[u[own]], node[v[own]]
+            u, v, far = u[own], v[own], far[own]
+            if nearest is not None:
+                order = np.lexsort((v, far, u))
+                u, v = u[order], v[order]
+                at = segments(u)
+                rank = np.arange(len(u)) - np.repeat(at, np.diff(np.append(at, len(u))))
+                u, v = u[rank < nearest], v[rank < nearest]
+            yield node[u], node[v]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = None
@@ -225,14 +239,19 @@ def near_duplicates(docs: DataFrame, *, percent: int = THRESHOLD) -> DataFrame:
         return joined.mapInArrow(_verify(percent), "a long, b long")
 
     links = write_scratch(connected_components(verified(tried), "a", "b"), "links")
-    labelled = members.select("key", "node").join(links, "node", "left").select("key", "node", F.coalesce("component", "node").alias("component"))
-    mixed = labelled.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).filter("x < y").select("key")
-    open_ = labelled.join(mixed, "key").join(classes, "node").select("key", "node", "component", "sketch", "bands")
-    crossing = open_.repartition("key").sortWithinPartitions("key").mapInArrow(_cross_pairs(limit), "a long, b long").distinct()
-    crossing = write_scratch(crossing.join(tried, ["a", "b"], "left_anti"), "crossing")
-    more = write_scratch(verified(crossing), "more")
-    edges = links.select(F.col("node").alias("a"), F.col("component").alias("b")).union(more)
-    joined = connected_components(edges, "a", "b")
+    for nearest in NEAREST:
+        labelled = members.select("key", "node").join(links, "node", "left").select("key", "node", F.coalesce("component", "node").alias("component"))
+        mixed = labelled.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).filter("x < y").select("key")
+        open_ = labelled.join(mixed, "key").join(classes, "node").select("key", "node", "component", "sketch", "bands")
+        crossing = open_.repartition("key").sortWithinPartitions("key").mapInArrow(_cross_pairs(limit, nearest), "a long, b long").distinct()
+        crossing = write_scratch(crossing.join(tried, ["a", "b"], "left_anti"), "crossing")
+        tried = tried.union(crossing)
+        more = write_scratch(verified(crossing), "more")
+        if more.isEmpty():
+            continue
+        edges = links.select(F.col("node").alias("a"), F.col("component").alias("b")).union(more)
+        links = write_scratch(connected_components(edges, "a", "b"), "links")
+    joined = links
 
     owner = classes.select("node", "doc_id").join(joined, "node", "left").select("node", "doc_id", F.coalesce("component", "node").alias("component"))
     smallest = owner.groupBy("component").agg(F.min("doc_id").alias("component_id"))
