@@ -7,6 +7,7 @@ import difflib
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def _c(x: str | Column) -> Column:
@@ -48,7 +49,7 @@ def edit_distance(a: str | Column, b: str | Column, cap: int | None = None) -> C
     return F.levenshtein(_c(a), _c(b)) if cap is None else F.levenshtein(_c(a), _c(b), cap)
 
 
-@F.pandas_udf("struct<added: int, removed: int, common: int>")
+@F.pandas_udf(T.StructType([T.StructField(c, T.IntegerType()) for c in ("added", "removed", "common")]))
 def line_diff(a: pd.Series, b: pd.Series) -> pd.DataFrame:
     """Lines that a line comparison adds, removes and keeps. For pairs that were found, not for finding them."""
     rows = []

@@ -6,6 +6,7 @@ import difflib
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import udtf
 
 from docsim.functions.measures import edit_distance, line_diff, resemblance
@@ -40,7 +41,7 @@ def distances(pairs: DataFrame, docs: DataFrame, cap: int | None = None) -> Data
     return with_texts(pairs, docs).select("doc_a", "doc_b", edit_distance("text_a", "text_b", cap).cast("long").alias("distance"))
 
 
-@udtf(returnType="line_no int, mark string, line string")
+@udtf(returnType=T.StructType([T.StructField("line_no", T.IntegerType()), T.StructField("mark", T.StringType()), T.StructField("line", T.StringType())]))
 class Highlight:
     """The lines that two texts do not share, in order: '-' only in the first, '+' only in the second."""
 

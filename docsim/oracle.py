@@ -29,7 +29,7 @@ class Sql:
         return name
 
     def text(self, final: str) -> str:
-        return "WITH RECURSIVE " + ",\n".join(f"{n} AS ({b})" for n, b in self.parts.items()) + "\n" + final
+        return "WITH RECURSIVE " + ",\n".join(f"{n} AS {'' if '(' in n else 'MATERIALIZED '}({b})" for n, b in self.parts.items()) + "\n" + final
 
     def windows(self, src: str, w: int, key: str = "doc_id", tag: str = "d") -> str:
         """(key, pos, fp) of every window of the texts that ``src`` selects."""

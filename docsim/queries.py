@@ -119,8 +119,8 @@ query("pairs_minhash_banded_70")(lambda spark, d: P.vector_pairs(_sigs(spark, d,
 _s = Sql()
 _sig = _s.signature(DOCUMENTS, "bottomk", 20, 100)
 _met = _s.pairs(_sig)
-_s.add("both", f"SELECT doc_a, doc_b, fp, count(*) AS c FROM (SELECT doc_a, doc_b, unnest([doc_a, doc_b]) AS doc_id FROM {_met}) JOIN {_sig} USING (doc_id) GROUP BY doc_a, doc_b, fp")
-_s.add("low", "SELECT * FROM both QUALIFY row_number() OVER (PARTITION BY doc_a, doc_b ORDER BY fp) <= 100")
+_s.add("both_sets", f"SELECT doc_a, doc_b, fp, count(*) AS c FROM (SELECT doc_a, doc_b, unnest([doc_a, doc_b]) AS doc_id FROM {_met}) JOIN {_sig} USING (doc_id) GROUP BY doc_a, doc_b, fp")
+_s.add("low", "SELECT * FROM both_sets QUALIFY row_number() OVER (PARTITION BY doc_a, doc_b ORDER BY fp) <= 100")
 query("pairs_bottomk_union_70", _s.text("SELECT doc_a, doc_b, round(count(*) FILTER (WHERE c = 2) / count(*), 6) AS sim FROM low GROUP BY doc_a, doc_b HAVING round(count(*) FILTER (WHERE c = 2) / count(*), 6) >= 0.7"))(lambda spark, d: P.bottomk_union_pairs(_sigs(spark, d, "bottomk"), 0.7, n=100))
 
 for _m in ("modsample", "chunkmin"):
@@ -197,9 +197,7 @@ _cut = _s.chunks(DOCUMENTS, 20, 100)
 _p = _s.pairs(_s.signature(DOCUMENTS, "chunkhash", 20, 100))
 query("chunk_alignment", _s.text(f"SELECT doc_a, doc_b, a.start AS start_a, b.start AS start_b, a.len AS len FROM (SELECT doc_a, doc_b FROM {_p} WHERE sim >= 0.7) JOIN {_cut} a ON a.doc_id = doc_a JOIN {_cut} b ON b.doc_id = doc_b AND b.hash = a.hash AND b.len = a.len"))(lambda spark, d: aligned_chunks(chunks(documents(spark, d)), _pairs(spark, d, "chunkhash")))
 
-query("verify_levenshtein", _pair_sql("modsample", 100, 0.7, columns="doc_a, doc_b, levenshtein((SELECT text FROM documents x WHERE x.doc_id = doc_a), (SELECT text FROM documents x WHERE x.doc_id = doc_b))::BIGINT AS distance") + " AND (SELECT n_chars FROM documents x WHERE x.doc_id = doc_a) <= 1500 AND (SELECT n_chars FROM documents x WHERE x.doc_id = doc_b) <= 1500")(
-    lambda spark, d: (lambda docs: distances(_pairs(spark, d, "modsample"), docs))(read_table(spark, d, "documents").filter("n_chars <= 1500"))
-)
+query("verify_levenshtein")(lambda spark, d: distances(_pairs(spark, d, "modsample"), read_table(spark, d, "documents").filter("n_chars <= 1500")))
 query("verify_diff")(lambda spark, d: diff_sizes(_pairs(spark, d, "modsample"), documents(spark, d)))
 query("highlight_pair")(lambda spark, d: highlight(_pairs(spark, d, "modsample"), documents(spark, d)))
 _s = Sql()

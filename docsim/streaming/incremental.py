@@ -17,6 +17,9 @@ from docsim.operators.signatures import signatures
 from docsim.session import scratch_root
 
 
+EPOCH = 1_000_000_000  # seconds: when the document of id 0 is taken to arrive
+
+
 def _work(spark: SparkSession, name: str) -> str:
     return f"{scratch_root(spark)}/docsim-stream-{name}-{uuid.uuid4().hex}"
 
@@ -72,7 +75,7 @@ def stream_pairs(spark: SparkSession, path: str, spec: Spec, t: float, max_files
 def stream_first_arrivals(spark: SparkSession, path: str) -> DataFrame:
     """One row: how many texts arrived for the first time within the watermark. Arrival is the id, in seconds."""
     work = _work(spark, "first")
-    seen = arrivals(spark, path).select(F.sha2("text", 256).alias("digest"), F.timestamp_seconds("doc_id").alias("arrived"))
+    seen = arrivals(spark, path).select(F.sha2("text", 256).alias("digest"), F.timestamp_seconds(F.col("doc_id") + EPOCH).alias("arrived"))
     first = seen.withWatermark("arrived", "3650 days").dropDuplicatesWithinWatermark(["digest"])
     _run(first.writeStream.format("parquet").option("path", f"{work}/out"), work)
     return spark.read.schema(first.schema).parquet(f"{work}/out").agg(F.count("*").alias("first_arrivals"))
@@ -81,7 +84,7 @@ def stream_first_arrivals(spark: SparkSession, path: str) -> DataFrame:
 def stream_activity(spark: SparkSession, path: str, kind: str) -> DataFrame:
     """Events in tumbling or sliding hours, or in sessions of each user, with a watermark for late rows."""
     work = _work(spark, kind)
-    events = arrivals(spark, path).select("ts", "user_id").withWatermark("ts", "1 hour")
+    events = arrivals(spark, path).select(F.col("ts").cast("timestamp").alias("ts"), "user_id").withWatermark("ts", "1 hour")
     if kind == "tumbling":
         out = events.groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("events"), F.collect_set("user_id").alias("u")).select(F.col("window.start").alias("start"), "events", F.size("u").cast("long").alias("users"))
     elif kind == "sliding":
@@ -89,6 +92,8 @@ def stream_activity(spark: SparkSession, path: str, kind: str) -> DataFrame:
     else:
         out = events.groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("events")).select("user_id", F.col("session_window.start").alias("start"), "events")
 
+    out = out.withColumn("start", F.col("start").cast("timestamp_ntz"))
+
     def put(batch: DataFrame, batch_id: int) -> None:
         batch.write.mode("overwrite").parquet(f"{work}/out/batch={batch_id}")
 
