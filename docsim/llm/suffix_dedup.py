@@ -104,7 +104,7 @@ def _anchor_task(n_buckets: int, width: int, seed: int):
         def flush():
             nonlocal held, spans, n
             rows = []
-            if held:
+            if n:
                 h, c, ids, keys, p = (np.concatenate(x) for x in zip(*held, strict=True))
                 order = np.lexsort((ids, c, h))
                 sh, sc, sid = h[order], c[order], ids[order]
