@@ -69,7 +69,8 @@ def test_chain_is_one_cluster_and_one_is_kept(spark):
 def test_lookup_finds_part_and_whole(spark):
     import random
 
-    text = "".join(random.Random(1).choice("abcdefghijklmnop ") for _ in range(4000))
+    rng = random.Random(1)
+    text = "".join(rng.choice("abcdefghijklmnop ") for _ in range(4000))
     docs = spark.createDataFrame([(1, text), (2, text[:900]), (3, text[::-1])], "doc_id long, text string")
     sigs = signatures(docs, "modsample", 20, 10)
     got = rows(find_similar(sigs, sigs.filter("doc_id = 2"), 0.9), "query_id", "doc_id", "cont")
