@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import oracles
 from .bpe import op5_batched_bpe
 from .flac import op9_flac_columns
 from .html_extract import op1_tree_scored_text
@@ -23,4 +24,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op4_risk_controlled_rules": oracles.rules_sql(), "op6_low_discrepancy_mix": oracles.MIX}
