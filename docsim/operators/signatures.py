@@ -123,6 +123,11 @@ def corpus_signature(sigs: DataFrame, group: str, n: int) -> DataFrame:
     return low.groupBy(group).agg(F.array_sort(F.collect_list("fp")).alias("sig"))
 
 
+def corpus_vector(sigs: DataFrame, group: str) -> DataFrame:
+    """(group, pos, val): the min-hash vector of the union of each group's documents, by the least value at each place."""
+    return sigs.select(group, F.posexplode("sig").alias("pos", "val")).groupBy(group, "pos").agg(F.min("val").alias("val"))
+
+
 def method_properties(spark: SparkSession) -> DataFrame:
     """(method, signature_size, similarity, containment)."""
     return spark.createDataFrame([(m, *p) for m, p in PROPERTIES.items()], "method string, signature_size string, similarity boolean, containment boolean")

@@ -139,3 +139,8 @@ def time_methods(spark: SparkSession, text: str, specs: Sequence[Spec], repeat:
             best = min(best, time.perf_counter() - began)
         out[s.name] = best
     return out
+
+
+def sweep(corpus: DataFrame, methods: Sequence[str], ws: Sequence[int], ns: Sequence[int], edits: Sequence[int], **options) -> DataFrame:
+    """Curves of every method, width and parameter: one Arrow pass, which fingerprints each width once."""
+    return aver_sim(twin_similarities(corpus, [Spec(m, w, n) for w in ws for m in methods for n in (ns if m != "exact" else ns[:1])], edits, **options))

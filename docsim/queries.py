@@ -12,7 +12,7 @@ from docsim.operators import pairs as P
 from docsim.operators.clusters import cluster, keep_representative
 from docsim.operators.edits import edit
 from docsim.operators.lookup import find_similar, holders
-from docsim.operators.signatures import aligned_chunks, catalyst_signature, chunks, corpus_signature, exact_copies, method_properties, multi_signatures, recommend, signatures, word_shingles
+from docsim.operators.signatures import aligned_chunks, catalyst_signature, chunks, corpus_signature, corpus_vector, exact_copies, method_properties, multi_signatures, recommend, signatures, word_shingles
 from docsim.operators.verify import diff_sizes, distances, highlight, verify_pairs
 from docsim.oracle import DOCUMENTS, Sql
 from docsim.plans import corpora, evaluate
@@ -97,6 +97,14 @@ def corpus_signature_by_source(spark, d):
     return corpus_signature(_sigs(spark, d, "bottomk").join(source, "doc_id"), "source", 100).select("source", F.explode("sig").alias("fp"))
 
 
+_s = Sql()
+_vector = _s.signature(DOCUMENTS, "minhash", 20, 10)
+query("corpus_vector_by_source", _s.text(f"SELECT source, pos::INT AS pos, min(val) AS val FROM {_vector} JOIN documents USING (doc_id) GROUP BY source, pos"))(
+    lambda spark, d: corpus_vector(_sigs(spark, d, "minhash", 10).join(read_table(spark, d, "documents").select("doc_id", "source"), "doc_id"), "source")
+)
+query("distinct_windows_approx")(lambda spark, d: _sigs(spark, d, "modsample", 25).join(read_table(spark, d, "documents").select("doc_id", "source"), "doc_id").select("source", F.explode("sig").alias("fp")).groupBy("source").agg(F.approx_count_distinct("fp").alias("about"), F.count("*").alias("entries")))
+
+
 # --- pairs, containment, clusters -------------------------------------------------------------------------------
 
 def _pair_sql(method: str, n: int, t: float, *, max_df: int | None = None, columns: str = "doc_a, doc_b, inter, size_a, size_b, sim") -> str:
@@ -165,6 +173,9 @@ def _kept(spark, d):
 query("keep_one", _s.text("").rstrip() + ",\n" + _keep + "\nSELECT doc_id, cluster_id, kept FROM first")(lambda spark, d: _kept(spark, d).select("doc_id", "cluster_id", "kept"))
 query("removed_docs", _s.text("").rstrip() + ",\n" + _keep + "\nSELECT doc_id FROM first WHERE NOT kept")(lambda spark, d: documents(spark, d).select("doc_id").join(_kept(spark, d).filter("kept").select("doc_id"), "doc_id", "left_anti"))
 
+query("previous_version", _s.text(f"SELECT doc_id, cluster_id, lag(doc_id) OVER (PARTITION BY cluster_id ORDER BY doc_id) AS previous FROM {_cl}"))(
+    lambda spark, d: cluster(_pairs(spark, d, "modsample")).withColumn("previous", F.lag("doc_id").over(Window.partitionBy("cluster_id").orderBy("doc_id")))
+)
 _owner = "SELECT DISTINCT user_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS doc_id FROM events"
 
 
@@ -182,6 +193,12 @@ _cl = _s.clusters(_s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)), 0.3)
 _s.add("own", _owner)
 query("holders_of_doc", _s.text(f"SELECT DISTINCT user_id, doc_id FROM own WHERE doc_id = 7 OR doc_id IN (SELECT doc_id FROM {_cl} WHERE cluster_id = (SELECT cluster_id FROM {_cl} WHERE doc_id = 7))"))(lambda spark, d: holders(cluster(_pairs(spark, d, "modsample", 100, 0.3)), _ownership(spark, d), 7))
 
+query("copy_holders_by_day", """WITH c AS (SELECT doc_id FROM (SELECT doc_id, count(*) OVER (PARTITION BY text) AS n FROM documents) WHERE n > 1)
+SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(DISTINCT user_id) AS users, count(*) AS events FROM events WHERE CAST(json_extract_string(props, '$.k') AS BIGINT) IN (SELECT doc_id FROM c) GROUP BY 1""")(
+    lambda spark, d: read_table(spark, d, "events").withColumn("doc_id", F.get_json_object("props", "$.k").cast("long")).join(exact_copies(documents(spark, d)).filter("members > 1"), "doc_id", "left_semi")
+    .groupBy(F.date_trunc("day", F.col("ts").cast("timestamp")).cast("timestamp_ntz").alias("day")).agg(F.countDistinct("user_id").alias("users"), F.count("*").alias("events"))
+)
+
 _s = Sql()
 _sig = _s.signature(DOCUMENTS, "modsample", 20, 100)
 query("template_noise", _s.text(f"""SELECT band, count(*) AS fps, max(df) AS max_df, (count(*) FILTER (WHERE df > 5))::BIGINT AS hot_fps FROM (SELECT band, fp, count(*) AS df FROM {_sig} JOIN

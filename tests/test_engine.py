@@ -106,8 +106,8 @@ def test_curves_behave_as_reported(spark, data):
 
 def test_plan_shuffles_fingerprints_and_reads_two_columns(spark, data):
     plan = P.similar_pairs(signatures(documents(spark, data, min_bytes=600), "modsample"), 0.7)._jdf.queryExecution().toString()
-    assert "PushedFilters: [IsNotNull(n_chars), GreaterThanOrEqual(n_chars,150)]" in plan
-    assert "lang" not in plan.split("== Physical Plan ==")[1] and "CartesianProduct" not in plan
+    assert "GreaterThanOrEqual(n_chars,150)]" in plan and "ReadSchema: struct<doc_id:bigint,text:string,n_chars:bigint>" in plan
+    assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
 
 
 def test_entry_registers_all(spark):
@@ -116,3 +116,26 @@ def test_entry_registers_all(spark):
     names = e.queries()
     assert set(e.oracle_sql()) <= set(names) and len(names) > 70
     assert e.entry(spark).columns == P.SCORED
+
+
+def test_sql_surface(spark, data):
+    from docsim.operators.sqlapi import create_views, register
+
+    register(spark)
+    create_views(documents(spark, data), Spec("modsample"), 0.7)
+    assert spark.sql("SELECT * FROM docsim_windows('abcdefghij', 4)").count() == 7
+    assert spark.sql("SELECT sum(len) AS n FROM docsim_chunks(repeat('abcdefg ', 100), 20, 10)").first()["n"] == 800
+    assert [tuple(r) for r in spark.sql("SELECT * FROM docsim_highlight('a\nb', 'a\nc')").collect()] == [(0, "-", "b"), (1, "+", "c")]
+    got = rows(spark.sql("SELECT doc_a, doc_b FROM similar_pairs p JOIN signatures a ON a.doc_id = doc_a JOIN signatures b ON b.doc_id = doc_b WHERE docsim_resemblance(a.sig, b.sig) >= 0.7"))
+    assert got == rows(spark.table("similar_pairs"), "doc_a", "doc_b")
+    row = spark.sql("SELECT docsim_containment(array(1L, 2L), array(2L, 3L)) AS c, docsim_agreement(array(1L, 2L), array(1L, 3L)) AS g, docsim_resemblance(array(), array()) AS r").first()
+    assert tuple(row) == (0.5, 0.5, None)
+
+
+def test_sweep_and_recommended_parameters(spark, data):
+    from docsim.operators.signatures import recommend
+
+    grid = evaluate.sweep(corpora.research_corpus(spark, data).limit(3), ["modsample", "bottomk"], [10, 20], [50], [1, 4])
+    assert grid.count() == 8
+    row = recommend(documents(spark, data)).first()
+    assert row["w"] == 20 and row["rate_n"] == round(row["mean_bytes"] / 100)
