@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from docsim.operators.clusters import connected_components
-from docsim.session import write_scratch
+from docsim.session import drop_scratch, write_scratch
 
 from .common import table, text_buffer, text_slices
 from .kernels import LOWER, U64, mix64, segments, shingles, word_hashes
@@ -250,10 +250,13 @@ def near_duplicates(docs: DataFrame, *, percent: int = THRESHOLD) -> DataFrame:
         if more.isEmpty():
             continue
         edges = links.select(F.col("node").alias("a"), F.col("component").alias("b")).union(more)
-        links = write_scratch(connected_components(edges, "a", "b"), "links")
-    joined = links
+        before, links = links, write_scratch(connected_components(edges, "a", "b"), "links")
+        drop_scratch(before)
+        drop_scratch(more)
+    for done in (members, texts, tried):  # the result reads features, classes and links alone
+        drop_scratch(done)
 
-    owner = classes.select("node", "doc_id").join(joined, "node", "left").select("node", "doc_id", F.coalesce("component", "node").alias("component"))
+    owner = classes.select("node", "doc_id").join(links, "node", "left").select("node", "doc_id", F.coalesce("component", "node").alias("component"))
     smallest = owner.groupBy("component").agg(F.min("doc_id").alias("component_id"))
     owner = owner.select("node", "component").join(smallest, "component").select("node", "component_id")
     out = features.select("doc_id", "n_shingles", "node").join(owner, "node", "left")
