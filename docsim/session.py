@@ -11,14 +11,18 @@ from pathlib import Path
 from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
+ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 
 
 def ship_package(spark: SparkSession) -> None:
     """Send the package's sources to the executors, once per application.
 
     Kernels that run in Python workers are pickled by reference, so the workers
-    have to be able to import this package whatever the driver's working folder is.
+    have to be able to import this package whatever the driver's working folder is. The rows of an Arrow
+    batch are lowered from Spark's default for the session, since rows are whole texts; another value is left alone.
     """
+    if spark.conf.get(ARROW_ROWS, "10000") == "10000":
+        spark.conf.set(ARROW_ROWS, "1024")
     app = spark.sparkContext.applicationId
     if app in _SHIPPED:
         return
