@@ -15,6 +15,8 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import release_memory
+
 SCHEMA = "kind string, bucket int, blob binary"
 _ARROW = pa.schema([("kind", pa.string()), ("bucket", pa.int32()), ("blob", pa.binary())])
 
@@ -94,5 +96,6 @@ def by_bucket(rows: DataFrame, n_buckets: int, f: Callable[[int, dict[str, list[
                 held.setdefault(bucket, {}).setdefault(kind, []).append(blob)
         for bucket in sorted(held):
             yield from f(bucket, held.pop(bucket))
+            release_memory()
 
     return rows.repartitionById(n_buckets, F.col("bucket")).mapInArrow(run, schema)

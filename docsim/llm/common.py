@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -13,6 +14,8 @@ from pyspark.sql import functions as F
 SPACE_CLASS = r"[\x20\x09-\x0D]"
 WORD_PATTERN = r"[^\x20\x09-\x0D]+"
 
+_TRIM = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc has it
+
 #: Text bytes that a kernel works on at a time: bounds the arrays of 8 bytes for each text byte.
 SLICE_BYTES = 1 << 20
 
@@ -41,6 +44,14 @@ def text_slices(batch: pa.RecordBatch, column: str, limit: int = SLICE_BYTES) ->
             start, held = i, 0
         held += n
     yield batch.slice(start)
+    release_memory()
+
+
+def release_memory() -> None:
+    """Give freed memory of this worker back to the system: idle workers stay beside the executor's heap."""
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:
+        _TRIM(0)
 
 
 def text_buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
