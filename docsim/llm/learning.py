@@ -59,7 +59,7 @@ def fit(sample: DataFrame, features: Features, train: Callable[[list[np.ndarray]
                     continue
                 text, place = features(*text_buffer(part.column("text")))
                 cuts = np.searchsorted(text, np.arange(part.num_rows + 1))
-                rows += [place[a:b].copy() for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)]
+                rows += [place[a:b].astype(np.int32) for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)]
                 y += part.column("y").to_pylist()
                 order += part.column("order").to_pylist()
         ranked = sorted(range(len(rows)), key=lambda i: (order[i], y[i], len(rows[i])))
