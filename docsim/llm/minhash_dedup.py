@@ -32,10 +32,10 @@ from .kernels import LOWER, U64, mix64, segments, shingles, word_hashes
 SHINGLE = 5
 THRESHOLD = 75  # percent
 BANDS, ROWS = 24, 3  # a pair at 0.75 shares no band with probability (1 - 0.75**3)**24, about 2e-6
-SAMPLES = 256
-SKETCH_BITS = 1024
-MARGIN = 0.14  # about 4.5 standard deviations of the estimate at 0.75
-NEAREST = (8, 64, None)  # candidates of other components for each class and bucket, step by step; at last all
+SAMPLES = 640
+SKETCH_BITS = 2560
+MARGIN = 0.09  # about 4.5 standard deviations of the estimate at 0.75
+NEAREST = (4, None)  # candidates of other components for each class and bucket, step by step; at last all
 _STEP = U64(0x9E3779B97F4A7C15)
 _A = (mix64(np.arange(1, SAMPLES + 1, dtype=U64) * _STEP) >> U64(32)).astype(np.uint32) | np.uint32(1)
 _B = mix64(np.arange(SAMPLES + 1, 2 * SAMPLES + 1, dtype=U64) * _STEP).astype(np.uint32)
