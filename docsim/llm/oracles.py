@@ -23,7 +23,7 @@ SELECT doc_id, size, source_size, target, (epochs * size + greatest(0, least(beg
 
 
 def rules_sql() -> str:
-    """The rules and their cutoffs; every good label is used, so for at most MAX_LABELS of them."""
+    """The rules and their cutoffs; every good label is used."""
     share = ALPHA / len(RULES)
     measure = {r: m.replace("/", "::DOUBLE /").replace("50", "50.0") for r, (m, _) in RULES.items()}
     ladder = " UNION ALL ".join(f"SELECT stratum, '{r}' AS rule, {i + 1} AS step, {c!r}::DOUBLE AS cutoff, count(*) AS n, count(*) FILTER (WHERE {measure[r]} > {c!r}::DOUBLE) AS k FROM good GROUP BY stratum" for r in RULES for i, c in enumerate(grid(r)))

@@ -17,11 +17,12 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from docsim.session import write_scratch
+
 from .common import SPACE_CLASS, table, text_or_empty
 
 ALPHA = 0.05
 DELTA = 0.05
-MAX_LABELS = 20_000  # labelled documents that cutoffs are learned from, the first by a hash of doc_id
 STEPS = 25
 #: Rule: (measure over the base counts, mildest cutoff). The grid falls from it to 0 in STEPS quadratic steps.
 RULES = {
@@ -150,18 +151,19 @@ def stratum_of(lang: str = "lang") -> Column:
     return F.coalesce(F.col(lang), F.lit("?"))
 
 
-def filter_by_rules(docs: DataFrame, labels: DataFrame, *, alpha: float = ALPHA, delta: float = DELTA, max_labels: int = MAX_LABELS) -> DataFrame:
+def filter_by_rules(docs: DataFrame, labels: DataFrame, *, alpha: float = ALPHA, delta: float = DELTA) -> DataFrame:
     """Base counts and verdict for each row of ``docs`` (``doc_id``, ``text``, ``lang``).
 
     ``labels`` has ``doc_id`` and ``quality``; a null or other quality than 1 is not good. Null ids meet no label;
     a null language is a stratum of its own. Without labels only the base rules reject. Repeated
-    rows get the same verdict. At most ``max_labels`` good labels are used, the first by a hash.
+    rows get the same verdict. Every good label is used: the counts, narrow without their text, are written
+    once, met with the labels by id for learning and read again for the verdict.
     """
-    chosen = labels.filter("quality = 1 and doc_id is not null").select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_labels)
-    narrow = docs.select("doc_id", "lang", "text")
-    good = base_counts(narrow.join(F.broadcast(chosen), "doc_id", "left_semi")).withColumn("stratum", stratum_of())
+    chosen = labels.filter("quality = 1 and doc_id is not null").select("doc_id").distinct()
+    counts = write_scratch(base_counts(docs), "rule_counts")
+    good = counts.join(chosen, "doc_id", "left_semi").withColumn("stratum", stratum_of())
     cutoffs = learn_cutoffs(good, alpha=alpha, delta=delta)
-    return apply_cutoffs(base_counts(docs), F.broadcast(cutoffs), stratum_of())
+    return apply_cutoffs(counts, F.broadcast(cutoffs), stratum_of())
 
 
 def op4_risk_controlled_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -194,6 +194,14 @@ def test_rules_on_odd_rows(spark):
     assert quality_rules.filter_by_rules(odd(spark), labels.limit(0)).filter("not kept and not base_failed").count() == 0
 
 
+def test_rare_language_keeps_all_its_labels(spark):
+    plain = spark.range(24_700).select(F.col("id").alias("doc_id"), F.when(F.col("id") < 700, "xx").otherwise("en").alias("lang"), F.lit("plain words").alias("text"))
+    docs = plain.union(spark.createDataFrame([(30_000, "xx", "### $$$ ***")], plain.schema))
+    labels = plain.select("doc_id", F.lit(1).alias("quality"))  # 655 good ones prove a cutoff of two strata
+    got = quality_rules.filter_by_rules(docs, labels).filter("doc_id = 30000").collect()
+    assert [r["failed_rules"] for r in got] == [["symbols"]]
+
+
 # 5
 
 
