@@ -18,6 +18,9 @@ from .common import table, word_count
 MAX_EPOCHS = 3
 MIN_SLOT_BITS = 16
 BLOCK_TOKENS = 1024
+SOURCE_BLOCKS = 256  # with a source of fewer blocks, blocks shrink to 1 / FINE of it, and to 64 / FINE tokens
+FINE = 1024
+MAX_SLOT_BITS = 52  # beyond it, doubles cannot tell points apart
 BUCKET_BITS = 10
 
 
@@ -54,12 +57,17 @@ def source_slots(targets: DataFrame, *, block_tokens: int = BLOCK_TOKENS, min_sl
     """Adds ``slot_bits``, ``block``, ``blocks`` of the source, and its points ``first_point`` to ``first_point + slots - 1``.
 
     ``block`` is the exact quotient of all tokens and slots; block k begins at the whole part of
-    ``k * block``, so blocks are equal within one token.
+    ``k * block``, so blocks are equal within one token. Where the smallest source with tokens has fewer than
+    ``SOURCE_BLOCKS`` blocks, slots grow in number until blocks are small parts of a token, so that a
+    rare source meets its target however large the others are.
     """
     whole, run = Window.partitionBy(), Window.orderBy("place").rowsBetween(Window.unboundedPreceding, 0)
     t = targets.withColumn("total", F.sum("source_size").over(whole))
     bits = F.greatest(F.lit(min_slot_bits), F.ceil(F.log2(F.greatest(F.col("total"), F.lit(1)) / F.lit(block_tokens)))).cast("int")
-    t = t.withColumn("slot_bits", bits).withColumn("n_slots", F.pow(F.lit(2.0), F.col("slot_bits")).cast("long"))
+    smallest = F.min(F.when(F.col("source_size") > 0, F.col("source_size"))).over(whole)
+    fine = F.least(F.ceil(F.log2(F.col("total") * F.lit(float(FINE)) / F.least(smallest, F.lit(64)))), F.lit(MAX_SLOT_BITS)).cast("int")
+    rare = F.pow(F.lit(2.0), bits) * smallest < F.col("total") * F.lit(float(SOURCE_BLOCKS))
+    t = t.withColumn("slot_bits", F.when(rare, F.greatest(bits, fine)).otherwise(bits)).withColumn("n_slots", F.pow(F.lit(2.0), F.col("slot_bits")).cast("long"))
     t = t.withColumn("block", F.greatest(F.lit(1), F.col("total")) / F.col("n_slots"))
     t = t.withColumn("blocks", F.ceil(F.col("source_size") / F.col("block")).cast("long"))
     scale = F.col("n_slots") / F.greatest(F.col("total"), F.lit(1))
@@ -109,10 +117,12 @@ def mix(sized: DataFrame, *, key: str = "doc_id", seed: int = 0, block_tokens: i
     against ``spark.sql.autoBroadcastJoinThreshold`` by the optimizer and sort-merged beyond it.
     """
     slots = source_slots(source_targets(sized), block_tokens=block_tokens, min_slot_bits=min_slot_bits)
+    reach = (F.col("slots") % F.col("blocks")) * F.col("block")
+    reach = F.when(F.col("block") < 0.125, F.round(reach)).otherwise(F.floor(F.round(reach, 6)))  # blocks far below a token: the nearest token
     per = slots.select(
         F.col("source").alias("__src"), "source_size", "target",
         F.when(F.col("blocks") > 0, F.floor(F.col("slots") / F.col("blocks"))).otherwise(0).cast("long").alias("epochs"),
-        F.when(F.col("blocks") > 0, F.floor(F.round((F.col("slots") % F.col("blocks")) * F.col("block"), 6))).otherwise(0).cast("long").alias("__reach"),
+        F.when(F.col("blocks") > 0, reach).otherwise(0).cast("long").alias("__reach"),
     )
     laid = lay_out(sized.drop("start", "source_size", "target", "epochs", "extra", "taken"), key=key, seed=seed, bucket_bits=bucket_bits)
     out = laid.join(per, F.col("source").eqNullSafe(F.col("__src")))

@@ -258,6 +258,17 @@ def test_mix_meets_targets(spark, data):
     assert sorted(rows) == sorted(mixing.op6_low_discrepancy_mix(spark, data).collect())
 
 
+@pytest.mark.parametrize(("rows_of", "of_null"), [(10**3, 1), (10**5, 1), (10**7, 100), (10**9, 1), (10**9, 100)])
+def test_rare_sources_meet_their_targets(spark, rows_of, of_null):
+    sized = [(i, "ab"[i % 2], rows_of) for i in range(8)] + [(8, "rare", 60), (9, "rare", 40), (10, None, of_null)]
+    got = mixing.mix(spark.createDataFrame(sized, "doc_id long, source string, size long")).collect()
+    taken = Counter()
+    for r in got:
+        taken[r["source"]] += r["taken"]
+    assert taken["rare"] == 300 and taken[None] == 3 * of_null
+    assert all(abs(taken[r["source"]] - r["target"]) <= 1 for r in got)
+
+
 def test_schedule_keeps_weights_in_every_stretch(spark):
     sized = spark.createDataFrame([("a", 900), ("b", 900), ("c", 900)], "source string, size long")
     slots = mixing.source_slots(mixing.source_targets(sized), min_slot_bits=10)
