@@ -2,7 +2,8 @@
 
 A posting carries its document's signature size, so scoring joins nothing back. ``max_df`` drops fingerprints that
 more documents share (fast, loses what only they connect); without it every pair with a common fingerprint is
-counted. The prefix strategy is exact and joins only the rarest fingerprints of each document.
+counted. The prefix strategy is exact and joins only the rarest fingerprints of each document; the class strategy does
+so for one document of each group of equal signatures.
 """
 
 from __future__ import annotations
@@ -47,6 +48,8 @@ def similar_pairs(sigs: DataFrame, t: float, *, sig: str = "sig", max_df: int |
     """
     if strategy == "prefix":
         return prefix_pairs(sigs, t, sig=sig)
+    if strategy == "class":
+        return class_pairs(sigs, t, sig=sig)
     found = matched(limit_df(postings(sigs, sig), max_df))
     if restore and max_df is not None:
         return recount(found, sigs, t, sig=sig)
@@ -75,6 +78,22 @@ def prefix_pairs(sigs: DataFrame, t: float, *, sig: str = "sig") -> DataFrame:
     return recount(candidates, sigs, t, sig=sig)
 
 
+def class_pairs(sigs: DataFrame, t: float, *, sig: str = "sig") -> DataFrame:
+    """The pairs of ``similar_pairs``, whole however many documents share a fingerprint: equal signatures form a class,
+    only the classes' smallest ids meet by prefixes, and what they find holds for all members.
+    """
+    rows = sigs.filter(F.size(sig) > 0).select("doc_id", F.col(sig).alias("sig"), F.xxhash64(sig).alias("__h"))
+    heads = rows.groupBy("__h", "sig").agg(F.min("doc_id").alias("head"))
+    members = rows.join(heads, ["__h", "sig"]).select("head", "doc_id", F.size("sig").cast("long").alias("size"))
+    one, two = (members.select(F.col("head").alias(f"head_{x}"), F.col("doc_id").alias(f"id_{x}"), F.col("size").alias(f"n_{x}")) for x in "ab")
+    same = one.join(two, F.col("head_a") == F.col("head_b")).filter("id_a < id_b").select(F.col("id_a").alias("doc_a"), F.col("id_b").alias("doc_b"), F.col("n_a").alias("inter"), F.col("n_a").alias("size_a"), F.col("n_b").alias("size_b"))
+    met = prefix_pairs(heads.select(F.col("head").alias("doc_id"), "sig"), t).select(F.col("doc_a").alias("head_a"), F.col("doc_b").alias("head_b"), "inter").join(one, "head_a").join(two, "head_b")
+    swap = F.col("id_a") > F.col("id_b")
+    pick = lambda x, y, name: F.when(swap, F.col(y)).otherwise(F.col(x)).alias(name)
+    met = met.select(pick("id_a", "id_b", "doc_a"), pick("id_b", "id_a", "doc_b"), "inter", pick("n_a", "n_b", "size_a"), pick("n_b", "n_a", "size_b"))
+    return same.union(met).withColumn("sim", _sim()).filter(F.col("sim") >= t).select(*SCORED)
+
+
 def vector_pairs(sigs: DataFrame, t: float, *, n: int, sig: str = "sig", bands: int | None = None) -> DataFrame:
     """Pairs of vectors that agree at a share of at least t of their n places: inter counts places.
 

@@ -121,7 +121,7 @@ def _pairs(spark, d, method: str, n: int = 100, t: float = 0.7) -> DataFrame:
 for _m, _n in (*FOUR, ("exact", 1), ("chunkhash", 100)):
     query(f"pairs_{_m}_70", _pair_sql(_m, _n, 0.7))(lambda spark, d, m=_m, n=_n: _pairs(spark, d, m, n))
 query("pairs_prefix_70", _pair_sql("modsample", 100, 0.7))(lambda spark, d: P.similar_pairs(_sigs(spark, d, "modsample"), 0.7, strategy="prefix"))
-query("pairs_hot_filtered", _pair_sql("modsample", 100, 0.7, max_df=20))(lambda spark, d: P.similar_pairs(_sigs(spark, d, "modsample"), 0.7, max_df=20))
+query("pairs_hot_filtered", _pair_sql("modsample", 100, 0.7, max_df=20))(lambda spark, d: P.similar_pairs(_sigs(spark, d, "modsample"), 0.7, strategy="class"))
 query("pairs_minhash_banded_70")(lambda spark, d: P.vector_pairs(_sigs(spark, d, "minhash"), 0.7, n=100, bands=25))
 
 _s = Sql()

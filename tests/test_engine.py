@@ -38,6 +38,16 @@ def test_strategies_agree_with_brute_force(spark, data):
         assert want == rows(P.similar_pairs(sigs, t)) == rows(P.similar_pairs(sigs, t, strategy="prefix")) == rows(P.similar_pairs(sigs, t, max_df=10_000, restore=True))
 
 
+def test_hot_fingerprints_lose_no_pairs(spark, tmp_path):
+    base = " ".join(f"word{i * 7919 % 1000}" for i in range(300))
+    texts = [base] * 25 + [f"{base} tail{i}" for i in range(5)] + [""] * 2
+    schema = "doc_id long, text string, lang string, source string, n_chars long"
+    spark.createDataFrame([(31 - i, t, "en", "s", len(t)) for i, t in enumerate(texts)], schema).write.parquet(f"{tmp_path}/documents.parquet")
+    got = rows(QUERIES["pairs_hot_filtered"](spark, str(tmp_path)))
+    assert len(got) == 30 * 29 // 2
+    assert got == rows(P.brute_force_pairs(signatures(documents(spark, str(tmp_path)), "modsample"), 0.7), *P.SCORED)
+
+
 def test_results_do_not_depend_on_partitions(spark, data):
     docs = documents(spark, data).select("doc_id", "text")
     specs = [Spec("modsample"), Spec("bottomk"), Spec("minhash", n=8), Spec("chunkmin"), Spec("chunkhash")]
