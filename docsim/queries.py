@@ -214,7 +214,7 @@ _cut = _s.chunks(DOCUMENTS, 20, 100)
 _p = _s.pairs(_s.signature(DOCUMENTS, "chunkhash", 20, 100))
 query("chunk_alignment", _s.text(f"SELECT doc_a, doc_b, a.start AS start_a, b.start AS start_b, a.len AS len FROM (SELECT doc_a, doc_b FROM {_p} WHERE sim >= 0.7) JOIN {_cut} a ON a.doc_id = doc_a JOIN {_cut} b ON b.doc_id = doc_b AND b.hash = a.hash AND b.len = a.len"))(lambda spark, d: aligned_chunks(chunks(documents(spark, d)), _pairs(spark, d, "chunkhash")))
 
-query("verify_levenshtein")(lambda spark, d: distances(_pairs(spark, d, "modsample"), read_table(spark, d, "documents").filter("n_chars <= 1500")))
+query("verify_levenshtein")(lambda spark, d: distances(_pairs(spark, d, "modsample"), documents(spark, d)))
 query("verify_diff")(lambda spark, d: diff_sizes(_pairs(spark, d, "modsample"), documents(spark, d)))
 query("highlight_pair")(lambda spark, d: highlight(_pairs(spark, d, "modsample"), documents(spark, d)))
 _s = Sql()

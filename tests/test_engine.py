@@ -48,6 +48,13 @@ def test_hot_fingerprints_lose_no_pairs(spark, tmp_path):
     assert got == rows(P.brute_force_pairs(signatures(documents(spark, str(tmp_path)), "modsample"), 0.7), *P.SCORED)
 
 
+def test_distances_cover_long_texts(spark, tmp_path):
+    base = " ".join(f"word{i * 7919 % 1000}" for i in range(300))
+    schema = "doc_id long, text string, lang string, source string, n_chars long"
+    spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in enumerate((base, base + " end", base[:1400], base[:1400]))], schema).write.parquet(f"{tmp_path}/documents.parquet")
+    assert len(base) > 1500 and rows(QUERIES["verify_levenshtein"](spark, str(tmp_path))) == [(0, 1, 4), (2, 3, 0)]
+
+
 def test_results_do_not_depend_on_partitions(spark, data):
     docs = documents(spark, data).select("doc_id", "text")
     specs = [Spec("modsample"), Spec("bottomk"), Spec("minhash", n=8), Spec("chunkmin"), Spec("chunkhash")]
