@@ -10,30 +10,38 @@ from docsim.functions.arrow import text_buffer
 from docsim.functions.kernels import Windows
 from docsim.sources.tables import documents
 
-#: The research corpus: at most so many documents, picked from the longest distinct texts.
+#: The research corpus: at most so many documents, picked from the longest distinct texts, read so many at a time.
 SIZE, LONGEST, OVERLAP = 100, 220, 0.2
 
 
 def research_ids(spark: SparkSession, sf_dir: str) -> list[int]:
     """Longest distinct texts first, each kept if at most a fifth of its windows, or of those of a kept one, are in both.
 
-    The pick depends on its own earlier picks, so it is made on the driver over LONGEST texts, however large the table.
+    The pick depends on its own earlier picks, so it is made on the driver, over LONGEST texts at a time until
+    SIZE are kept or the table ends.
     """
     import pyarrow as pa
 
-    distinct = documents(spark, sf_dir).groupBy("text").agg(F.min("doc_id").alias("doc_id"))
-    top = distinct.orderBy(F.desc(F.octet_length("text")), "doc_id").limit(LONGEST).collect()
-    raw, offsets = text_buffer(pa.array([r["text"] for r in top], pa.string()))
-    fp, text = Windows(raw, offsets, 20).distinct
-    at = np.searchsorted(text, np.arange(len(top) + 1))
-    sets = [fp[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
-    kept: list[int] = []
-    for i, s in enumerate(sets):
-        if len(s) and all(len(np.intersect1d(s, sets[j], assume_unique=True)) <= OVERLAP * min(len(s), len(sets[j])) for j in kept):
-            kept.append(i)
-        if len(kept) == SIZE:
-            break
-    return [top[i]["doc_id"] for i in kept]
+    distinct = documents(spark, sf_dir).groupBy("text").agg(F.min("doc_id").alias("doc_id")).withColumn("bytes", F.octet_length("text"))
+    kept: list[tuple[int, np.ndarray]] = []
+    after = F.lit(True)
+    while True:
+        top = distinct.filter(after).orderBy(F.desc("bytes"), "doc_id").limit(LONGEST).collect()
+        if not top:
+            return [i for i, _ in kept]
+        raw, offsets = text_buffer(pa.array([r["text"] for r in top], pa.string()))
+        fp, text = Windows(raw, offsets, 20).distinct
+        at = np.searchsorted(text, np.arange(len(top) + 1))
+        for r, a, b in zip(top, at[:-1].tolist(), at[1:].tolist(), strict=True):
+            s = fp[a:b]
+            if len(s) and all(len(np.intersect1d(s, x, assume_unique=True)) <= OVERLAP * min(len(s), len(x)) for _, x in kept):
+                kept.append((r["doc_id"], s.copy()))
+            if len(kept) == SIZE:
+                break
+        if len(kept) == SIZE or len(top) < LONGEST:
+            return [i for i, _ in kept]
+        last = top[-1]
+        after = (F.col("bytes") < last["bytes"]) | ((F.col("bytes") == last["bytes"]) & (F.col("doc_id") > last["doc_id"]))
 
 
 def research_corpus(spark: SparkSession, sf_dir: str) -> DataFrame:

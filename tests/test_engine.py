@@ -48,6 +48,13 @@ def test_hot_fingerprints_lose_no_pairs(spark, tmp_path):
     assert got == rows(P.brute_force_pairs(signatures(documents(spark, str(tmp_path)), "modsample"), 0.7), *P.SCORED)
 
 
+def test_research_corpus_reads_on_past_near_copies(spark, tmp_path):
+    base = " ".join(f"word{i * 7919 % 1000}" for i in range(300))
+    texts = [f"{base} tail{i}" for i in range(450)] + [" ".join(f"other{k}x{i * 31 % 997}" for i in range(50)) for k in range(4)]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert set(corpora.research_ids(spark, str(tmp_path))) >= {450, 451, 452, 453}
+
+
 def test_distances_cover_long_texts(spark, tmp_path):
     base = " ".join(f"word{i * 7919 % 1000}" for i in range(300))
     schema = "doc_id long, text string, lang string, source string, n_chars long"
