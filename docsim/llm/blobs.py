@@ -15,7 +15,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import release_memory
+from .common import release_memory, tidy
 
 SCHEMA = "kind string, bucket int, blob binary"
 _ARROW = pa.schema([("kind", pa.string()), ("bucket", pa.int32()), ("blob", pa.binary())])
@@ -98,4 +98,4 @@ def by_bucket(rows: DataFrame, n_buckets: int, f: Callable[[int, dict[str, list[
             yield from f(bucket, held.pop(bucket))
             release_memory()
 
-    return rows.repartitionById(n_buckets, F.col("bucket")).mapInArrow(run, schema)
+    return rows.repartitionById(n_buckets, F.col("bucket")).mapInArrow(tidy(run), schema)

@@ -9,6 +9,7 @@ where a symbol could take part twice. Words that have no pair left drop out, so
 from __future__ import annotations
 
 import hashlib
+import heapq
 import json
 import unicodedata
 from collections.abc import Iterator
@@ -18,12 +19,13 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import table, text_slices
+from .common import table, text_slices, tidy
 
 VOCABULARY = "word_bpe_49k.json"
-CACHE_WORDS = 150_000
+CACHE_WORDS = 50_000
+#: Words of more symbols are merged rank by rank, where only what stands beside a merge is looked at again.
+LONG_WORD = 256
 SPECIAL_MARK = " "  # no word begins with it, as the split drops white space
-_MODELS: dict[str, WordBpe] = {}
 
 
 def byte_letters() -> list[str]:
@@ -39,6 +41,12 @@ def byte_letters() -> list[str]:
     return out
 
 
+def every_second(fresh: np.ndarray) -> np.ndarray:
+    """Of runs of overlapping places (a a a), which begin where ``fresh``, the first, third and so on."""
+    at = np.arange(len(fresh))
+    return (at - np.maximum.accumulate(np.where(fresh, at, 0))) % 2 == 0
+
+
 class WordBpe:
     """A tokenizer file of the kind "word ends, lower case": NFC, white space runs to one space, lower case, split, bytes, merges.
 
@@ -67,6 +75,8 @@ class WordBpe:
         order = np.argsort(key, kind="stable")
         self.keys, self.ranks, self.made = key[order], order.astype(np.int64), made
         self.none = len(pairs)
+        if len(np.unique(made)) < len(made):
+            raise ValueError("two merges make the same token, so ranks do not rise along merges")
         self.ids_of: dict[str, str] = {}  # of each word seen lately
         self.count_of: dict[str, int] = {}
         self.text_of: dict[str, str] = {}
@@ -101,14 +111,25 @@ class WordBpe:
 
     def merge(self, words: list[str]) -> list[list[int]]:
         """Token ids of each word."""
-        if not words:
-            return []
         coded = [w.encode() for w in words]
         size = np.array([len(c) for c in coded], np.int64)
-        symbols = self.inner[np.frombuffer(b"".join(coded), np.uint8)]
-        last = np.cumsum(size) - 1
-        symbols[last] = self.final[np.frombuffer(b"".join(c[-1:] for c in coded), np.uint8)]
-        word = np.repeat(np.arange(len(words)), size)
+        out: list[list[int]] = [[]] * len(words)
+        for own, by in ((np.flatnonzero(size <= LONG_WORD), self._by_rounds), (np.flatnonzero(size > LONG_WORD), self._by_rank)):
+            if not len(own):
+                continue
+            part = [coded[i] for i in own.tolist()]
+            symbols = self.inner[np.frombuffer(b"".join(part), np.uint8)]
+            symbols[np.cumsum(size[own]) - 1] = self.final[np.frombuffer(b"".join(c[-1:] for c in part), np.uint8)]
+            ids, counts = by(symbols, size[own])
+            ends = np.cumsum(counts).tolist()
+            ids = ids.tolist()
+            for i, a, b in zip(own.tolist(), [0, *ends[:-1]], ends, strict=True):
+                out[i] = ids[a:b]
+        return out
+
+    def _by_rounds(self, symbols: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, number for each word): a round joins each open word's lowest rank."""
+        word = np.repeat(np.arange(len(size)), size)
         done_word, done_symbol = [], []
         while len(symbols):
             rank = self.pair_ranks(symbols) if len(symbols) > 1 else np.zeros(0, np.int64)
@@ -125,19 +146,65 @@ class WordBpe:
                 if not len(symbols):
                     break
             hit = np.flatnonzero(rank == lowest)
-            # in a run of overlapping places (a a a) every second one counts, from the left
-            fresh = np.concatenate([[True], np.diff(hit) != 1])
-            number = np.arange(len(hit)) - np.maximum.accumulate(np.where(fresh, np.arange(len(hit)), 0))
-            hit = hit[number % 2 == 0]
+            hit = hit[every_second(np.concatenate([[True], np.diff(hit) != 1]))]
             symbols[hit] = self.made[rank[hit]]
             keep = np.ones(len(symbols), bool)
             keep[hit + 1] = False
             symbols, word = symbols[keep], word[keep]
         word, symbols = np.concatenate(done_word), np.concatenate(done_symbol)
-        order = np.argsort(word, kind="stable")
-        ids = symbols[order].tolist()
-        ends = np.cumsum(np.bincount(word, minlength=len(words))).tolist()
-        return [ids[a:b] for a, b in zip([0, *ends[:-1]], ends, strict=True)]
+        return symbols[np.argsort(word, kind="stable")], np.bincount(word, minlength=len(size))
+
+    def _by_rank(self, symbols: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The same for long words, in time that grows with the merges made: symbols form a chain, places wait in a
+        list for their pair's rank, and a round joins all places of the lowest rank and looks up the pairs beside them.
+
+        A token is made by one merge alone, so no round makes a pair of a lower rank than its own.
+        """
+        n = len(symbols)
+        at, end = np.arange(n + 1), np.cumsum(size)
+        symbols, nxt, prv = np.append(symbols, 0), at + 1, at - 1  # place n stands for no symbol
+        nxt[end - 1] = nxt[n] = n
+        prv[end - size] = prv[n] = n
+        rank = np.append(self.pair_ranks(symbols), self.none)
+        rank[end - 1] = rank[n] = self.none
+        waiting: dict[int, list[np.ndarray]] = {}
+        lowest: list[int] = []
+
+        def wait(places: np.ndarray) -> None:
+            r = rank[places]
+            places, r = places[r < self.none], r[r < self.none]
+            order = np.argsort(r, kind="stable")
+            places, r = places[order], r[order]
+            if not len(r):
+                return
+            cuts = np.flatnonzero(np.concatenate([[True], r[1:] != r[:-1]])).tolist()
+            for a, b, k in zip(cuts, [*cuts[1:], len(r)], r[cuts].tolist(), strict=True):
+                if k not in waiting:
+                    waiting[k] = []
+                    heapq.heappush(lowest, k)
+                waiting[k].append(places[a:b])
+
+        wait(at[:n])
+        while lowest:
+            r = heapq.heappop(lowest)
+            hit = np.unique(np.concatenate(waiting.pop(r)))
+            hit = hit[rank[hit] == r]
+            if not len(hit):
+                continue
+            hit = hit[every_second(np.concatenate([[True], nxt[hit[:-1]] != hit[1:]]))]
+            gone = nxt[hit]
+            after = nxt[gone]
+            symbols[hit], nxt[hit], prv[after] = self.made[r], after, hit
+            rank[gone], nxt[n], prv[n] = self.none, n, n
+            beside = np.concatenate([hit, prv[hit]])
+            beside = beside[beside < n]
+            key = symbols[beside] * self.width + symbols[nxt[beside]]
+            found = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
+            rank[beside] = np.where((self.keys[found] == key) & (nxt[beside] < n), self.ranks[found], self.none)
+            wait(beside)
+            symbols[gone] = -1
+        left = symbols[:n] >= 0
+        return symbols[:n][left], np.add.reduceat(left.astype(np.int64), end - size)
 
     def pieces(self, text: str) -> Iterator[tuple[bool, str]]:
         """Stretches of a text: (is a special token, stretch)."""
@@ -183,20 +250,13 @@ def tokenizer_path(name: str = VOCABULARY) -> str:
     return _tokenizer_assets.path(name)
 
 
-def _model(path: str | None) -> WordBpe:
-    path = path or tokenizer_path()
-    if path not in _MODELS:
-        _MODELS[path] = WordBpe.load(path)
-    return _MODELS[path]
-
-
 TOKENS = "n_tokens long, ids array<int>, decoded string"
 DIGEST = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
 def _encode_task(path: str | None, digest: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = _model(path)
+        model = WordBpe.load(path or tokenizer_path())
         sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
         for batch in batches:
             for part in text_slices(batch, "text"):
@@ -223,9 +283,9 @@ def encode_texts(docs: DataFrame, path: str | None = None) -> DataFrame:
     """
     docs = docs.drop("n_tokens", "ids", "decoded")
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
-    return docs.mapInArrow(_encode_task(path, False), f"{fields}, {TOKENS}")
+    return docs.mapInArrow(tidy(_encode_task(path, False)), f"{fields}, {TOKENS}")
 
 
 def op5_batched_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Digests of every document's token ids and of the text they decode to."""
-    return table(spark, sf_dir, "documents").select("doc_id", "text").mapInArrow(_encode_task(None, True), DIGEST)
+    return table(spark, sf_dir, "documents").select("doc_id", "text").mapInArrow(tidy(_encode_task(None, True)), DIGEST)

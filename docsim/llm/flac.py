@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table, text_slices
+from .common import table, text_slices, tidy
 
 BLOCK = 1024
 PARTITION_ORDER = 2
@@ -463,7 +463,7 @@ def to_media(docs: DataFrame) -> DataFrame:
                     media = encode([pad((t or "").encode()) for t in part.column("text").to_pylist()])
                     yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(media, pa.binary())], names=["doc_id", "media"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, media binary")
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), "doc_id long, media binary")
 
 
 def pcm_blocks(media: DataFrame, block: int = BLOCK) -> DataFrame:
@@ -484,7 +484,7 @@ def pcm_blocks(media: DataFrame, block: int = BLOCK) -> DataFrame:
                 columns = list(zip(*rows, strict=True)) or [()] * 5
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["doc_id", "block_no", "first_sample", "n_samples", "pcm"])
 
-    return media.select("doc_id", "media").mapInArrow(run, "doc_id long, block_no long, first_sample long, n_samples int, pcm binary")
+    return media.select("doc_id", "media").mapInArrow(tidy(run), "doc_id long, block_no long, first_sample long, n_samples int, pcm binary")
 
 
 def seek(blocks: DataFrame, sample: int, block: int = BLOCK) -> DataFrame:
@@ -494,4 +494,4 @@ def seek(blocks: DataFrame, sample: int, block: int = BLOCK) -> DataFrame:
 
 def op9_flac_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every text as a FLAC stream, read back and checked, with features of the samples."""
-    return table(spark, sf_dir, "documents").select("doc_id", "text").mapInArrow(_digest_task, DIGEST)
+    return table(spark, sf_dir, "documents").select("doc_id", "text").mapInArrow(tidy(_digest_task), DIGEST)

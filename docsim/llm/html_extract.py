@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table, text_slices
+from .common import table, text_slices, tidy
 
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 #: Elements whose content is never text of the page.
@@ -285,7 +285,7 @@ def extract_pages(pages: DataFrame, html_col: str = "html") -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*(part.column(n) for n in names), pa.array(texts, pa.string())], names=[*names, "text"])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rest.schema.fields if f.name != html_col)
-    return rest.mapInArrow(run, (fields + ", " if fields else "") + "text string").withColumn("n_chars", F.char_length("text").cast("long"))
+    return rest.mapInArrow(tidy(run), (fields + ", " if fields else "") + "text string").withColumn("n_chars", F.char_length("text").cast("long"))
 
 
 def op1_tree_scored_text(spark: SparkSession, sf_dir: str) -> DataFrame:

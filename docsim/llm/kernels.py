@@ -38,6 +38,11 @@ def powers(base: np.uint64, n: int) -> np.ndarray:
     return held[:n]
 
 
+def forget() -> None:
+    """Drop the powers held."""
+    _powers.clear()
+
+
 class PrefixHash:
     """Hashes of any byte range of a buffer in constant time, from one prefix sum and the base's inverse powers."""
 

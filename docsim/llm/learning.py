@@ -9,10 +9,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_buffer, text_slices
+from .common import text_buffer, text_slices, tidy
 
 #: Labelled rows that a model is fitted on at most, the first by a hash of doc_id. A task holds them all.
 MAX_LABELS = 8_000
+#: Text bytes that features are made of at a time: a byte takes up to 70 bytes of keys while they are sorted.
+FEATURE_BYTES = 1 << 18
 
 Features = Callable[[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray]]
 
@@ -54,7 +56,7 @@ def fit(sample: DataFrame, features: Features, train: Callable[[list[np.ndarray]
         y: list[int] = []
         order: list[int] = []
         for batch in batches:
-            for part in text_slices(batch, "text"):
+            for part in text_slices(batch, "text", FEATURE_BYTES):
                 if part.num_rows == 0:
                     continue
                 text, place = features(*text_buffer(part.column("text")))
@@ -66,7 +68,7 @@ def fit(sample: DataFrame, features: Features, train: Callable[[list[np.ndarray]
         places, weights, rest = train([rows[i] for i in ranked], np.array([y[i] for i in ranked], np.float64))
         yield pa.RecordBatch.from_arrays([pa.array([x.tobytes()], pa.binary()) for x in (places.astype(np.int64), weights.astype(np.float64), rest.astype(np.float64))], names=["places", "weights", "rest"])
 
-    got = sample.repartition(1).mapInArrow(run, "places binary, weights binary, rest binary").collect()
+    got = sample.repartition(1).mapInArrow(tidy(run), "places binary, weights binary, rest binary").collect()
     if not got:
         return np.zeros(0, np.int64), np.zeros(0), np.zeros(2)
     return np.frombuffer(got[0]["places"], np.int64), np.frombuffer(got[0]["weights"]), np.frombuffer(got[0]["rest"])
@@ -79,11 +81,12 @@ def score(docs: DataFrame, features: Features, places: np.ndarray, weights: np.n
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = np.zeros(dims)
         table[places] = weights
+        wanted = table != 0
         for batch in batches:
-            for part in text_slices(batch, "text"):
-                text, place = features(*text_buffer(part.column("text")), table != 0)
+            for part in text_slices(batch, "text", FEATURE_BYTES):
+                text, place = features(*text_buffer(part.column("text")), wanted)
                 margin = np.bincount(text, weights=table[place], minlength=part.num_rows) if len(text) else np.zeros(part.num_rows)
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in columns), pa.array(finish(margin))], names=[*columns, name])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.select(*columns).schema.fields)
-    return kept.mapInArrow(run, f"{fields}, {name} double")
+    return kept.mapInArrow(tidy(run), f"{fields}, {name} double")

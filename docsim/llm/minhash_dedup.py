@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from docsim.operators.clusters import connected_components
 from docsim.session import drop_scratch, write_scratch
 
-from .common import table, text_buffer, text_slices
+from .common import table, text_buffer, text_slices, tidy
 from .kernels import LOWER, U64, mix64, segments, shingles, word_hashes
 
 SHINGLE = 5
@@ -214,7 +214,7 @@ def near_duplicates(docs: DataFrame, *, percent: int = THRESHOLD) -> DataFrame:
     gives an empty one. Shingles are compared as 64-bit hashes.
     """
     base = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash"))
-    features = write_scratch(base.mapInArrow(_features, FEATURES), "features")
+    features = write_scratch(base.mapInArrow(tidy(_features), FEATURES), "features")
     first = F.min(F.struct("doc_id", "text_hash"))
     classes = features.filter("node is not null").groupBy("node").agg(first.alias("f"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch"))
     classes = write_scratch(classes.select("node", F.col("f.doc_id").alias("doc_id"), F.col("f.text_hash").alias("text_hash"), "bands", "sketch"), "classes")
@@ -236,14 +236,14 @@ def near_duplicates(docs: DataFrame, *, percent: int = THRESHOLD) -> DataFrame:
 
     def verified(pairs: DataFrame) -> DataFrame:
         joined = pairs.join(texts.toDF("b", "text_b"), "b").join(texts.toDF("a", "text_a"), "a").select("a", "b", "text_a", "text_b")
-        return joined.mapInArrow(_verify(percent), "a long, b long")
+        return joined.mapInArrow(tidy(_verify(percent)), "a long, b long")
 
     links = write_scratch(connected_components(verified(tried), "a", "b"), "links")
     for nearest in NEAREST:
         labelled = members.select("key", "node").join(links, "node", "left").select("key", "node", F.coalesce("component", "node").alias("component"))
         mixed = labelled.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).filter("x < y").select("key")
         open_ = labelled.join(mixed, "key").join(classes, "node").select("key", "node", "component", "sketch", "bands")
-        crossing = open_.repartition("key").sortWithinPartitions("key").mapInArrow(_cross_pairs(limit, nearest), "a long, b long").distinct()
+        crossing = open_.repartition("key").sortWithinPartitions("key").mapInArrow(tidy(_cross_pairs(limit, nearest)), "a long, b long").distinct()
         crossing = write_scratch(crossing.join(tried, ["a", "b"], "left_anti"), "crossing")
         tried = tried.union(crossing)
         more = write_scratch(verified(crossing), "more")

@@ -34,7 +34,7 @@ from pyspark.sql import types as T
 from docsim.session import write_scratch
 
 from . import blobs
-from .common import table, text_buffer, text_slices
+from .common import table, text_buffer, text_slices, tidy
 from .kernels import BASE, BASE_INVERSE, U64, PrefixHash, mix64, powers, segments, sliding
 
 WIDTH = 50
@@ -465,13 +465,13 @@ def remove_repeats(docs: DataFrame, *, width: int = WIDTH, seed: int = SEED, kep
     total = docs.agg(F.sum(F.octet_length("text")).alias("n")).first()["n"] or 0
     n_buckets = max(math.ceil(total / BUCKET_BYTES), int(spark.conf.get("spark.sql.shuffle.partitions")))
     base = docs.select("doc_id", "text")
-    anchors = base.mapInArrow(_anchor_task(n_buckets, width, seed), blobs.SCHEMA)
+    anchors = base.mapInArrow(tidy(_anchor_task(n_buckets, width, seed)), blobs.SCHEMA)
     matched = write_scratch(blobs.by_bucket(anchors, n_buckets, _match_bucket(n_buckets, width, seed), blobs.SCHEMA), "anchors")
-    open_ = base.mapInArrow(_text_task(n_buckets, None), blobs.SCHEMA).union(matched.filter("kind = 'd'"))
+    open_ = base.mapInArrow(tidy(_text_task(n_buckets, None)), blobs.SCHEMA).union(matched.filter("kind = 'd'"))
     around = blobs.by_bucket(open_, n_buckets, _context_bucket(width, seed), blobs.SCHEMA)
     spans = blobs.by_bucket(around, n_buckets, _sort_bucket(n_buckets, width, seed), blobs.SCHEMA)
     whole = docs if kept_text else base
-    texts = whole.mapInArrow(_text_task(n_buckets, whole.columns), blobs.SCHEMA)
+    texts = whole.mapInArrow(tidy(_text_task(n_buckets, whole.columns)), blobs.SCHEMA)
     fields = [f for f in whole.schema.fields if kept_text or f.name != "text"]
     schema = T.StructType([T.StructField(f.name, f.dataType) for f in fields] + [T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("n_spans", T.LongType()), T.StructField("kept_sha256", T.StringType())])
     from pyspark.sql.pandas.types import to_arrow_schema
