@@ -69,13 +69,13 @@ PROSE = 60  # characters of a run that count as prose
 class Node:
     """An element: children are nodes and strings."""
 
-    __slots__ = ("tag", "parent", "block", "place", "children", "kind", "wanted", "hidden", "names", "score", "text_n", "link_n", "prose", "runs", "is_block")
+    __slots__ = ("tag", "parent", "block", "place", "children", "kind", "wanted", "hidden", "names", "score", "text_n", "link_n", "prose", "runs", "own", "is_block")
 
     def __init__(self, tag: str, parent: Node | None, place: int = 0):
         self.tag, self.parent, self.place, self.children = tag, parent, place, []
         self.is_block = tag in BLOCKS
         self.block = None if parent is None else parent if parent.is_block else parent.block
-        self.kind, self.wanted, self.hidden, self.names, self.score = "", False, False, "", None
+        self.kind, self.wanted, self.hidden, self.names, self.own, self.score = "", False, False, "", "", None
         self.text_n = self.link_n = self.prose = self.runs = 0
 
 
@@ -210,7 +210,7 @@ def _measure(root: Node) -> list[Node]:
         n.text_n = n.link_n = n.prose = n.runs = 0
         for c in n.children:
             if isinstance(c, str):
-                n.text_n += len(SPACES.sub(" ", c))
+                n.text_n += len(c)
             else:
                 n.text_n += c.text_n
                 n.link_n += c.link_n
@@ -218,9 +218,11 @@ def _measure(root: Node) -> list[Node]:
                 n.runs += c.runs
         if n.tag == "a":
             n.link_n = n.text_n
-        if n.is_block and (own := len(_own_runs(n))) >= PROSE:
-            n.prose += own * (n.text_n - n.link_n) // max(n.text_n, 1)
-            n.runs += 1
+        if n.is_block:
+            n.own = _own_runs(n)
+            if len(n.own) >= PROSE:
+                n.prose += len(n.own) * (n.text_n - n.link_n) // max(n.text_n, 1)
+                n.runs += 1
     return order
 
 
@@ -277,6 +279,8 @@ def _initial(n: Node) -> float:
 
 def _own_runs(n: Node) -> str:
     """The text of a block that stands in it directly or in inline elements."""
+    if len(n.children) == 1 and isinstance(n.children[0], str):
+        return SPACES.sub(" ", n.children[0]).strip()
     parts, stack = [], list(reversed(n.children))
     while stack:
         c = stack.pop()
@@ -297,7 +301,7 @@ def score_tree(order: list[Node]) -> list[Node]:
     for n in order:
         if not n.is_block:
             continue
-        own = _own_runs(n)
+        own = n.own
         if len(own) < 25:
             continue
         points = 1.0 + len(COMMAS.findall(own)) + min(len(own) / 100.0, 3.0)
@@ -349,7 +353,7 @@ def _belongs(c: Node, best: Node, top: float, level: int) -> bool:
         return c.place < best.place and (level == 1 or c.tag == "h1")
     if level > 1 or c.tag != "p":
         return False
-    return c.text_n >= PROSE and 4 * c.link_n < c.text_n or c.link_n == 0 and SENTENCE.search(_own_runs(c)) is not None
+    return c.text_n >= PROSE and 4 * c.link_n < c.text_n or c.link_n == 0 and SENTENCE.search(c.own) is not None
 
 
 def blocks_of(node: Node) -> Iterator[str]:
