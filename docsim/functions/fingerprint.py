@@ -21,8 +21,8 @@ REHASH_MULTIPLIER = 0x2545F4914F6CDD1D
 MERSENNE_31 = (1 << 31) - 1
 
 _MASK = (1 << 64) - 1
-_BASE = 0x9E3779B97F4A7C15
-_BACK = pow(_BASE, -1, 1 << 64)
+_BASE = ROLL_BASE = 0x9E3779B97F4A7C15
+_BACK = ROLL_BACK = pow(_BASE, -1, 1 << 64)
 
 
 def powers_of_x(n: int) -> list[int]:
@@ -74,6 +74,13 @@ def rolled_windows(raw: np.ndarray, width: int) -> np.ndarray:
     return (sums[width:] - sums[:n]) * _powers(_BACK, n)
 
 
+def ranges(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """A polynomial hash modulo 2**64 of each byte range, not mixed; equal for equal bytes wherever they stand."""
+    sums = np.zeros(len(raw) + 1, U64)
+    np.cumsum((raw.astype(U64) + U64(1)) * _powers(_BASE, len(raw)), out=sums[1:])
+    return (sums[end] - sums[start]) * _powers(_BACK, len(raw) + 1)[start]
+
+
 def fingerprints(raw: np.ndarray, width: int, kind: str = "poly") -> np.ndarray:
     """A number in [0, 2**63) for every window of the buffer, also those across texts."""
     if width < 1:

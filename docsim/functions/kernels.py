@@ -3,28 +3,33 @@
 from __future__ import annotations
 
 import hashlib
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 import numpy as np
 
-from .fingerprint import MERSENNE_31, U64, affine_family, fingerprints, mix64, rehash, seeded_table, table_windows
+from .fingerprint import MERSENNE_31, MULTIPLIER_1, U64, affine_family, fingerprints, mix64, ranges, rehash, seeded_table, table_windows
 
 METHODS = ("exact", "modsample", "bottomk", "minhash", "chunkmin", "chunkhash")
 #: Method: (signature size, whether similarity can be told from it, whether containment can).
 PROPERTIES = {"modsample": ("variable", True, True), "bottomk": ("fixed", True, False), "minhash": ("fixed", True, False), "chunkmin": ("variable", True, True), "chunkhash": ("variable", True, True), "exact": ("variable", True, True)}
+WIDE = 20
 CONTAINMENT = frozenset(m for m, p in PROPERTIES.items() if p[2])
 
 
 @dataclass(frozen=True)
 class Spec:
-    """A method with its window width ``w`` and parameter ``n``: a size for bottomk and minhash, else a rate."""
+    """A method with its window width ``w`` and parameter ``n``: a size for bottomk and minhash, else a rate.
+
+    ``fingerprint`` is ``poly``, ``roll`` or ``auto``: the table of ``poly`` costs a step for each byte of a window, so wider
+    windows than WIDE take ``roll``, whose cost does not depend on the width.
+    """
 
     method: str
     w: int = 20
     n: int = 100
     family: str = "affine"
     rehash: bool = True
-    fingerprint: str = field(default="poly")
+    fingerprint: str = "auto"
 
     def __post_init__(self):
         if self.method not in METHODS:
@@ -33,6 +38,8 @@ class Spec:
             raise ValueError("w and n start at 1")
         if self.family not in ("affine", "remix", "independent"):
             raise ValueError("family is affine, remix or independent")
+        if self.fingerprint == "auto":
+            object.__setattr__(self, "fingerprint", "poly" if self.w <= WIDE else "roll")
 
     @property
     def name(self) -> str:
@@ -72,31 +79,72 @@ def distinct_runs(values: np.ndarray, text: np.ndarray) -> tuple[np.ndarray, np.
     return v, t
 
 
+#: Windows that a function of the vector is computed on at a time, so that its arrays stay in a core's cache.
+TILE = 1 << 14
+
+
 def min_vector(win: Windows, spec: Spec) -> tuple[np.ndarray, np.ndarray]:
     """One minimum for each function: rows of n for the texts that have windows."""
     own = win.runs()
     at = win.first[own]
-    out = np.empty((len(own), spec.n), np.int64)
+    out = np.full((spec.n, len(own)), np.iinfo(np.int64).max)
     if not len(own):
-        return out, own
+        return out.T, own
     if spec.family == "affine":
-        a, b = affine_family(spec.n)
-        x = win.fp % MERSENNE_31
-        for i in range(spec.n):
-            h = x * a[i] + b[i]
-            h = (h & MERSENNE_31) + (h >> 31)
-            h = (h & MERSENNE_31) + (h >> 31)
-            h[h == MERSENNE_31] = 0
-            out[:, i] = np.minimum.reduceat(h, at)
+        a, b = (x.view(U64) for x in affine_family(spec.n))
+        x = (win.fp % MERSENNE_31).view(U64)
+        functions = [lambda v, f=f, g=g: _affine(v, f, g) for f, g in zip(a, b, strict=True)]
     elif spec.family == "remix":
-        for i in range(spec.n):
-            h = (mix64(win.fp.view(U64) ^ U64((i + 1) * 0x9E3779B97F4A7C15 % (1 << 64))) >> U64(1)).view(np.int64)
-            out[:, i] = np.minimum.reduceat(h, at)
+        x = win.fp.view(U64)
+        functions = [lambda v, k=U64((i + 1) * 0x9E3779B97F4A7C15 % (1 << 64)): (mix64(v ^ k) >> U64(1)).view(np.int64) for i in range(spec.n)]
     else:
         for i in range(spec.n):
             h = table_windows(win.raw, seeded_table(spec.w, i))[win.at]
-            out[:, i] = (np.minimum.reduceat(h, at) >> U64(1)).view(np.int64)
-    return out, own
+            out[i] = (np.minimum.reduceat(h, at) >> U64(1)).view(np.int64)
+        return out.T, own
+    for begin in range(0, len(x), TILE):
+        part = x[begin : begin + TILE]
+        first = np.searchsorted(at, begin, side="right") - 1
+        last = np.searchsorted(at, begin + len(part), side="left")
+        cuts = np.maximum(at[first:last] - begin, 0)
+        for i, f in enumerate(functions):
+            np.minimum(out[i, first:last], np.minimum.reduceat(f(part), cuts), out=out[i, first:last])
+    return out.T, own
+
+
+def _affine(x: np.ndarray, a: np.uint64, b: np.uint64) -> np.ndarray:
+    """(a * x + b) mod (2**31 - 1) of values below the modulus: one fold leaves less than twice the modulus, and the smaller
+    of a value and its wrapped difference is the rest.
+    """
+    h = x * a
+    h += b
+    low = h.astype(np.uint32)
+    low &= np.uint32(MERSENNE_31)
+    h >>= U64(31)
+    low += h.astype(np.uint32)
+    return np.minimum(low, low - np.uint32(MERSENNE_31))
+
+
+def smallest(win: Windows, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The n smallest distinct fingerprints of each text. Values are spread evenly, so few above the share that holds n are
+    sorted; texts whose repeats leave too few below it are sorted whole.
+    """
+    count = win.counts
+    share = (n + 6 * np.sqrt(n) + 8) / np.maximum(count, 1)
+    limit = np.where(share < 1, share * float(1 << 63), float(1 << 63))
+    near = win.fp < limit[win.text]
+    v, t = distinct_runs(win.fp[near], win.text[near])
+    short = (np.bincount(t, minlength=len(count)) < n) & (share < 1)
+    if short.any():
+        again = short[win.text]
+        w, u = distinct_runs(win.fp[again], win.text[again])
+        keep = ~short[t]
+        v, t = np.concatenate([v[keep], w]), np.concatenate([t[keep], u])
+        order = np.argsort(t, kind="stable")
+        v, t = v[order], t[order]
+    held = np.bincount(t, minlength=len(count))
+    rank = np.arange(len(t)) - (np.cumsum(held) - held)[t]
+    return v[rank < n], t[rank < n]
 
 
 def chunk_bounds(win: Windows, n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -142,10 +190,7 @@ def signature(win: Windows, spec: Spec) -> tuple[np.ndarray, np.ndarray]:
         hit = win.fp % spec.n == 0
         v, t = distinct_runs(win.fp[hit], win.text[hit])
     elif spec.method == "bottomk":
-        v, t = win.distinct
-        count = np.bincount(t, minlength=n_texts)
-        rank = np.arange(len(t)) - (np.cumsum(count) - count)[t]
-        v, t = v[rank < spec.n], t[rank < spec.n]
+        v, t = smallest(win, spec.n)
     elif spec.method == "chunkmin":
         at, t = chunk_bounds(win, spec.n)
         least = np.minimum.reduceat(win.fp, at) if len(at) else win.fp
@@ -156,12 +201,27 @@ def signature(win: Windows, spec: Spec) -> tuple[np.ndarray, np.ndarray]:
     return v, np.bincount(t, minlength=n_texts)
 
 
-def word_windows(texts: list[str | None], k: int) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct shingles of k adjacent words (runs of non-space), as 60 bits of MD5 of the words joined by a space."""
-    values, counts = [], []
-    for t in texts:
-        w = (t or "").split()
-        own = {int(hashlib.md5(" ".join(w[i : i + k]).encode()).hexdigest()[:15], 16) for i in range(len(w) - k + 1)}
-        values += sorted(own)
-        counts.append(len(own))
-    return np.array(values, np.int64), np.array(counts, np.int64)
+def word_windows(raw: np.ndarray, offsets: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct shingles of k adjacent words, as 63 bits of hash, with their number for each text.
+
+    Words are runs of bytes other than space and 9 to 13. A word's hash comes from a prefix sum over its bytes, a shingle's from its words in turn.
+    """
+    n_texts = len(offsets) - 1
+    if not len(raw):
+        return np.zeros(0, np.int64), np.zeros(n_texts, np.int64)
+    inside = ~((raw == 32) | ((raw >= 9) & (raw < 14)))
+    cut = np.zeros(len(raw) + 1, bool)
+    cut[offsets] = True
+    begins = np.flatnonzero(inside & np.concatenate([[True], ~inside[:-1]]) | inside & cut[:-1])
+    ends = np.flatnonzero(inside & np.concatenate([~inside[1:], [True]]) | inside & cut[1:]) + 1
+    text = np.searchsorted(offsets, begins, side="right") - 1
+    h = mix64(ranges(raw, begins, ends) + (ends - begins).astype(U64))
+    n = len(h) - k + 1
+    if n <= 0:
+        return np.zeros(0, np.int64), np.zeros(n_texts, np.int64)
+    out = np.zeros(n, U64)
+    for j in range(k):
+        out = mix64(out * U64(MULTIPLIER_1) + h[j : j + n])
+    same = text[:n] == text[k - 1 :]
+    v, t = distinct_runs((out[same] >> U64(1)).view(np.int64), text[:n][same])
+    return v, np.bincount(t, minlength=n_texts)

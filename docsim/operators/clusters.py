@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from docsim.session import drop_scratch, write_scratch
 
+from .pairs import similar_classes
+
 
 def _state(edges: DataFrame) -> tuple[int, int]:
     row = edges.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("s")).first()
@@ -51,8 +53,18 @@ def cluster(pairs: DataFrame) -> DataFrame:
     return connected_components(pairs, "doc_a", "doc_b").select(F.col("node").alias("doc_id"), F.col("component").alias("cluster_id"))
 
 
+def cluster_signatures(sigs: DataFrame, t: float, *, sig: str = "sig", vector: bool = False) -> DataFrame:
+    """The clusters of :func:`cluster` straight from signatures: copies hang on one of their class, so no pairs of copies are made."""
+    pairs, members = similar_classes(sigs, t, sig=sig, vector=vector)
+    edges = pairs.select("doc_a", "doc_b").union(members.filter("head <> doc_id"))
+    return cluster(edges)
+
+
 def keep_representative(docs: DataFrame, clusters: DataFrame, order_by: list) -> DataFrame:
-    """``docs`` with ``cluster_id`` and ``kept``: of each cluster the first by ``order_by`` stays, and all outside clusters."""
+    """``docs`` with ``cluster_id`` and ``kept``: of each cluster the first by ``order_by`` stays, and all outside clusters.
+
+    Rows that repeat a doc_id are kept or dropped alike; a null doc_id is a row of its own and stays.
+    """
     tagged = docs.join(clusters, "doc_id", "left").withColumn("cluster_id", F.coalesce("cluster_id", "doc_id"))
     first = tagged.groupBy("cluster_id").agg(F.min_by("doc_id", F.struct(*order_by, "doc_id")).alias("__keep"))
-    return tagged.join(first, "cluster_id").withColumn("kept", F.col("doc_id") == F.col("__keep")).drop("__keep")
+    return tagged.join(first.withColumnRenamed("cluster_id", "__c"), F.col("cluster_id").eqNullSafe(F.col("__c"))).drop("__c").withColumn("kept", F.col("doc_id").eqNullSafe(F.col("__keep"))).drop("__keep")

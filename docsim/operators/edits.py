@@ -1,14 +1,16 @@
 """Controlled edits: twins of documents after a known number of known changes.
 
-Random places depend on the seed and the document alone, not on partitions, and the places of i edits
-are among those of more, so that curves over i are smooth.
+Random places depend on the seed and the document alone, not on partitions or on any library's generator: they come from
+MD5 digests, so that SQL can make the same ones. The places of i edits are among those of more, so that
+curves over i are smooth.
 """
 
 from __future__ import annotations
 
+import hashlib
+import heapq
 from collections.abc import Iterator, Sequence
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -22,10 +24,14 @@ def uniform_places(length: int, edits: int) -> list[int]:
     return [length * k // (edits + 1) for k in range(1, edits + 1)]
 
 
+def draw(seed: int, key: int, k: int) -> int:
+    """60 random bits for the k-th draw of a document."""
+    return int(hashlib.md5(f"{seed}/{key}/{k}".encode()).hexdigest()[:15], 16)
+
+
 def random_places(length: int, edits: int, seed: int, key: int) -> list[int]:
     """The first ``edits`` of one endless row of places for this seed and document."""
-    rng = np.random.default_rng([seed, key & 0xFFFFFFFF, key >> 32 & 0xFFFFFFFF])
-    return sorted((rng.random(max(edits, 64))[:edits] * (length + 1)).astype(np.int64).tolist())
+    return sorted(draw(seed, key, k) % (length + 1) for k in range(1, edits + 1))
 
 
 def edit_text(text: str, kind: str, edits: int, *, spread: str = "random", seed: int = 0, key: int = 0, token: str = "a ", words: Sequence[str] = WORDS) -> str:
@@ -39,8 +45,7 @@ def edit_text(text: str, kind: str, edits: int, *, spread: str = "random", seed:
         if spread == "uniform":
             gone = {min(p, len(parts) - 1) for p in uniform_places(len(parts), edits)}
         else:
-            rng = np.random.default_rng([seed, key & 0xFFFFFFFF, key >> 32 & 0xFFFFFFFF])
-            gone = set(rng.permutation(len(parts))[:edits].tolist())
+            gone = set(heapq.nsmallest(edits, range(len(parts)), key=lambda j: (draw(seed, key, j), j)))
         return " ".join(w for i, w in enumerate(parts) if i not in gone)
     places = uniform_places(len(text), edits) if spread == "uniform" else random_places(len(text), edits, seed, key)
     out, last = [], 0

@@ -37,7 +37,7 @@ def multi_signatures(docs: DataFrame, specs: Sequence[Spec], *, id_col: str = "d
     return docs.select(id_col, text_col).mapInArrow(run, schema)
 
 
-def signatures(docs: DataFrame, method: str, w: int = 20, n: int = 100, *, id_col: str = "doc_id", text_col: str = "text", unit: str = "byte", fingerprint: str = "poly", **options) -> DataFrame:
+def signatures(docs: DataFrame, method: str, w: int = 20, n: int = 100, *, id_col: str = "doc_id", text_col: str = "text", unit: str = "byte", fingerprint: str = "auto", **options) -> DataFrame:
     """(doc_id, n_windows, sig) by one method; ``unit='word'`` takes w adjacent words and the method exact."""
     if unit == "word":
         if method != "exact":
@@ -49,12 +49,14 @@ def signatures(docs: DataFrame, method: str, w: int = 20, n: int = 100, *, id_co
 
 
 def word_shingles(docs: DataFrame, k: int = 5, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_windows, sig): the distinct runs of k adjacent words."""
+    """(doc_id, n_windows, sig): the distinct runs of k adjacent words. Null texts and those of fewer words have none."""
+    if k < 1:
+        raise ValueError("a shingle has at least one word")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in text_slices(batch, text_col):
-                v, c = word_windows(part.column(text_col).to_pylist(), k)
+                v, c = word_windows(*text_buffer(part.column(text_col)), k)
                 yield pa.RecordBatch.from_arrays([part.column(id_col), pa.array(c), list_array(v, c)], names=[id_col, "n_windows", "sig"])
 
     kind = docs.schema[id_col].dataType.simpleString()
@@ -87,7 +89,10 @@ def aligned_chunks(cut: DataFrame, pairs: DataFrame) -> DataFrame:
 
 
 def exact_copies(docs: DataFrame) -> DataFrame:
-    """(doc_id, copy_id, members): copy_id is the smallest id with the same bytes."""
+    """(doc_id, copy_id, members): copy_id is the smallest id with the same bytes.
+
+    A null text counts as an empty one. Rows that repeat an id count each; null ids make no copy_id but are counted.
+    """
     keyed = docs.select("doc_id", F.sha2(F.coalesce("text", F.lit("")), 256).alias("digest"))
     groups = keyed.groupBy("digest").agg(F.min("doc_id").alias("copy_id"), F.count("*").alias("members"))
     return keyed.join(groups, "digest").select("doc_id", "copy_id", "members")

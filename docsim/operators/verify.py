@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import difflib
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -11,11 +12,15 @@ from pyspark.sql.functions import udtf
 
 from docsim.functions.measures import edit_distance, line_diff, resemblance
 
+from .pairs import one_each
 from .signatures import signatures
 
 
 def with_texts(pairs: DataFrame, docs: DataFrame) -> DataFrame:
-    a, b = (docs.select(F.col("doc_id").alias(f"doc_{x}"), F.col("text").alias(f"text_{x}")) for x in "ab")
+    """Pairs with ``text_a`` and ``text_b``; of rows that repeat a doc_id the least text counts."""
+    ids = pairs.select(F.col("doc_a").alias("doc_id")).union(pairs.select("doc_b")).distinct()
+    own = docs.join(ids, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+    a, b = (own.select(F.col("doc_id").alias(f"doc_{x}"), F.col("text").alias(f"text_{x}")) for x in "ab")
     return pairs.join(a, "doc_a").join(b, "doc_b")
 
 
@@ -25,7 +30,7 @@ def verify_pairs(pairs: DataFrame, docs: DataFrame, t_exact: float, *, w: int =
     Full sets are computed only for documents that are in a pair.
     """
     ids = pairs.select(F.col("doc_a").alias("doc_id")).union(pairs.select("doc_b")).distinct()
-    full = signatures(docs.join(ids, "doc_id", "left_semi"), "exact", w)
+    full = one_each(signatures(docs.join(ids, "doc_id", "left_semi"), "exact", w))
     a, b = (full.select(F.col("doc_id").alias(f"doc_{x}"), F.col("sig").alias(f"sig_{x}")) for x in "ab")
     exact = pairs.join(a, "doc_a").join(b, "doc_b").withColumn("exact", F.round(resemblance("sig_a", "sig_b"), 6))
     return exact.select("doc_a", "doc_b", "sim", "exact", F.coalesce(F.col("exact") >= t_exact, F.lit(False)).alias("correct"))
@@ -36,6 +41,27 @@ def diff_sizes(pairs: DataFrame, docs: DataFrame) -> DataFrame:
     return with_texts(pairs, docs).select("doc_a", "doc_b", line_diff("text_a", "text_b").alias("d")).select("doc_a", "doc_b", "d.*")
 
 
+@F.pandas_udf(T.DoubleType())
+def word_ratio(a: pd.Series, b: pd.Series) -> pd.Series:
+    """Share of the words of both texts that a comparison of word runs finds in common, in order."""
+    out = []
+    for x, y in zip(a, b, strict=True):
+        one, two = (x or "").split(), (y or "").split()
+        m = sum(k.size for k in difflib.SequenceMatcher(None, one, two, autojunk=False).get_matching_blocks())
+        out.append(2 * m / (len(one) + len(two)) if one or two else 1.0)
+    return pd.Series(out, dtype="float64")
+
+
+def same_by_diff(pairs: DataFrame, docs: DataFrame, t: float) -> DataFrame:
+    """(doc_a, doc_b, ratio) of the pairs whose texts have at least t of their words in common, in order.
+
+    Made for reported pairs: time grows with the product of two lengths. Equal texts are not compared.
+    """
+    both = with_texts(pairs.select("doc_a", "doc_b"), docs)
+    ratio = F.when(F.col("text_a") == F.col("text_b"), F.lit(1.0)).otherwise(word_ratio("text_a", "text_b"))
+    return both.select("doc_a", "doc_b", F.round(ratio, 6).alias("ratio")).filter(F.col("ratio") >= t)
+
+
 def distances(pairs: DataFrame, docs: DataFrame, cap: int | None = None) -> DataFrame:
     """(doc_a, doc_b, distance) in characters."""
     return with_texts(pairs, docs).select("doc_a", "doc_b", edit_distance("text_a", "text_b", cap).cast("long").alias("distance"))

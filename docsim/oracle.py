@@ -8,7 +8,9 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from docsim.functions.fingerprint import MERSENNE_31, MODULUS_LOW, MULTIPLIER_1, MULTIPLIER_2, REHASH_MULTIPLIER, SHIFTS, affine_family
+from docsim.functions.fingerprint import MERSENNE_31, MODULUS_LOW, MULTIPLIER_1, MULTIPLIER_2, REHASH_MULTIPLIER, ROLL_BACK, ROLL_BASE, SHIFTS, affine_family
+from docsim.functions.kernels import WIDE
+from docsim.operators.edits import WORDS
 
 DOCUMENTS = "SELECT doc_id, text FROM documents"
 _TWO_64 = str(1 << 64) + "::UHUGEINT"
@@ -31,18 +33,42 @@ class Sql:
     def text(self, final: str) -> str:
         return "WITH RECURSIVE " + ",\n".join(f"{n} AS {'' if '(' in n else 'MATERIALIZED '}({b})" for n, b in self.parts.items()) + "\n" + final
 
+    def powers(self, name: str, base: int, tag: str, key: str) -> str:
+        """(i, f): base ** i modulo 2 ** 64 for each place of the bytes, by squares."""
+        f = f"SELECT i, 1::UBIGINT AS f FROM range((SELECT max(size) + 1 FROM by_{tag})) x(i)"
+        for k in range(24):
+            f = f"SELECT i, CASE WHEN (i >> {k}) & 1 = 1 THEN {_times('f', pow(base, 1 << k, 1 << 64))} ELSE f END AS f FROM ({f})"
+        return self.add(f"{name}_{tag}", f)
+
+    def finished(self, poly: str, key: str) -> str:
+        s1, s2, s3 = SHIFTS
+        y = _times(f"xor(p, p >> {s1})", MULTIPLIER_1)
+        z = _times(f"xor(y, y >> {s2})", MULTIPLIER_2)
+        return f"SELECT {key}, pos, (xor(z, z >> {s3}) >> 1)::BIGINT AS fp FROM (SELECT {key}, pos, {z} AS z FROM (SELECT {key}, pos, {y} AS y FROM {poly}))"
+
+    def rolled(self, src: str, w: int, key: str, tag: str) -> str:
+        """The windows of the fingerprint that does not depend on the width: sums over the next w bytes."""
+        self.bytes(src, key, tag)
+        up, back = self.powers("up", ROLL_BASE, tag, key), self.powers("back", ROLL_BACK, tag, key)
+        self.add(f"terms_{tag}", f"SELECT {key}, size, b.i, ((b.b + 1)::UHUGEINT * f::UHUGEINT % {_TWO_64})::HUGEINT AS t FROM by_{tag} b JOIN {up} USING (i)")
+        self.add(f"sums_{tag}{w}", f"SELECT {key}, size, i, sum(t) OVER (PARTITION BY {key} ORDER BY i ROWS BETWEEN CURRENT ROW AND {w - 1} FOLLOWING) AS s FROM terms_{tag}")
+        poly = self.add(f"roll_{tag}{w}", f"SELECT {key}, i AS pos, ((s::UHUGEINT % {_TWO_64}) * f::UHUGEINT % {_TWO_64})::UBIGINT AS p FROM sums_{tag}{w} JOIN {back} USING (i) WHERE i <= size - {w}")
+        return self.add(f"win_{tag}{w}", self.finished(poly, key))
+
+    def bytes(self, src: str, key: str, tag: str) -> None:
+        self.add(f"src_{tag}", src)
+        self.add(f"hex_{tag}", f"SELECT {key}, regexp_extract_all(hex(encode(text)), '..') AS h FROM src_{tag}")
+        self.add(f"by_{tag}", f"SELECT {key}, len(h) AS size, generate_subscripts(h, 1) - 1 AS i, ('0x' || unnest(h))::INT AS b FROM hex_{tag}")
+
     def windows(self, src: str, w: int, key: str = "doc_id", tag: str = "d") -> str:
         """(key, pos, fp) of every window of the texts that ``src`` selects."""
+        if w > WIDE:
+            return self.rolled(src, w, key, tag)
         self.add(f"r{w}(k, v)", f"SELECT 0, 1::UBIGINT UNION ALL SELECT k + 1, xor((v & 9223372036854775807::UBIGINT) << 1, CASE WHEN v > 9223372036854775807::UBIGINT THEN {MODULUS_LOW}::UBIGINT ELSE 0::UBIGINT END) FROM r{w} WHERE k < {8 * w - 1}")
         self.add(f"t{w}", f"SELECT j, b, coalesce(bit_xor(v) FILTER (WHERE (b >> (k % 8)::INT) & 1 = 1), 0::UBIGINT) AS v FROM range({w}) x(j) CROSS JOIN range(256) y(b) JOIN r{w} ON k // 8 = {w - 1} - j GROUP BY ALL")
-        self.add(f"src_{tag}", src)
-        self.add(f"hex_{tag}", f"SELECT {key}, regexp_extract_all(hex(encode(text)), '..') AS h FROM src_{tag}")
-        self.add(f"by_{tag}", f"SELECT {key}, len(h) AS size, generate_subscripts(h, 1) - 1 AS i, ('0x' || unnest(h))::INT AS b FROM hex_{tag}")
+        self.bytes(src, key, tag)
         self.add(f"poly_{tag}{w}", f"SELECT {key}, i - j AS pos, bit_xor(v) AS p FROM by_{tag} JOIN t{w} USING (b) WHERE i >= j AND i - j <= size - {w} GROUP BY {key}, i - j")
-        s1, s2, s3 = SHIFTS
-        y = _times(f"xor(p, p >> {s1})", MULTIPLIER_1)
-        z = _times(f"xor(y, y >> {s2})", MULTIPLIER_2)
-        return self.add(f"win_{tag}{w}", f"SELECT {key}, pos, (xor(z, z >> {s3}) >> 1)::BIGINT AS fp FROM (SELECT {key}, pos, {z} AS z FROM (SELECT {key}, pos, {y} AS y FROM poly_{tag}{w}))")
+        return self.add(f"win_{tag}{w}", self.finished(f"poly_{tag}{w}", key))
 
     def signature(self, src: str, method: str, w: int = 20, n: int = 100, key: str = "doc_id", tag: str = "d") -> str:
         """(key, fp), each once; for minhash (key, pos, val)."""
@@ -109,9 +135,22 @@ class Sql:
         self.add("pick(k, kept)", "SELECT 0::BIGINT, []::BIGINT[] UNION ALL SELECT p.k + 1, CASE WHEN len(p.kept) < 100 AND len(list_intersect(coalesce(c.others, []), p.kept)) = 0 THEN list_append(p.kept, p.k + 1) ELSE p.kept END FROM pick p LEFT JOIN clash c ON c.k = p.k + 1 WHERE p.k < (SELECT count(*) FROM longest)")
         return self.add("research", "SELECT row_number() OVER (ORDER BY octet_length(encode(text)), doc_id)::INT AS rank, doc_id, octet_length(encode(text))::BIGINT AS bytes, text FROM longest WHERE k IN (SELECT unnest(kept) FROM (SELECT kept FROM pick ORDER BY k DESC LIMIT 1))")
 
-    def uniform_twins(self, edits: Sequence[int], token: str = "a ") -> str:
-        """(key, doc_id, edits, text): the originals (edits 0) and twins with the token at evenly spread places."""
-        self.research()
+    def twins(self, kind: str, spread: str, edits: Sequence[int], *, seed: int = 0, token: str = "a ", src: str | None = None) -> str:
+        """(doc_id, edits, text): the originals (edits 0) and their twins; random places come from MD5 digests."""
+        if src is None:
+            src = self.research()
         steps = ", ".join(f"({i})" for i in edits)
-        self.add("piece", f"SELECT doc_id, e, k, text, (length(text) * k) // (e + 1) AS a, (length(text) * (k + 1)) // (e + 1) AS b FROM research CROSS JOIN (VALUES {steps}) v(e), range(e + 1) x(k)")
-        return self.add("twins", f"SELECT doc_id, e AS edits, string_agg(substr(text, (a + 1)::BIGINT, (b - a)::BIGINT), '{token}' ORDER BY k) AS text FROM piece GROUP BY doc_id, e UNION ALL SELECT doc_id, 0, text FROM research")
+        drawn = lambda k: f"('0x' || substr(md5('{seed}/' || doc_id || '/' || {k}), 1, 15))::BIGINT"
+        self.add("step", f"SELECT doc_id, text, e FROM {src} CROSS JOIN (VALUES {steps}) v(e)")
+        if kind == "remove":
+            self.add("word", f"SELECT doc_id, e, unnest(string_split(text, ' ')) AS word, generate_subscripts(string_split(text, ' '), 1) - 1 AS j, len(string_split(text, ' ')) AS n FROM step")
+            gone = f"row_number() OVER (PARTITION BY doc_id, e ORDER BY {drawn('j')}, j) <= e" if spread == "random" else "list_contains(list_transform(range(1, e + 1), lambda k: least((n * k) // (e + 1), n - 1)), j)"
+            made = f"SELECT doc_id, e AS edits, coalesce(string_agg(word, ' ' ORDER BY j) FILTER (WHERE NOT gone), '') AS text FROM (SELECT *, {gone} AS gone FROM word) GROUP BY doc_id, e"
+        else:
+            place = f"{drawn('k')} % (length(text) + 1)" if spread == "random" else "(length(text) * k) // (e + 1)"
+            self.add("place", f"SELECT doc_id, e, text, {place} AS p, k FROM step, range(1, e + 1) x(k)")
+            self.add("bound", "SELECT *, row_number() OVER (PARTITION BY doc_id, e ORDER BY p) - 1 AS r, coalesce(lag(p) OVER (PARTITION BY doc_id, e ORDER BY p), 0) AS a FROM place")
+            words = "[" + ", ".join(f"'{x}'" for x in WORDS) + "]"
+            put = f"'{token}'" if kind == "insert" else f"{words}[((doc_id + r) % {len(WORDS)} + 1)::INT] || ' '"
+            made = f"SELECT doc_id, e AS edits, string_agg(substr(text, (a + 1)::BIGINT, (p - a)::BIGINT) || {put}, '' ORDER BY r) || substr(any_value(text), (max(p) + 1)::BIGINT) AS text FROM bound GROUP BY doc_id, e"
+        return self.add("twins", f"{made} UNION ALL SELECT doc_id, 0, text FROM {src}")

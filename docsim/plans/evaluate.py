@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from docsim.functions.arrow import text_buffer, text_slices
 from docsim.functions.kernels import Spec, Windows, signature
 from docsim.operators.edits import WORDS, edit_text
-from docsim.operators.pairs import limit_df, matched, postings
+from docsim.operators.pairs import entries, limit_df, matched, one_each
 
 TWINS = "rank int, doc_id long, bytes long, kind string, spread string, edits int, method string, w int, n int, inter long, size_a long, size_b long, sim double"
 
@@ -60,7 +60,7 @@ def aver_sim(twins: DataFrame) -> DataFrame:
     """(method, w, n, kind, spread, edits, docs, aver_sim, spread_sim, share_same): the curve over the number of edits."""
     keys = ["method", "w", "n", "kind", "spread", "edits"]
     return twins.groupBy(*keys).agg(
-        F.count("sim").alias("docs"), F.round(F.avg("sim"), 6).alias("aver_sim"), F.round(F.stddev_pop("sim"), 6).alias("stddev_sim"),
+        F.count("sim").alias("docs"), F.round(F.avg("sim"), 6).alias("aver_sim"), F.round(F.stddev_pop("sim"), 5).alias("stddev_sim"),
         F.round(F.avg(F.when(F.col("sim") == 1, 1.0).otherwise(0.0)), 6).alias("share_same"),
     )
 
@@ -74,14 +74,11 @@ def errors(twins: DataFrame) -> DataFrame:
 
 
 def positive_pairs(sigs: DataFrame, sig: str, label: str, vector_n: int | None = None) -> DataFrame:
-    """(method, doc_a, doc_b, sim) of all pairs with any overlap."""
-    if vector_n is None:
-        met = matched(limit_df(postings(sigs, sig), None))
-        sim = F.col("inter") / (F.col("size_a") + F.col("size_b") - F.col("inter"))
-    else:
-        rows = sigs.select("doc_id", F.lit(vector_n).cast("long").alias("size"), F.posexplode(sig).alias("pos", "val"))
-        met = matched(limit_df(rows, None, ("pos", "val")), ("pos", "val"))
-        sim = F.col("inter") / vector_n
+    """(method, doc_a, doc_b, sim) of all pairs with any overlap; rows that repeat a doc_id count once."""
+    rows = entries(one_each(sigs, sig), vector_n is not None)
+    key = ("fp",) if vector_n is None else ("pos", "fp")
+    met = matched(limit_df(rows, None, key), key)
+    sim = F.col("inter") / (F.col("size_a") + F.col("size_b") - F.col("inter")) if vector_n is None else F.col("inter") / vector_n
     return met.select(F.lit(label).alias("method"), "doc_a", "doc_b", F.round(sim, 6).alias("sim"))
 
 
@@ -91,10 +88,15 @@ def pair_cdf(pairs: DataFrame) -> DataFrame:
     return pairs.select("method", "sim", F.round(share, 6).alias("cum")).distinct()
 
 
-def shares_at(pairs: DataFrame, cuts: Sequence[float], n_docs: int | None = None) -> DataFrame:
-    """(method, pairs, below and above each cut): counts of positive pairs."""
-    columns = [F.count("*").alias("pairs"), F.max("sim").alias("top_sim")]
-    columns += [F.sum((F.col("sim") < c).cast("long")).alias(f"below_{round(c * 100)}") for c in cuts]
+def shares_at(pairs: DataFrame, cuts: Sequence[float], n_docs: int) -> DataFrame:
+    """(method, pairs, share_overlap, top_sim, and for each cut the pairs below it and the shares of positive pairs below and from it on).
+
+    ``share_overlap`` is the share of all pairs of ``n_docs`` documents that have anything in common.
+    """
+    columns = [F.count("*").alias("pairs"), F.round(F.count("*") / F.lit(max(n_docs * (n_docs - 1) / 2, 1.0)), 6).alias("share_overlap"), F.max("sim").alias("top_sim")]
+    for c in cuts:
+        below = F.sum((F.col("sim") < c).cast("long"))
+        columns += [below.alias(f"below_{round(c * 100)}"), F.round(below / F.count("*"), 6).alias(f"share_below_{round(c * 100)}"), F.round(1 - below / F.count("*"), 6).alias(f"share_from_{round(c * 100)}")]
     return pairs.groupBy("method").agg(*columns)
 
 
@@ -107,17 +109,21 @@ def pairs_by_threshold(pairs: DataFrame, thresholds: Sequence[float]) -> DataFra
 
 
 def report(pairs: DataFrame, truth: DataFrame, t: float) -> DataFrame:
-    """(method, reported, correct, false_pos, pooled, pooled_correct, in_all) for pairs of at least t.
+    """(method, reported, correct, false_pos, precision, recall_pooled, pooled, pooled_correct, in_all) for pairs of at least t.
 
-    ``truth`` holds the correct pairs. Pooled counts are of pairs that any method reports, in_all of those that all do.
+    ``truth`` holds the correct pairs. Pooled counts are of pairs that any method reports, in_all of those that all do;
+    recall_pooled is a method's share of the pooled correct ones. A pair said twice by a method counts once.
     """
-    said = pairs.filter(F.col("sim") >= t).select("method", "doc_a", "doc_b")
-    marked = said.join(truth.select("doc_a", "doc_b", F.lit(1).alias("ok")), ["doc_a", "doc_b"], "left")
+    said = pairs.filter(F.col("sim") >= t).select("method", "doc_a", "doc_b").distinct()
+    marked = said.join(truth.select("doc_a", "doc_b", F.lit(1).alias("ok")).distinct(), ["doc_a", "doc_b"], "left")
     per = marked.groupBy("method").agg(F.count("*").alias("reported"), F.count("ok").alias("correct"))
     n_methods = pairs.select("method").distinct().agg(F.count("*").alias("n_methods"))
     pooled = marked.groupBy("doc_a", "doc_b").agg(F.count("*").alias("by"), F.max("ok").alias("ok")).join(n_methods)
     pooled = pooled.agg(F.count("*").alias("pooled"), F.count("ok").alias("pooled_correct"), F.coalesce(F.sum((F.col("by") == F.col("n_methods")).cast("long")), F.lit(0)).alias("in_all"))
-    return per.crossJoin(pooled).withColumn("false_pos", F.col("reported") - F.col("correct")).select("method", "reported", "correct", "false_pos", "pooled", "pooled_correct", "in_all")
+    out = per.crossJoin(pooled).withColumn("false_pos", F.col("reported") - F.col("correct"))
+    share = lambda a, b: F.round(F.try_divide(F.col(a), F.col(b)), 6)
+    out = out.withColumn("precision", share("correct", "reported")).withColumn("recall_pooled", share("correct", "pooled_correct"))
+    return out.select("method", "reported", "correct", "false_pos", "precision", "recall_pooled", "pooled", "pooled_correct", "in_all")
 
 
 def signature_stats(sigs: DataFrame, columns: Sequence[str], base: int = 100) -> DataFrame:
@@ -137,10 +143,16 @@ def time_methods(spark: SparkSession, text: str, specs: Sequence[Spec], repeat:
             began = time.perf_counter()
             signature(Windows(raw, offsets, s.w, s.fingerprint), s)
             best = min(best, time.perf_counter() - began)
-        out[s.name] = best
+        out[f"{s.name}_{s.family if s.method == 'minhash' else s.fingerprint}"] = best
     return out
 
 
+#: The runtime figure: every method over widths at n = 100, and over its parameter at w = 20.
+TIMED = tuple(Spec(m, w, 100) for m in ("modsample", "bottomk", "chunkmin", "minhash") for w in (5, 20, 100)) + tuple(
+    Spec(m, 20, n) for m, ns in (("modsample", (25, 500)), ("bottomk", (10, 500)), ("chunkmin", (400, 1000)), ("minhash", (10, 84))) for n in ns
+) + tuple(Spec("minhash", w, n, "independent") for w, n in ((5, 10), (20, 10), (100, 10), (20, 100)))
+
+
 def sweep(corpus: DataFrame, methods: Sequence[str], ws: Sequence[int], ns: Sequence[int], edits: Sequence[int], **options) -> DataFrame:
     """Curves of every method, width and parameter: one Arrow pass, which fingerprints each width once."""
     return aver_sim(twin_similarities(corpus, [Spec(m, w, n) for w in ws for m in methods for n in (ns if m != "exact" else ns[:1])], edits, **options))

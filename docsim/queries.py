@@ -9,14 +9,15 @@ from pyspark.sql import functions as F
 
 from docsim.functions.kernels import Spec
 from docsim.operators import pairs as P
-from docsim.operators.clusters import cluster, keep_representative
+from docsim.operators.clusters import cluster_signatures, keep_representative
 from docsim.operators.edits import edit
-from docsim.operators.lookup import find_similar, holders
+from docsim.operators.lookup import find_similar, held_passages, holders
 from docsim.operators.signatures import aligned_chunks, catalyst_signature, chunks, corpus_signature, corpus_vector, exact_copies, method_properties, multi_signatures, recommend, signatures, word_shingles
-from docsim.operators.verify import diff_sizes, distances, highlight, verify_pairs
+from docsim.operators.verify import diff_sizes, distances, highlight, same_by_diff, verify_pairs
 from docsim.oracle import DOCUMENTS, Sql
 from docsim.plans import corpora, evaluate
-from docsim.sources.tables import conversation_texts, documents, page_texts, read_table
+from docsim.session import write_scratch
+from docsim.sources.tables import REFERENCES, conversation_texts, documents, page_texts, read_table
 from docsim.streaming import incremental
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -67,11 +68,25 @@ def exact_windows_count(spark, d):
     return _long(_sigs(spark, d, "exact")).groupBy("doc_id").agg(F.count("*").alias("windows"), F.sum(F.col("fp") % 1000003).alias("checksum"))
 
 
-@query("exact_windows_roll")
+_s = Sql()
+_COUNTS = _s.text(
+    f"SELECT doc_id, greatest(octet_length(encode(text)) - 19, 0)::BIGINT AS n_windows, coalesce(n, 0)::INT AS windows FROM documents"
+    f" LEFT JOIN (SELECT doc_id, count(*) AS n FROM {_s.signature(DOCUMENTS, 'exact', 20, 1)} GROUP BY 1) USING (doc_id)"
+)
+
+
+@query("exact_windows_roll", _COUNTS)
 def exact_windows_roll(spark, d):
+    """Distinct windows told apart by the other fingerprint: the numbers do not depend on it."""
     return _sigs(spark, d, "exact", fingerprint="roll").select("doc_id", "n_windows", F.size("sig").alias("windows"))
 
 
+@query("sig_catalyst_windows", _COUNTS)
+def sig_catalyst_windows(spark, d):
+    """The same numbers from JVM expressions alone."""
+    return catalyst_signature(documents(spark, d), 20).select("doc_id", "n_windows", F.size("sig").alias("windows"))
+
+
 for _k in (5, 6, 10):
     _sql = f"""WITH w AS (SELECT doc_id, list_filter(regexp_split_to_array(text, '[ \\t\\n\\r\\f\\x0b]+'), lambda x: x <> '') AS ws FROM documents),
     g AS (SELECT doc_id, array_to_string(ws[i:i + {_k - 1}], ' ') AS g FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - {_k - 2})) AS i FROM w))
@@ -85,7 +100,6 @@ _s = Sql()
 query("chunks_w20_n100", _s.text(f"SELECT doc_id, chunk_no, start, len, hash FROM {_s.chunks(DOCUMENTS, 20, 100)}"))(lambda spark, d: chunks(documents(spark, d)))
 query("method_properties", "SELECT * FROM (VALUES ('modsample', 'variable', true, true), ('bottomk', 'fixed', true, false), ('minhash', 'fixed', true, false), ('chunkmin', 'variable', true, true), ('chunkhash', 'variable', true, true), ('exact', 'variable', true, true)) v(method, signature_size, similarity, containment)")(lambda spark, d: method_properties(spark))
 query("recommend_params", "SELECT round(avg(octet_length(encode(text))), 3) AS mean_bytes, 20 AS w, greatest(1, round(avg(octet_length(encode(text))) / 100))::BIGINT AS rate_n, 100 AS size_n FROM documents")(lambda spark, d: recommend(documents(spark, d)))
-query("sig_catalyst_modsample_w20_n100")(lambda spark, d: _long(catalyst_signature(documents(spark, d), 20, modulo=100)))
 
 _s = Sql()
 _union = _s.signature(DOCUMENTS, "bottomk", 20, 100)
@@ -102,7 +116,19 @@ _vector = _s.signature(DOCUMENTS, "minhash", 20, 10)
 query("corpus_vector_by_source", _s.text(f"SELECT source, pos::INT AS pos, min(val) AS val FROM {_vector} JOIN documents USING (doc_id) GROUP BY source, pos"))(
     lambda spark, d: corpus_vector(_sigs(spark, d, "minhash", 10).join(read_table(spark, d, "documents").select("doc_id", "source"), "doc_id"), "source")
 )
-query("distinct_windows_approx")(lambda spark, d: _sigs(spark, d, "modsample", 25).join(read_table(spark, d, "documents").select("doc_id", "source"), "doc_id").select("source", F.explode("sig").alias("fp")).groupBy("source").agg(F.approx_count_distinct("fp").alias("about"), F.count("*").alias("entries")))
+
+
+_s = Sql()
+_sig = _s.signature(DOCUMENTS, "modsample", 20, 25)
+
+
+@query("distinct_windows_approx", _s.text(f"SELECT source, count(*) AS entries, true AS near FROM {_sig} JOIN documents USING (doc_id) GROUP BY source"))
+def distinct_windows_approx(spark, d):
+    """Entries of each source, and whether the sketched number of distinct ones is within a tenth of the true number."""
+    source = read_table(spark, d, "documents").select("doc_id", "source")
+    rows = _sigs(spark, d, "modsample", 25).join(source, "doc_id").select("source", F.explode("sig").alias("fp"))
+    per = rows.groupBy("source").agg(F.count("*").alias("entries"), F.approx_count_distinct("fp", 0.02).alias("about"), F.countDistinct("fp").alias("true"))
+    return per.select("source", "entries", (F.abs(F.col("about") - F.col("true")) <= F.col("true") / 10).alias("near"))
 
 
 # --- pairs, containment, clusters -------------------------------------------------------------------------------
@@ -121,8 +147,10 @@ def _pairs(spark, d, method: str, n: int = 100, t: float = 0.7) -> DataFrame:
 for _m, _n in (*FOUR, ("exact", 1), ("chunkhash", 100)):
     query(f"pairs_{_m}_70", _pair_sql(_m, _n, 0.7))(lambda spark, d, m=_m, n=_n: _pairs(spark, d, m, n))
 query("pairs_prefix_70", _pair_sql("modsample", 100, 0.7))(lambda spark, d: P.similar_pairs(_sigs(spark, d, "modsample"), 0.7, strategy="prefix"))
-query("pairs_hot_filtered", _pair_sql("modsample", 100, 0.7, max_df=20))(lambda spark, d: P.similar_pairs(_sigs(spark, d, "modsample"), 0.7, strategy="class"))
-query("pairs_minhash_banded_70")(lambda spark, d: P.vector_pairs(_sigs(spark, d, "minhash"), 0.7, n=100, bands=25))
+query("pairs_joined_70", _pair_sql("modsample", 100, 0.7))(lambda spark, d: P.similar_pairs(_sigs(spark, d, "modsample"), 0.7, strategy="all"))
+query("pairs_hot_filtered", _pair_sql("modsample", 100, 0.7))(lambda spark, d: P.hot_filtered_pairs(_sigs(spark, d, "modsample"), 0.7, max_df=P.HOT))
+# 50 bands of 2 miss a pair at 0.7 with probability (1 - 0.49) ** 50, about 2e-15
+query("pairs_minhash_banded_70", _pair_sql("minhash", 100, 0.7))(lambda spark, d: P.vector_pairs(_sigs(spark, d, "minhash"), 0.7, n=100, bands=50))
 
 _s = Sql()
 _sig = _s.signature(DOCUMENTS, "bottomk", 20, 100)
@@ -134,7 +162,7 @@ query("pairs_bottomk_union_70", _s.text("SELECT doc_a, doc_b, round(count(*) FIL
 for _m in ("modsample", "chunkmin"):
     _s = Sql()
     _in = _s.contained(_s.pairs(_s.signature(DOCUMENTS, _m, 20, 100)))
-    query(f"contained_{_m}", _s.text(f"SELECT doc_in, doc_of, inter, size_in, cont FROM {_in} WHERE cont >= 0.7"))(lambda spark, d, m=_m: P.contained_pairs(_sigs(spark, d, m), 0.7, method=m))
+    query(f"contained_{_m}", _s.text(f"SELECT doc_in, doc_of, inter, size_in, cont FROM {_in} WHERE cont >= 0.7"))(lambda spark, d, m=_m: P.contained_pairs(_sigs(spark, d, m), 0.7, method=m).drop("size_of"))
 _s = Sql()
 _in = _s.contained(_s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)))
 query("merged_versions", _s.text(f"SELECT doc_in, doc_of, inter, size_in, size_of, cont, sim FROM {_in} WHERE cont >= 0.7 AND sim < 0.7"))(lambda spark, d: P.merged_versions(_sigs(spark, d, "modsample"), 0.7, method="modsample"))
@@ -146,35 +174,33 @@ _a = _s.signature("SELECT -1 - item_id AS doc_id, text FROM benchmark UNION ALL
 @query("benchmark_passages", _s.text(f"""SELECT -1 - a.doc_id AS item_id, b.doc_id, count(*) AS inter, n AS size_in, round(count(*) / n, 6) AS cont FROM {_a} a JOIN {_a} b USING (fp)
  JOIN (SELECT doc_id AS x, count(*) AS n FROM {_a} GROUP BY 1) ON x = a.doc_id WHERE a.doc_id < 0 AND b.doc_id >= 0 GROUP BY a.doc_id, b.doc_id, n HAVING round(count(*) / n, 6) >= 0.7"""))
 def benchmark_passages(spark, d):
-    """Passages of ``benchmark`` that documents hold: the passages' windows meet those of all documents."""
+    """Passages of ``benchmark`` that documents hold: the passages' windows, while they are few, go to all documents."""
     items = read_table(spark, d, "benchmark").select(F.col("item_id").alias("doc_id"), "text")
-    own = P.postings(signatures(items, "exact")).select(F.col("doc_id").alias("item_id"), F.col("size").alias("size_in"), "fp")
-    met = P.postings(_sigs(spark, d, "exact")).select("doc_id", "fp").join(own, "fp").groupBy("item_id", "doc_id").agg(F.count("*").alias("inter"), F.first("size_in").alias("size_in"))
-    return met.withColumn("cont", F.round(F.col("inter") / F.col("size_in"), 6)).filter("cont >= 0.7")
+    return held_passages(documents(spark, d), items, 0.7)
 
 
 _s = Sql()
 _s.research()
 _p = _s.pairs(_s.signature("SELECT doc_id, text FROM research", "modsample", 20, 100, tag="c"))
-query("pairs_brute_force", _s.text(f"SELECT doc_a, doc_b, inter, size_a, size_b, sim FROM {_p} WHERE sim >= 0.02"))(lambda spark, d: P.brute_force_pairs(signatures(corpora.research_corpus(spark, d), "modsample"), 0.02))
+query("pairs_brute_force", _s.text(f"SELECT doc_a, doc_b, inter, size_a, size_b, sim FROM {_p} WHERE sim >= 0.001"))(lambda spark, d: P.brute_force_pairs(signatures(corpora.research_corpus(spark, d), "modsample"), 0.001))
 
 _s = Sql()
 _cl = _s.clusters(_s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)), 0.7)
-query("clusters_70", _s.text(f"SELECT doc_id, cluster_id FROM {_cl}"))(lambda spark, d: cluster(_pairs(spark, d, "modsample")))
+query("clusters_70", _s.text(f"SELECT doc_id, cluster_id FROM {_cl}"))(lambda spark, d: cluster_signatures(_sigs(spark, d, "modsample"), 0.7))
 _keep = f"""tagged AS (SELECT d.doc_id, coalesce(c.cluster_id, d.doc_id) AS cluster_id, coalesce(l.quality, -1) AS q, d.n_chars AS n FROM documents d LEFT JOIN {_cl} c USING (doc_id) LEFT JOIN labels l USING (doc_id)),
 first AS (SELECT *, row_number() OVER (PARTITION BY cluster_id ORDER BY q DESC, n DESC, doc_id) = 1 AS kept FROM tagged)"""
 
 
 def _kept(spark, d):
     docs = read_table(spark, d, "documents").select("doc_id", "n_chars").join(read_table(spark, d, "labels").select("doc_id", "quality"), "doc_id", "left")
-    return keep_representative(docs, cluster(_pairs(spark, d, "modsample")), [-F.coalesce("quality", F.lit(-1)), -F.col("n_chars")])
+    return keep_representative(docs, cluster_signatures(_sigs(spark, d, "modsample"), 0.7), [-F.coalesce("quality", F.lit(-1)), -F.col("n_chars")])
 
 
 query("keep_one", _s.text("").rstrip() + ",\n" + _keep + "\nSELECT doc_id, cluster_id, kept FROM first")(lambda spark, d: _kept(spark, d).select("doc_id", "cluster_id", "kept"))
 query("removed_docs", _s.text("").rstrip() + ",\n" + _keep + "\nSELECT doc_id FROM first WHERE NOT kept")(lambda spark, d: documents(spark, d).select("doc_id").join(_kept(spark, d).filter("kept").select("doc_id"), "doc_id", "left_anti"))
 
 query("previous_version", _s.text(f"SELECT doc_id, cluster_id, lag(doc_id) OVER (PARTITION BY cluster_id ORDER BY doc_id) AS previous FROM {_cl}"))(
-    lambda spark, d: cluster(_pairs(spark, d, "modsample")).withColumn("previous", F.lag("doc_id").over(Window.partitionBy("cluster_id").orderBy("doc_id")))
+    lambda spark, d: cluster_signatures(_sigs(spark, d, "modsample"), 0.7).withColumn("previous", F.lag("doc_id").over(Window.partitionBy("cluster_id").orderBy("doc_id")))
 )
 _owner = "SELECT DISTINCT user_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS doc_id FROM events"
 
@@ -191,7 +217,7 @@ query("similar_to_doc", _s.text(f"SELECT doc_in AS query_id, doc_of AS doc_id, i
 _s = Sql()
 _cl = _s.clusters(_s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)), 0.3)
 _s.add("own", _owner)
-query("holders_of_doc", _s.text(f"SELECT DISTINCT user_id, doc_id FROM own WHERE doc_id = 7 OR doc_id IN (SELECT doc_id FROM {_cl} WHERE cluster_id = (SELECT cluster_id FROM {_cl} WHERE doc_id = 7))"))(lambda spark, d: holders(cluster(_pairs(spark, d, "modsample", 100, 0.3)), _ownership(spark, d), 7))
+query("holders_of_doc", _s.text(f"SELECT DISTINCT user_id, doc_id FROM own WHERE doc_id = 7 OR doc_id IN (SELECT doc_id FROM {_cl} WHERE cluster_id = (SELECT cluster_id FROM {_cl} WHERE doc_id = 7))"))(lambda spark, d: holders(cluster_signatures(_sigs(spark, d, "modsample"), 0.3), _ownership(spark, d), 7))
 
 query("copy_holders_by_day", """WITH c AS (SELECT doc_id FROM (SELECT doc_id, count(*) OVER (PARTITION BY text) AS n FROM documents) WHERE n > 1)
 SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(DISTINCT user_id) AS users, count(*) AS events FROM events WHERE CAST(json_extract_string(props, '$.k') AS BIGINT) IN (SELECT doc_id FROM c) GROUP BY 1""")(
@@ -207,7 +233,15 @@ query("template_noise", _s.text(f"""SELECT band, count(*) AS fps, max(df) AS max
 _s = Sql()
 _sig = _s.signature(DOCUMENTS, "modsample", 20, 100)
 _p = _s.pairs(_sig)
-query("candidate_work", _s.text(f"SELECT sum(df)::BIGINT AS postings, 0::BIGINT AS dropped_fps, sum(df * (df - 1) // 2)::BIGINT AS join_rows, (SELECT count(*) FROM {_p}) AS pairs FROM (SELECT fp, count(*) AS df FROM {_sig} GROUP BY fp)"))(lambda spark, d: P.candidate_work(_sigs(spark, d, "modsample")))
+_work = lambda limit: _s.text(
+    f"SELECT sum(df)::BIGINT AS postings, (count(*) FILTER (WHERE df > {limit}))::BIGINT AS dropped_fps, coalesce(sum(df) FILTER (WHERE df > {limit}), 0)::BIGINT AS dropped_postings,"
+    f" coalesce(sum(df * (df - 1) // 2) FILTER (WHERE df <= {limit}), 0)::BIGINT AS join_rows, (SELECT count(*) FROM {_p}) AS pairs FROM (SELECT fp, count(*) AS df FROM {_sig} GROUP BY fp)"
+)
+query("candidate_work", _work(1 << 62))(lambda spark, d: P.candidate_work(_sigs(spark, d, "modsample")))
+_s = Sql()
+_sig = _s.signature(DOCUMENTS, "modsample", 20, 100)
+_p = _s.pairs(_sig, max_df=20)
+query("candidate_work_limited", _work(20))(lambda spark, d: P.candidate_work(_sigs(spark, d, "modsample"), max_df=20))
 
 _s = Sql()
 _cut = _s.chunks(DOCUMENTS, 20, 100)
@@ -234,88 +268,140 @@ _s = Sql()
 _cl = _s.clusters(_s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)), 0.7)
 for _g in ("rollup", "cube"):
     query(f"copies_by_lang_source_{_g}", _s.text(f"SELECT lang, source, count(*) AS docs, count(c.doc_id) AS in_clusters FROM documents LEFT JOIN {_cl} c USING (doc_id) GROUP BY {_g.upper()} (lang, source)"))(
-        lambda spark, d, g=_g: getattr(read_table(spark, d, "documents").select("doc_id", "lang", "source").join(cluster(_pairs(spark, d, "modsample")).withColumn("c", F.lit(1)), "doc_id", "left"), g)("lang", "source").agg(F.count("*").alias("docs"), F.count("c").alias("in_clusters"))
+        lambda spark, d, g=_g: getattr(read_table(spark, d, "documents").select("doc_id", "lang", "source").join(cluster_signatures(_sigs(spark, d, "modsample"), 0.7).withColumn("c", F.lit(1)), "doc_id", "left"), g)("lang", "source").agg(F.count("*").alias("docs"), F.count("c").alias("in_clusters"))
     )
 
 # --- experiments ------------------------------------------------------------------------------------------------
 
 ALL_W = (5, 10, 20, 40, 60, 80, 100)
-EDITS = (1, 5, 10, 20, 35, 50)
+EDITS = tuple(range(1, 51))
+FEW = (1, 10, 50)  # SQL makes every window of every twin a row, so it follows few steps of the edit axis
 
 
 def _twins(spark, d, specs, edits, **options):
     return evaluate.twin_similarities(corpora.research_corpus(spark, d), specs, edits, **options)
 
 
-def _twin_sql(method_ns, ws, edits, final: str) -> str:
-    """(method, w, n, edits, doc_id, sim) of uniform twins as ``per``, then ``final``."""
+def _twin_sql(method_ns, ws, edits, final: str, kind: str = "insert", spread: str = "uniform", src: str | None = None) -> str:
+    """(method, w, n, edits, doc_id, sim) of twins as ``per``, then ``final``."""
     s = Sql()
-    s.uniform_twins(edits)
+    if src:
+        s.add("chosen", src)
+    s.twins(kind, spread, edits, src="chosen" if src else None)
     parts = []
     for w in ws:
         for method, n in method_ns:
             sig = s.signature("SELECT doc_id * 100 + edits AS doc_id, text FROM twins", method, w, n, tag="u")
             size = s.add(f"n_{sig}", f"SELECT doc_id, count(*) AS n FROM {sig} GROUP BY 1")
             on = "pos, val" if method == "minhash" else "fp"
-            met = f"SELECT a.doc_id // 100 AS doc_id, b.doc_id % 100 AS edits, count(*) AS inter FROM {sig} a JOIN {sig} b USING ({on}) WHERE a.doc_id % 100 = 0 AND b.doc_id // 100 = a.doc_id // 100 AND b.doc_id % 100 > 0 GROUP BY 1, 2"
+            met = (
+                f"SELECT a.doc_id // 100 AS doc_id, b.doc_id % 100 AS edits, count(*) AS inter FROM {sig} a JOIN {sig} b USING ({on})"
+                f" WHERE a.doc_id % 100 = 0 AND b.doc_id // 100 = a.doc_id // 100 AND b.doc_id % 100 > 0 GROUP BY 1, 2"
+            )
             sim = f"coalesce(inter, 0) / {n}" if method == "minhash" else "coalesce(inter, 0) / nullif(coalesce(x.n, 0) + coalesce(y.n, 0) - coalesce(inter, 0), 0)"
-            base = f"SELECT doc_id, edits FROM twins WHERE edits > 0"
-            parts.append(f"SELECT '{method}' AS method, {w}::INT AS w, {n}::INT AS n, t.edits::INT AS edits, t.doc_id, {sim} AS sim FROM ({base}) t LEFT JOIN ({met}) m USING (doc_id, edits) LEFT JOIN {size} x ON x.doc_id = t.doc_id * 100 LEFT JOIN {size} y ON y.doc_id = t.doc_id * 100 + t.edits")
+            parts.append(
+                f"SELECT '{method}' AS method, {w}::INT AS w, {n}::INT AS n, t.edits::INT AS edits, t.doc_id, {sim} AS sim FROM (SELECT doc_id, edits FROM twins WHERE edits > 0) t"
+                f" LEFT JOIN ({met}) m USING (doc_id, edits) LEFT JOIN {size} x ON x.doc_id = t.doc_id * 100 LEFT JOIN {size} y ON y.doc_id = t.doc_id * 100 + t.edits"
+            )
     s.add("per", " UNION ALL ".join(parts))
     return s.text(final)
 
 
-_CURVE = "SELECT method, w, n, 'insert' AS kind, 'uniform' AS spread, edits, count(sim) AS docs, round(avg(sim), 6) AS aver_sim FROM per GROUP BY method, w, n, edits"
-_curve = lambda twins: evaluate.aver_sim(twins).select("method", "w", "n", "kind", "spread", "edits", "docs", "aver_sim")
-query("window_sweep_uniform", _twin_sql((("modsample", 100), ("chunkmin", 400)), (5, 20, 40), (10, 50), _CURVE))(lambda spark, d: _curve(_twins(spark, d, [Spec(m, w, n) for w in (5, 20, 40) for m, n in (("modsample", 100), ("chunkmin", 400))], (10, 50), spread="uniform")))
-query("window_sweep_random")(lambda spark, d: evaluate.aver_sim(_twins(spark, d, [Spec(m, w, n) for w in ALL_W for m, n in (("modsample", 100), ("chunkmin", 400), ("bottomk", 100), ("minhash", 100))], EDITS)))
-query("sampling_sweep")(lambda spark, d: evaluate.aver_sim(_twins(spark, d, [Spec("minhash", 20, 10), Spec("minhash", 20, 100), Spec("chunkmin", 20, 1000), Spec("chunkmin", 20, 100)], EDITS)))
-query("sampling_uniform", _twin_sql((("minhash", 10), ("minhash", 100), ("chunkmin", 1000), ("chunkmin", 100)), (20,), (50,), _CURVE))(lambda spark, d: _curve(_twins(spark, d, [Spec("minhash", 20, 10), Spec("minhash", 20, 100), Spec("chunkmin", 20, 1000), Spec("chunkmin", 20, 100)], (50,), spread="uniform")))
-query("sampling_per_doc")(lambda spark, d: _twins(spark, d, [Spec("minhash", 20, 10), Spec("minhash", 20, 100), Spec("chunkmin", 20, 1000), Spec("chunkmin", 20, 100)], (50,)))
+def _curve_sql(kind: str, spread: str) -> str:
+    return (
+        f"SELECT method, w, n, '{kind}' AS kind, '{spread}' AS spread, edits, count(sim) AS docs, round(avg(sim), 6) AS aver_sim, round(stddev_pop(sim), 5) AS stddev_sim,"
+        " round(avg(CASE WHEN sim = 1 THEN 1.0::DOUBLE ELSE 0.0 END), 6) AS share_same FROM per GROUP BY method, w, n, edits"
+    )
+
+
+def _curves(name: str, choices, ws, edits, kind: str = "insert", spread: str = "uniform", *, checked: bool = True) -> None:
+    """A query of the curves of ``choices`` (method, n) over widths and edits, with SQL if ``checked``."""
+    specs = [Spec(m, w, n) for w in ws for m, n in choices]
+    sql = _twin_sql(choices, ws, edits, _curve_sql(kind, spread), kind, spread) if checked else None
+    query(name, sql)(lambda spark, d: evaluate.aver_sim(_twins(spark, d, specs, edits, kind=kind, spread=spread)))
+
+
+SAMPLED = (("minhash", 10), ("minhash", 100), ("chunkmin", 1000), ("chunkmin", 100))
 COMPARED = (("modsample", 500), ("bottomk", 100), ("minhash", 100), ("chunkmin", 500))
-_specs = [Spec(m, 20, n) for m, n in COMPARED] + [Spec("exact", 20)]
-query("compare_insert")(lambda spark, d: evaluate.aver_sim(_twins(spark, d, _specs, EDITS)))
-query("compare_remove")(lambda spark, d: evaluate.aver_sim(_twins(spark, d, _specs, EDITS, kind="remove")))
-query("compare_add")(lambda spark, d: evaluate.aver_sim(_twins(spark, d, _specs, EDITS, kind="add")))
-query("compare_errors")(lambda spark, d: evaluate.errors(_twins(spark, d, _specs, EDITS)))
-query("compare_uniform", _twin_sql((*COMPARED, ("exact", 100)), (20,), (1, 10, 50), _CURVE))(lambda spark, d: _curve(_twins(spark, d, _specs, (1, 10, 50), spread="uniform")))
-query("per_doc_uniform", _twin_sql(COMPARED, (20,), (50,), "SELECT method, n, edits, doc_id, round(sim, 6) AS sim FROM per"))(lambda spark, d: _twins(spark, d, _specs[:4], (50,), spread="uniform").select("method", "n", "edits", "doc_id", F.round("sim", 6).alias("sim")))
-query("per_doc_remove")(lambda spark, d: _twins(spark, d, _specs[:4], (10, 50), kind="remove"))
-
-
-def _corpus_pairs(spark, d, choices) -> DataFrame:
-    sigs = multi_signatures(corpora.research_corpus(spark, d), [Spec(m, w, n) for m, n, w in choices])
+_PER_DOC = "SELECT method, n, edits, doc_id, round(sim, 6) AS sim FROM per"
+_curves("window_sweep_random", (("modsample", 100), ("chunkmin", 400), ("bottomk", 100), ("minhash", 100)), ALL_W, EDITS, spread="random", checked=False)
+_curves("window_sweep_uniform", (("modsample", 100), ("chunkmin", 400)), ALL_W, (10, 50))
+_curves("sampling_sweep", SAMPLED, (20,), EDITS, spread="random", checked=False)
+_curves("sampling_uniform", SAMPLED, (20,), FEW)
+for _kind in ("insert", "remove", "add"):
+    _curves(f"compare_{_kind}", (*COMPARED, ("exact", 100)), (20,), EDITS, _kind, "random", checked=False)
+    _curves(f"compare_{_kind}_checked", (*COMPARED, ("exact", 100)), (20,), FEW, _kind, "random")
+for _kind, _name in (("insert", "compare_uniform"), ("remove", "compare_uniform_remove")):
+    _curves(_name, (*COMPARED, ("exact", 100)), (20,), FEW, _kind)
+for _name, _choices, _edits, _kind, _spread in (
+    ("sampling_per_doc", SAMPLED, (50,), "insert", "random"),
+    ("per_doc_uniform", COMPARED, (50,), "insert", "uniform"),
+    ("per_doc_remove", COMPARED, (10, 50), "remove", "random"),
+):
+    query(_name, _twin_sql(_choices, (20,), _edits, _PER_DOC, _kind, _spread))(
+        lambda spark, d, c=_choices, e=_edits, k=_kind, s=_spread: _twins(spark, d, [Spec(m, 20, n) for m, n in c], e, kind=k, spread=s).select("method", "n", "edits", "doc_id", F.round("sim", 6).alias("sim"))
+    )
+_ERRORS = """SELECT p.method, p.w, p.n, p.edits, round(avg(p.sim - e.sim), 6) AS bias, round(avg(abs(p.sim - e.sim)), 6) AS mae, round(sqrt(avg((p.sim - e.sim) * (p.sim - e.sim))), 6) AS rmse
+FROM per p JOIN per e USING (doc_id, edits, w) WHERE p.method <> 'exact' AND e.method = 'exact' GROUP BY p.method, p.w, p.n, p.edits"""
+query("compare_errors", _twin_sql((*COMPARED, ("exact", 100)), (20,), FEW, _ERRORS, "insert", "random"))(
+    lambda spark, d: evaluate.errors(_twins(spark, d, [Spec(m, 20, n) for m, n in (*COMPARED, ("exact", 100))], FEW))
+)
+_RESILIENT = (("chunkmin", 100), ("chunkhash", 100), ("exact", 100))
+
+
+@query("chunk_resilience", _twin_sql(_RESILIENT, (20,), (10,), _curve_sql("insert", "random"), "insert", "random", "SELECT doc_id, text FROM documents WHERE octet_length(encode(text)) BETWEEN 1800 AND 2300"))
+def chunk_resilience(spark, d):
+    """Ten small edits in documents of about 2 KB: chunk minima against chunk hashes and full sets."""
+    docs = documents(spark, d, min_bytes=1800, max_bytes=2300).select(F.lit(0).alias("rank"), "doc_id", F.octet_length("text").cast("long").alias("bytes"), "text")
+    return evaluate.aver_sim(evaluate.twin_similarities(docs, [Spec(m, 20, n) for m, n in _RESILIENT], (10,)))
+
+
+def _corpus_pairs(spark, d, choices) -> tuple[DataFrame, int]:
+    """All pairs with any overlap by each (method, n, w), and the number of documents."""
+    ids = corpora.research_ids(spark, d)
+    specs = [Spec(m, w, n) for m, n, w in choices]
+    sigs = write_scratch(multi_signatures(corpora.research_corpus(spark, d, ids), specs), "signatures")
     out = None
-    for m, n, w in choices:
-        one = evaluate.positive_pairs(sigs, Spec(m, w, n).name, f"{m}_{w}", n if m == "minhash" else None)
+    for s in specs:
+        one = evaluate.positive_pairs(sigs, s.name, f"{s.method}_{s.w}", s.n if s.method == "minhash" else None)
         out = one if out is None else out.union(one)
-    return out
+    return out, len(ids)
 
 
 def _corpus_pair_sql(choices, final: str) -> str:
     s = Sql()
     s.research()
-    parts = [f"SELECT '{m}_{w}' AS method, doc_a, doc_b, sim FROM {s.pairs(s.signature('SELECT doc_id, text FROM research', m, w, n, tag='c'), vector_n=n if m == 'minhash' else None)}" for m, n, w in choices]
+    src = "SELECT doc_id, text FROM research"
+    parts = [f"SELECT '{m}_{w}' AS method, doc_a, doc_b, sim FROM {s.pairs(s.signature(src, m, w, n, tag='c'), vector_n=n if m == 'minhash' else None)}" for m, n, w in choices]
     s.add("found", " UNION ALL ".join(parts))
     return s.text(final)
 
 
 _CDF = "SELECT DISTINCT method, sim, round(cume_dist() OVER (PARTITION BY method ORDER BY sim), 6) AS cum FROM found"
-_BY_W = [("modsample", 100, w) for w in (5, 10, 20, 40)] + [("chunkmin", 400, w) for w in (5, 10, 20, 40)]
+_BY_W = [("modsample", 100, w) for w in ALL_W] + [("chunkmin", 400, w) for w in ALL_W]
 _BY_M = [(m, n, 20) for m, n in FOUR]
-_SHARES = "SELECT method, count(*) AS pairs, max(sim) AS top_sim, (count(*) FILTER (WHERE sim < 0.04))::BIGINT AS below_4, (count(*) FILTER (WHERE sim < 0.2))::BIGINT AS below_20, (count(*) FILTER (WHERE sim < 0.3))::BIGINT AS below_30 FROM found GROUP BY method"
-query("cdf_by_window", _corpus_pair_sql(_BY_W, _CDF))(lambda spark, d: evaluate.pair_cdf(_corpus_pairs(spark, d, _BY_W)))
-query("cdf_by_method", _corpus_pair_sql(_BY_M, _CDF))(lambda spark, d: evaluate.pair_cdf(_corpus_pairs(spark, d, _BY_M)))
-query("overlap_shares", _corpus_pair_sql(_BY_W, _SHARES))(lambda spark, d: evaluate.shares_at(_corpus_pairs(spark, d, _BY_W), (0.04, 0.2, 0.3)))
+CUTS = (0.04, 0.2, 0.3)
+_SHARES = "SELECT method, count(*) AS pairs, round(count(*) / (SELECT count(*) * (count(*) - 1) / 2 FROM research), 6) AS share_overlap, max(sim) AS top_sim"
+for _c in CUTS:
+    _below, _p100 = f"(count(*) FILTER (WHERE sim < {_c}))::BIGINT", round(_c * 100)
+    _SHARES += f", {_below} AS below_{_p100}, round({_below} / count(*), 6) AS share_below_{_p100}, round(1 - {_below} / count(*), 6) AS share_from_{_p100}"
+_SHARES += " FROM found GROUP BY method"
+for _name, _choices in (("window", _BY_W), ("method", _BY_M)):
+    query(f"cdf_by_{_name}", _corpus_pair_sql(_choices, _CDF))(lambda spark, d, c=_choices: evaluate.pair_cdf(_corpus_pairs(spark, d, c)[0]))
+    query("overlap_shares" + ("" if _name == "window" else "_by_method"), _corpus_pair_sql(_choices, _SHARES))(
+        lambda spark, d, c=_choices: (lambda p: evaluate.shares_at(p[0], CUTS, p[1]))(_corpus_pairs(spark, d, c))
+    )
 
-_SHORT = "SELECT doc_id, text FROM documents WHERE octet_length(encode(text)) >= 600 AND (octet_length(encode(text)) <= 1500 OR doc_id % 33 = 0)"
+_LOW, _HIGH = corpora.LONGER
+_SHORT = f"SELECT doc_id, text FROM documents WHERE octet_length(encode(text)) BETWEEN 600 AND 1500 OR octet_length(encode(text)) BETWEEN {_LOW} AND {_HIGH}"
 _MID = "SELECT doc_id, text FROM documents WHERE octet_length(encode(text)) BETWEEN 2000 AND 4000 OR octet_length(encode(text)) > 10000"
 STEPS = (0.4, 0.5, 0.6, 0.7, 0.8, 0.9)
 
 
 def _collection_pairs(docs: DataFrame, t: float, exact: bool = False) -> DataFrame:
+    """Pairs by each method from one pass of signatures, which are written once."""
     specs = [Spec(m, 20, n) for m, n in FOUR] + ([Spec("exact", 20)] if exact else [])
-    sigs = multi_signatures(docs, specs)
+    sigs = write_scratch(multi_signatures(docs, specs), "signatures")
     out = None
     for s in specs:
         found = P.vector_pairs(sigs, t, n=s.n, sig=s.name) if s.method == "minhash" else P.similar_pairs(sigs, t, sig=s.name)
@@ -328,28 +414,45 @@ def _collection_sql(src: str, t: float, final: str, exact: bool = False) -> str:
     s = Sql()
     parts = []
     for m, n in (*FOUR, *((("exact", 1),) if exact else ())):
-        parts.append(f"SELECT '{m}' AS method, doc_a, doc_b, sim FROM {s.pairs(s.signature(src, m, 20, n, tag='k'), vector_n=n if m == 'minhash' else None)} WHERE sim >= {t}")
+        pairs = s.pairs(s.signature(src, m, 20, n, tag="k"), vector_n=n if m == "minhash" else None)
+        parts.append(f"SELECT '{m}' AS method, doc_a, doc_b, sim FROM {pairs} WHERE sim >= {t}")
     s.add("found", " UNION ALL ".join(parts))
     return s.text(final)
 
 
+def _report(spark, d, collection) -> DataFrame:
+    found = write_scratch(_collection_pairs(collection(spark, d), 0.7, True), "found")
+    return evaluate.report(found.filter("method <> 'exact'"), found.filter("method = 'exact'"), 0.7)
+
+
+def _report_by_diff(spark, d, collection) -> DataFrame:
+    """The report with each reported pair judged by a comparison of the two texts, as a reader would."""
+    docs = collection(spark, d)
+    found = write_scratch(_collection_pairs(docs, 0.7), "found")
+    return evaluate.report(found, same_by_diff(found.select("doc_a", "doc_b").distinct(), docs, 0.7), 0.7)
+
+
+def _ratios(spark, d, collection) -> DataFrame:
+    specs = [Spec(m, 20, n) for m, n in FOUR]
+    return evaluate.signature_stats(multi_signatures(collection(spark, d), specs), [s.name for s in specs])
+
+
 _STEP_SQL = "SELECT method, threshold, count(*) FILTER (WHERE sim >= threshold) AS pairs FROM found CROSS JOIN (VALUES " + ", ".join(f"({t}::DOUBLE)" for t in STEPS) + ") v(threshold) GROUP BY method, threshold"
 _REPORT_SQL = """, m AS (SELECT f.method, f.doc_a, f.doc_b, e.doc_a IS NOT NULL AS ok FROM found f LEFT JOIN (SELECT * FROM found WHERE method = 'exact') e USING (doc_a, doc_b) WHERE f.method <> 'exact' AND f.sim >= 0.7),
-p AS (SELECT doc_a, doc_b, count(*) AS k, bool_or(ok) AS ok FROM m GROUP BY 1, 2)
-SELECT method, count(*) AS reported, count(*) FILTER (WHERE ok) AS correct, count(*) FILTER (WHERE NOT ok) AS false_pos, (SELECT count(*) FROM p) AS pooled, (SELECT count(*) FILTER (WHERE ok) FROM p) AS pooled_correct, (SELECT count(*) FILTER (WHERE k = 4) FROM p) AS in_all FROM m GROUP BY method"""
+p AS (SELECT doc_a, doc_b, count(*) AS k, bool_or(ok) AS ok FROM m GROUP BY 1, 2),
+q AS (SELECT count(*) AS pooled, count(*) FILTER (WHERE ok) AS pooled_correct, count(*) FILTER (WHERE k = 4) AS in_all FROM p)
+SELECT method, count(*) AS reported, count(*) FILTER (WHERE ok) AS correct, count(*) FILTER (WHERE NOT ok) AS false_pos, round(count(*) FILTER (WHERE ok) / count(*), 6) AS precision,
+round(count(*) FILTER (WHERE ok) / nullif(any_value(pooled_correct), 0), 6) AS recall_pooled, any_value(pooled) AS pooled, any_value(pooled_correct) AS pooled_correct, any_value(in_all) AS in_all FROM m, q GROUP BY method"""
 for _name, _src, _docs in (("short", _SHORT, corpora.short_collection), ("mid", _MID, corpora.mid_collection)):
-    query(f"threshold_counts_{_name}", _collection_sql(_src, 0.4, _STEP_SQL))(lambda spark, d, f=_docs: evaluate.pairs_by_threshold(_collection_pairs(f(spark, d), 0.4), STEPS))
-    query(f"report_{_name}", _collection_sql(_src, 0.7, "", True).rstrip() + _REPORT_SQL)(
-        lambda spark, d, f=_docs: (lambda p: evaluate.report(p.filter("method <> 'exact'"), p.filter("method = 'exact'"), 0.7))(_collection_pairs(f(spark, d), 0.7, True))
-    )
+    query(f"threshold_counts_{_name}", _collection_sql(_src, 0.4, _STEP_SQL))(lambda spark, d, f=_docs: evaluate.pairs_by_threshold(write_scratch(_collection_pairs(f(spark, d), 0.4), "found"), STEPS))
+    query(f"report_{_name}", _collection_sql(_src, 0.7, "", True).rstrip() + _REPORT_SQL)(lambda spark, d, f=_docs: _report(spark, d, f))
+    query(f"report_{_name}_by_diff")(lambda spark, d, f=_docs: _report_by_diff(spark, d, f))
     _s = Sql()
     _parts = " UNION ALL ".join(f"SELECT '{m}_w20_n{n}' AS method, count(*) AS entries FROM {_s.signature(_src, m, 20, n, tag='k')}" for m, n in FOUR)
-    query(f"signature_ratio_{_name}", _s.text(f"SELECT method, docs, entries, round(entries / docs, 6) AS mean_entries, round(100 * docs / entries, 6) AS ratio FROM ({_parts}), (SELECT count(*) AS docs FROM src_k)"))(
-        lambda spark, d, f=_docs: evaluate.signature_stats(multi_signatures(f(spark, d), [Spec(m, 20, n) for m, n in FOUR]), [Spec(m, 20, n).name for m, n in FOUR])
-    )
-    query(f"sizes_{_name}", f"SELECT row_number() OVER (ORDER BY octet_length(encode(text)), doc_id)::INT AS rank, doc_id, octet_length(encode(text))::BIGINT AS bytes FROM ({_src})")(
-        lambda spark, d, f=_docs: f(spark, d).select("doc_id", F.octet_length("text").cast("long").alias("bytes")).withColumn("rank", F.row_number().over(Window.orderBy("bytes", "doc_id"))).select("rank", "doc_id", "bytes")
-    )
+    _sql = _s.text(f"SELECT method, docs, entries, round(entries / docs, 6) AS mean_entries, round(100 * docs / entries, 6) AS ratio FROM ({_parts}), (SELECT count(*) AS docs FROM src_k)")
+    query(f"signature_ratio_{_name}", _sql)(lambda spark, d, f=_docs: _ratios(spark, d, f))
+    _sql = f"SELECT row_number() OVER (ORDER BY octet_length(encode(text)), doc_id)::INT AS rank, doc_id, octet_length(encode(text))::BIGINT AS bytes FROM ({_src})"
+    query(f"sizes_{_name}", _sql)(lambda spark, d, f=_docs: corpora.size_ranks(f(spark, d)))
 _s = Sql()
 _r = _s.research()
 query("sizes_research", _s.text(f"SELECT rank, doc_id, bytes FROM {_r}"))(lambda spark, d: corpora.research_corpus(spark, d).select("rank", "doc_id", "bytes"))
@@ -374,19 +477,15 @@ def quarter_containment(spark, d):
     return both.select(rows.alias("r")).filter("r.n > 0").groupBy("r.method").agg(F.count("*").alias("docs"), F.round(F.avg(F.col("r.i") / F.col("r.n")), 6).alias("mean_cont"))
 
 
-@query("chunk_resilience")
-def chunk_resilience(spark, d):
-    """Ten small edits in documents of about 2 KB: chunk minima against chunk hashes and full sets."""
-    docs = documents(spark, d, min_bytes=1800, max_bytes=2300).select(F.lit(0).alias("rank"), "doc_id", F.octet_length("text").cast("long").alias("bytes"), "text")
-    return evaluate.aver_sim(evaluate.twin_similarities(docs, [Spec("chunkmin"), Spec("chunkhash"), Spec("exact")], (10,)))
-
-
 query("edited_twins_uniform", """WITH v AS (SELECT doc_id, text, e FROM documents, (VALUES (1), (3)) t(e)), p AS (SELECT doc_id, e, k, text, (length(text) * k) // (e + 1) AS a, (length(text) * (k + 1)) // (e + 1) AS b FROM v, range(e + 1) x(k))
 SELECT doc_id, e::INT AS edits, md5(string_agg(substr(text, (a + 1)::BIGINT, (b - a)::BIGINT), 'a ' ORDER BY k)) AS twin FROM p GROUP BY doc_id, e""")(lambda spark, d: edit(documents(spark, d), "insert", (1, 3), spread="uniform").select("doc_id", "edits", F.md5("text_edit").alias("twin")))
 
 # --- other sources, streams -------------------------------------------------------------------------------------
 
-_page = r"trim(regexp_replace(regexp_replace(regexp_replace(html, '(?is)<script\b.*?</script\s*>|<style\b.*?</style\s*>|<!--.*?-->', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g'), '[ \t\n\r\f\x0b]+', ' ', 'g'))"
+_page = r"regexp_replace(regexp_replace(html, '(?is)<script\b.*?</script\s*>|<style\b.*?</style\s*>|<!--.*?-->', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g')"
+for _ref, _sign in REFERENCES.items():
+    _page = "replace({}, '{}', '{}')".format(_page, _ref, _sign.replace("'", "''"))
+_page = rf"trim(regexp_replace({_page}, '[ \t\n\r\f\x0b]+', ' ', 'g'))"
 for _name, _src, _f in (
     ("pages", f"SELECT page_id AS doc_id, {_page} AS text FROM pages", lambda spark, d: page_texts(read_table(spark, d, "pages"))),
     ("conversation", "SELECT conv_id AS doc_id, string_agg(text, chr(10) ORDER BY turn, text) AS text FROM conversations GROUP BY conv_id", lambda spark, d: conversation_texts(read_table(spark, d, "conversations"))),
@@ -398,11 +497,11 @@ for _name, _src, _f in (
 _s = Sql()
 query("stream_signatures", _s.text(f"SELECT doc_id, fp FROM {_s.signature(DOCUMENTS, 'modsample', 20, 100)}"))(lambda spark, d: _long(incremental.stream_signatures(spark, f"{d}/documents.parquet", Spec("modsample"))))
 query("stream_index_probe", _pair_sql("modsample", 100, 0.7))(lambda spark, d: incremental.stream_pairs(spark, f"{d}/documents.parquet", Spec("modsample"), 0.7))
-query("stream_dedupe", "SELECT count(DISTINCT text) AS first_arrivals FROM documents")(lambda spark, d: incremental.stream_first_arrivals(spark, f"{d}/documents.parquet"))
+query("stream_dedupe", "SELECT DISTINCT sha256(text) AS digest FROM documents")(lambda spark, d: incremental.stream_first_arrivals(spark, f"{d}/documents.parquet"))
 for _kind, _sql in (
     ("tumbling", "SELECT date_trunc('hour', ts) AS start, count(*) AS events, count(DISTINCT user_id) AS users FROM events GROUP BY 1"),
     ("sliding", "SELECT date_trunc('hour', ts) - INTERVAL 1 HOUR * k AS start, count(*) AS events FROM events, (VALUES (0), (1)) v(k) GROUP BY 1"),
     ("session", """WITH x AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
-    y AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts, new DESC ROWS UNBOUNDED PRECEDING) AS s FROM x) SELECT user_id, min(ts) AS start, count(*) AS events FROM y GROUP BY user_id, s"""),
+    y AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts, new DESC ROWS UNBOUNDED PRECEDING) AS s FROM x) SELECT user_id, min(ts) AS start, count(*) AS events FROM y GROUP BY user_id, s HAVING max(ts) + INTERVAL 30 MINUTE <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)"""),
 ):
     query(f"stream_{_kind}", _sql)(lambda spark, d, k=_kind: incremental.stream_activity(spark, f"{d}/events.parquet", k))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import os
 import tempfile
 import uuid
@@ -37,33 +38,59 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The folder that ``spark.checkpoint.dir`` names; a temporary one only where that is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
+    """The shared folder that ``spark.checkpoint.dir`` (or the context's checkpoint folder) names.
+
+    Where neither is set, a session that runs in one process (``local``) gets a temporary folder; a cluster raises, since
+    executors would not see it.
+    """
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if root is None:
-        held = spark.sparkContext.getCheckpointDir()
-        root = held or "file://" + tempfile.mkdtemp(prefix="docsim-scratch-")
-        if held is None:
-            spark.sparkContext.setCheckpointDir(root)
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        root = "file://" + tempfile.mkdtemp(prefix="docsim-scratch-")
+        spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
 
 
+_WRITTEN: dict[str, list[str]] = {}
+
+
 def write_scratch(df: DataFrame, name: str, *, codec: str = "zstd") -> DataFrame:
     """Write ``df`` as Parquet into the shared scratch folder and read it back.
 
     This cuts the lineage the way a checkpoint does, keeps columnar pruning for the
-    readers, and survives the loss of any executor.
+    readers, and survives the loss of any executor. What is not dropped before goes when the driver ends, or by
+    :func:`clear_scratch`: results are read lazily, so only their user knows when they are done.
     """
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/docsim-{name}-{uuid.uuid4().hex}"
+    app = spark.sparkContext.applicationId
+    if app not in _WRITTEN:
+        _WRITTEN[app] = []
+        atexit.register(_clear_at_exit, spark, app)
+    _WRITTEN[app].append(path)
     df.write.option("compression", codec).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
+
 def drop_scratch(df: DataFrame) -> None:
     """Delete the files behind a table that :func:`write_scratch` returned."""
-    spark = df.sparkSession
-    jvm = spark.sparkContext._jvm
-    conf = spark.sparkContext._jsc.hadoopConfiguration()
     for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
-        path = jvm.org.apache.hadoop.fs.Path(folder)
-        path.getFileSystem(conf).delete(path, True)
+        _delete(df.sparkSession, folder)
+
+
+def clear_scratch(spark: SparkSession) -> None:
+    """Delete every scratch table of this application. Results that still read from them fail afterwards."""
+    written = _WRITTEN.get(spark.sparkContext.applicationId, [])
+    while written:
+        _delete(spark, written.pop())
+
+
+def _clear_at_exit(spark: SparkSession, app: str) -> None:
+    if spark.sparkContext._jsc is not None and spark.sparkContext.applicationId == app:
+        clear_scratch(spark)

@@ -25,10 +25,23 @@ def text_files(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.text(path, wholetext=True).select(F.shiftrightunsigned(F.xxhash64(F.input_file_name()), 1).alias("doc_id"), F.input_file_name().alias("path"), F.col("value").alias("text"))
 
 
+#: Named character references of plain pages, the ampersand last.
+REFERENCES = {"&nbsp;": " ", "&lt;": "<", "&gt;": ">", "&quot;": '"', "&#39;": "'", "&apos;": "'", "&copy;": "©", "&middot;": "·", "&amp;": "&"}
+
+
 def page_texts(pages: DataFrame) -> DataFrame:
-    """(doc_id, text): pages without scripts, styles, comments and tags, white space joined."""
-    bare = F.regexp_replace("html", r"(?is)<(script|style)\b.*?</\1\s*>|<!--.*?-->", " ")
-    return pages.select(F.col("page_id").alias("doc_id"), F.trim(F.regexp_replace(F.regexp_replace(bare, r"(?s)<[^>]*>", " "), r"\s+", " ")).alias("text"))
+    """(doc_id, text): pages without scripts, styles, comments and tags, REFERENCES decoded, white space joined. A null page has a null text."""
+    text = F.regexp_replace("html", r"(?is)<(script|style)\b.*?</\1\s*>|<!--.*?-->", " ")
+    text = F.regexp_replace(text, r"(?s)<[^>]*>", " ")
+    for name, sign in REFERENCES.items():
+        text = F.replace(text, F.lit(name), F.lit(sign))
+    return pages.select(F.col("page_id").alias("doc_id"), F.trim(F.regexp_replace(text, r"[ \t\n\r\f\x0B]+", " ")).alias("text"))
+
+
+def binary_files(spark: SparkSession, path: str) -> DataFrame:
+    """(doc_id, path, text) of files read as bytes and taken as UTF-8 (null where they are not), for sets of files that need a glob or a modification time. Empty files give no row."""
+    files = spark.read.format("binaryFile").load(path)
+    return files.select(F.shiftrightunsigned(F.xxhash64("path"), 1).alias("doc_id"), "path", F.try_validate_utf8(F.col("content").cast("string")).alias("text"))
 
 
 def conversation_texts(turns: DataFrame) -> DataFrame:

@@ -17,6 +17,8 @@ from docsim.operators.signatures import signatures
 from docsim.session import scratch_root
 
 
+#: Postings of a batch that are broadcast to the stored index at most; a larger batch meets it by a shuffle.
+MAX_BATCH_ENTRIES = 1_000_000
 EPOCH = 1_000_000_000  # seconds: when the document of id 0 is taken to arrive
 
 
@@ -48,17 +50,23 @@ def stream_signatures(spark: SparkSession, path: str, spec: Spec) -> DataFrame:
 
 
 def stream_pairs(spark: SparkSession, path: str, spec: Spec, t: float, max_files: int = 1) -> DataFrame:
-    """Pairs of at least t among all documents that arrived: each batch meets itself and the stored postings."""
+    """Pairs of at least t among all documents that arrived: each batch meets itself and the stored postings.
+
+    A document that arrives again with the same text changes nothing. Null ids and texts without windows meet nothing.
+    """
     work = _work(spark, "pairs")
     schema = "doc_id long, size long, fp long"
 
     def probe(batch: DataFrame, batch_id: int) -> None:
-        new = signatures(batch, spec.method, spec.w, spec.n).select("doc_id", F.size("sig").cast("long").alias("size"), F.explode("sig").alias("fp"))
+        new = signatures(batch.filter(F.col("doc_id").isNotNull()), spec.method, spec.w, spec.n).select("doc_id", F.size("sig").cast("long").alias("size"), F.explode("sig").alias("fp"))
         own = f"{work}/index/batch={batch_id}"
         new.write.mode("overwrite").parquet(own)
         new = spark.read.schema(schema).parquet(own)
         held = spark.read.schema(schema + ", batch int").parquet(f"{work}/index").filter(F.col("batch") <= batch_id).drop("batch")
+        new = new.distinct()  # rows that repeat an id with one text
+        few = new.count() <= MAX_BATCH_ENTRIES
         a, b = new.toDF("doc_x", "size_x", "fp"), held.toDF("doc_y", "size_y", "fp")
+        a = F.broadcast(a) if few else a  # then the stored index is read but not shuffled
         met = a.join(b, "fp").filter("doc_x <> doc_y").select(
             "fp", F.least("doc_x", "doc_y").alias("doc_a"), F.greatest("doc_x", "doc_y").alias("doc_b"),
             F.when(F.col("doc_x") < F.col("doc_y"), F.col("size_x")).otherwise(F.col("size_y")).alias("size_a"),
@@ -72,32 +80,37 @@ def stream_pairs(spark: SparkSession, path: str, spec: Spec, t: float, max_files
     return spark.read.schema("doc_a long, doc_b long, inter long, size_a long, size_b long, sim double, batch int").parquet(f"{work}/pairs").select(*SCORED)
 
 
-def stream_first_arrivals(spark: SparkSession, path: str) -> DataFrame:
-    """One row: how many texts arrived for the first time within the watermark. Arrival is the id, in seconds."""
+def stream_first_arrivals(spark: SparkSession, path: str, delay: str = "7 days") -> DataFrame:
+    """(digest): the texts that arrived, each told once within ``delay``. Arrival is the id, in seconds; older state goes."""
     work = _work(spark, "first")
-    seen = arrivals(spark, path).select(F.sha2("text", 256).alias("digest"), F.timestamp_seconds(F.col("doc_id") + EPOCH).alias("arrived"))
-    first = seen.withWatermark("arrived", "3650 days").dropDuplicatesWithinWatermark(["digest"])
+    seen = arrivals(spark, path).select(F.sha2(F.coalesce("text", F.lit("")), 256).alias("digest"), F.timestamp_seconds(F.col("doc_id") + EPOCH).alias("arrived"))
+    first = seen.withWatermark("arrived", delay).dropDuplicatesWithinWatermark(["digest"])
     _run(first.writeStream.format("parquet").option("path", f"{work}/out"), work)
-    return spark.read.schema(first.schema).parquet(f"{work}/out").agg(F.count("*").alias("first_arrivals"))
+    return spark.read.schema(first.schema).parquet(f"{work}/out").select("digest")
 
 
-def stream_activity(spark: SparkSession, path: str, kind: str) -> DataFrame:
-    """Events in tumbling or sliding hours, or in sessions of each user, with a watermark for late rows."""
-    work = _work(spark, kind)
-    events = arrivals(spark, path).select(F.col("ts").cast("timestamp").alias("ts"), "user_id").withWatermark("ts", "1 hour")
-    if kind == "tumbling":
-        out = events.groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("events"), F.collect_set("user_id").alias("u")).select(F.col("window.start").alias("start"), "events", F.size("u").cast("long").alias("users"))
-    elif kind == "sliding":
-        out = events.groupBy(F.window("ts", "2 hours", "1 hour")).agg(F.count("*").alias("events")).select(F.col("window.start").alias("start"), "events")
-    else:
-        out = events.groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("events")).select("user_id", F.col("session_window.start").alias("start"), "events")
+def stream_activity(spark: SparkSession, path: str, kind: str, delay: str = "1 hour") -> DataFrame:
+    """Events in tumbling or sliding hours, or in sessions of each user.
 
-    out = out.withColumn("start", F.col("start").cast("timestamp_ntz"))
+    Windows older than the watermark leave the state and late rows for them are dropped. Tumbling and sliding windows are
+    put out as they change, and the last state of each counts; users are counted over (window, user), so no
+    state holds a set. Sessions come out once, when the watermark has passed their end; those still open do not.
+    """
+    work = _work(spark, kind)
+    events = arrivals(spark, path).select(F.col("ts").cast("timestamp").alias("ts"), "user_id").withWatermark("ts", delay)
+    start = lambda c: F.col(c).cast("timestamp_ntz").alias("start")
+    if kind == "session":
+        out = events.groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("events")).select("user_id", start("session_window.start"), "events")
+        _run(out.writeStream.outputMode("append").format("parquet").option("path", f"{work}/out"), work)
+        return spark.read.schema(out.schema).parquet(f"{work}/out")
+    span = F.window("ts", "1 hour") if kind == "tumbling" else F.window("ts", "2 hours", "1 hour")
+    keys = ["start", "user_id"] if kind == "tumbling" else ["start"]
+    out = events.groupBy(span, *keys[1:]).agg(F.count("*").alias("events")).select(start("window.start"), *keys[1:], "events")
 
     def put(batch: DataFrame, batch_id: int) -> None:
         batch.write.mode("overwrite").parquet(f"{work}/out/batch={batch_id}")
 
-    _run(out.writeStream.outputMode("complete").foreachBatch(put), work)
+    _run(out.writeStream.outputMode("update").foreachBatch(put), work)
     parts = spark.read.schema(", ".join(f"{f.name} {f.dataType.simpleString()}" for f in out.schema.fields) + ", batch int").parquet(f"{work}/out")
-    last = parts.agg(F.max("batch").alias("b")).first()["b"]
-    return parts.filter(F.col("batch") == last).drop("batch")
+    last = parts.groupBy(*keys).agg(F.max_by("events", "batch").alias("events"))
+    return last.groupBy("start").agg(F.sum("events").alias("events"), F.count("*").alias("users")) if kind == "tumbling" else last
