@@ -1,11 +1,12 @@
 """Media columns: a FLAC writer and reader that work on all frames of a batch in step.
 
-The reader takes 8-bit mono streams apart: constant, verbatim, fixed and linear-prediction subframes, Rice
-partitions with 4-bit parameters and their escape, the CRC-8 of each header, the CRC-16 of each
-frame and the MD5 of the samples. Frames are found by the seek table, so they are decoded side by
-side, sample by sample, as columns of an array. The writer picks the cheapest of five fixed predictors
-and a fourth-order linear one for each frame. Decoded samples can be written as PCM blocks
-with the offset of their first sample.
+Streams of 8-bit mono frames with a seek table, which the writer makes, are decoded side by side, sample by sample, as columns of
+an array: constant, verbatim, fixed and linear-prediction subframes, Rice partitions with 4-bit parameters and their
+escape, the CRC-8 of each header, the CRC-16 of each frame and the MD5 of the samples. Every other stream (several
+channels with or without decorrelation, 4 to 32 bits, wasted bits, 5-bit parameters, no seek table) is
+read frame by frame with the same checks (:mod:`.flac_frames`). The writer picks the cheapest of five fixed predictors
+and a fourth-order linear one for each frame. Decoded samples are written as PCM blocks
+with the offset of their first sample, so that any sample is found by its block's number.
 """
 
 from __future__ import annotations
@@ -20,6 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import table, text_slices, tidy
+from .flac_frames import CRC8, CRC16, BadStream, read_stream
 
 BLOCK = 1024
 PARTITION_ORDER = 2
@@ -32,22 +34,8 @@ UNIT = 64  # a payload is filled up with zero bytes to a positive multiple
 FIXED = ((), (1,), (2, -1), (3, -3, 1), (4, -6, 4, -1))
 
 
-def _crc_table(bits: int, polynomial: int) -> np.ndarray:
-    top, mask = 1 << (bits - 1), (1 << bits) - 1
-    out = []
-    for byte in range(256):
-        c = byte << (bits - 8)
-        for _ in range(8):
-            c = ((c << 1) ^ polynomial if c & top else c << 1) & mask
-        out.append(c)
-    return np.array(out, np.int64)
-
-
-CRC8, CRC16 = _crc_table(8, 0x07), _crc_table(16, 0x8005)
-
-
-class BadStream(ValueError):
-    """A stream that fails a check, or uses what this reader does not handle."""
+class Unhandled(BadStream):
+    """What the reader in step leaves to the one that goes frame by frame."""
 
 
 def crc_in_step(raw: np.ndarray, start: np.ndarray, size: np.ndarray, bits: int) -> np.ndarray:
@@ -219,6 +207,16 @@ def encode(payloads: list[bytes]) -> list[bytes]:
 _SIGNED = bytes((i - 128) & 0xFF for i in range(256))
 
 
+def is_plain(media: bytes) -> bool:
+    """Whether a stream has 8-bit mono samples, a seek table and frames that the reader in step takes."""
+    try:
+        _, _, _, offsets = parse_metadata(media)
+    except (BadStream, IndexError):
+        return False
+    starts = offsets.tolist()
+    return bool(starts) and all(media[o : o + 2] == b"\xff\xf8" and media[o + 3] in (0, 2) for o in starts if o + 4 <= len(media))
+
+
 def parse_metadata(media: bytes) -> tuple[int, bytes, np.ndarray, np.ndarray]:
     """(samples, MD5, sample number of each frame, byte offset of each frame in the stream)."""
     if media[:4] != b"fLaC":
@@ -294,7 +292,7 @@ def read_frames(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np
         raise BadStream("a frame fails its CRC-16")
     kind = raw[start + head + 1].astype(np.int64)
     if (kind & 0x81).any():
-        raise BadStream("wasted bits are not handled")
+        raise Unhandled("wasted bits")
     kind >>= 1
     bits = BitReader(raw)
     at = (start + head + 2) * 8
@@ -331,7 +329,7 @@ def _predicted(bits: BitReader, at: np.ndarray, size: np.ndarray, order: int, li
             at = at + precision
     method, parts = bits.take(at, 2), bits.take(at + 2, 4)
     if (method != 0).any():
-        raise BadStream("five-bit Rice parameters are not handled")
+        raise Unhandled("five-bit Rice parameters")
     at = at + 6
     span = size >> parts
     by_size = np.argsort(-size, kind="stable")  # frames still going are the front of every array
@@ -402,7 +400,9 @@ LEADING = 16 - np.ceil(np.log2(np.arange(1 << 16) + 1)).astype(np.int64)
 
 
 def decode(media: list[bytes]) -> list[bytes]:
-    """The payload of each stream, with every checksum verified."""
+    """The payload of each stream of 8-bit mono samples, with every checksum verified."""
+    if not media:
+        return []
     meta = [parse_metadata(m) for m in media]
     base = np.cumsum([0, *(len(m) for m in media)])
     raw = np.frombuffer(b"".join(media), np.uint8)
@@ -423,6 +423,40 @@ def decode(media: list[bytes]) -> list[bytes]:
     return out
 
 
+def stream_rate(media: bytes) -> int:
+    """Samples a second, where the stream information is the first block, as it has to be."""
+    return int.from_bytes(media[18:21], "big") >> 4
+
+
+def pcm(media: list[bytes]) -> list[tuple[int, int, int, bytes]]:
+    """(rate, channels, bits, signed samples, little-endian and interleaved) of each stream of any kind."""
+    out: list = [None] * len(media)
+    plain = [i for i, m in enumerate(media) if is_plain(m)]
+    fast = dict.fromkeys(plain)
+    try:
+        fast = dict(zip(plain, decode([media[i] for i in plain]), strict=True))
+    except Unhandled:
+        fast = {}  # a subframe that the reader in step leaves to the other one
+    for i, m in enumerate(media):
+        if i in fast:
+            out[i] = (stream_rate(m), 1, 8, fast[i].translate(_SIGNED))
+        else:
+            out[i] = read_stream(m)
+    return out
+
+
+def cut_blocks(samples: bytes, frame: int = 1, block: int = BLOCK) -> list[tuple[int, int, int, bytes]]:
+    """(block number, first sample, samples, bytes) of samples of ``frame`` bytes."""
+    step = block * frame
+    return [(at // step, at // frame, len(samples[at : at + step]) // frame, samples[at : at + step]) for at in range(0, len(samples), step)]
+
+
+def read_at(blocks: list[tuple[int, int, int, bytes]], sample: int, n: int, block: int = BLOCK) -> bytes:
+    """``n`` single-byte samples from ``sample`` on, from the blocks that hold them alone."""
+    out = b"".join(b[3] for b in blocks[sample // block : (sample + n - 1) // block + 1])
+    return out[sample - sample // block * block :][:n]
+
+
 def pad(data: bytes) -> bytes:
     return data + bytes(max(UNIT, -(-len(data) // UNIT) * UNIT) - len(data))
 
@@ -445,9 +479,11 @@ def _digest_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 continue
             data = [(t or "").encode() for t in part.column("text").to_pylist()]
             media = encode([pad(d) for d in data])
-            back = decode(media)
+            blocks = [cut_blocks(samples) for _, _, _, samples in pcm(media)]
+            back = [b"".join(b[3] for b in own).translate(_SIGNED) for own in blocks]
+            tails = [read_at(own, len(p) - UNIT, UNIT).translate(_SIGNED) for own, p in zip(blocks, back, strict=True)]
             columns = [
-                part.column("doc_id").to_pylist(), [len(d) for d in data], [len(p) for p in back], [hashlib.sha256(p).hexdigest() for p in back], [zlib.crc32(p[-UNIT:]) for p in back],
+                part.column("doc_id").to_pylist(), [len(d) for d in data], [len(p) for p in back], [hashlib.sha256(p).hexdigest() for p in back], [zlib.crc32(t) for t in tails],
                 [len(m) for m in media], [hashlib.sha256(m).hexdigest() for m in media], [feature(p) for p in back],
             ]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, _SCHEMA.types, strict=True)], schema=_SCHEMA)
@@ -466,25 +502,30 @@ def to_media(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(tidy(run), "doc_id long, media binary")
 
 
+BLOCKS = "doc_id long, block_no long, first_sample long, n_samples int, rate int, channels int, bits int, pcm binary"
+
+
 def pcm_blocks(media: DataFrame, block: int = BLOCK) -> DataFrame:
-    """(doc_id, block_no, first_sample, n_samples, pcm): signed 8-bit blocks that can be sought by sample.
+    """(doc_id, block_no, first_sample, n_samples, rate, channels, bits, pcm): signed little-endian blocks that can be sought by sample.
 
-    Rows in: ``doc_id`` and ``media``; a null stream gives no block, a damaged one an error.
+    Rows in: ``doc_id`` and ``media``, FLAC streams of any kind; a null stream gives no block, a damaged one an error. Rows that repeat give
+    their blocks each; an empty table gives none.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             batch = batch.filter(batch.column("media").is_valid())
             for part in text_slices(batch, "media"):
+                if not part.num_rows:
+                    continue
                 rows: list[tuple] = []
-                for i, p in zip(part.column("doc_id").to_pylist(), decode(part.column("media").to_pylist()) if part.num_rows else [], strict=True):
-                    p = p.translate(_SIGNED)
-                    rows += [(i, at // block, at, len(p[at : at + block]), p[at : at + block]) for at in range(0, len(p), block)]
-                kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
-                columns = list(zip(*rows, strict=True)) or [()] * 5
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["doc_id", "block_no", "first_sample", "n_samples", "pcm"])
+                for i, (rate, channels, bits, samples) in zip(part.column("doc_id").to_pylist(), pcm(part.column("media").to_pylist()), strict=True):
+                    rows += [(i, no, first, n, rate, channels, bits, x) for no, first, n, x in cut_blocks(samples, channels * -(-bits // 8), block)]
+                kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary()]
+                columns = list(zip(*rows, strict=True)) or [()] * len(kinds)
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=[x.split()[0] for x in BLOCKS.split(", ")])
 
-    return media.select("doc_id", "media").mapInArrow(tidy(run), "doc_id long, block_no long, first_sample long, n_samples int, pcm binary")
+    return media.select("doc_id", "media").mapInArrow(tidy(run), BLOCKS)
 
 
 def seek(blocks: DataFrame, sample: int, block: int = BLOCK) -> DataFrame:
@@ -493,5 +534,9 @@ def seek(blocks: DataFrame, sample: int, block: int = BLOCK) -> DataFrame:
 
 
 def op9_flac_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every text as a FLAC stream, read back and checked, with features of the samples."""
+    """Every text as a FLAC stream, read back into PCM blocks and checked, with features of the samples.
+
+    A null text is as an empty one: 64 zero bytes. Repeated rows come out as often, equal texts with equal values; an empty table
+    gives an empty one. A long text is one stream of many frames and blocks.
+    """
     return table(spark, sf_dir, "documents").select("doc_id", "text").mapInArrow(tidy(_digest_task), DIGEST)

@@ -35,7 +35,9 @@ def labelled_texts(docs: DataFrame, labels: DataFrame, label: str, learn: Column
     """
     chosen = labels.filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull()).filter(learn).groupBy("doc_id").agg(F.max(label).alias("y"))
     chosen = chosen.withColumn("order", F.xxhash64("doc_id")).orderBy("order", "doc_id").limit(max_labels)
-    return docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("order", "text", F.col("y").cast("int").alias("y"))
+    met = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
+    one = met.groupBy("doc_id", "order", "y").agg(F.min("text").alias("text"))  # repeated rows count once: the bound holds for texts too
+    return one.select("order", "text", F.col("y").cast("int").alias("y"))
 
 
 def indicators(keys: np.ndarray, text: np.ndarray, dims: int) -> tuple[np.ndarray, np.ndarray]:

@@ -1,6 +1,7 @@
 """Near-duplicates by MinHash bands, odd sketches and a check on whole shingle sets.
 
-A document is the set of its distinct five-word shingles. Documents with equal sets form one class.
+A document is the set of its distinct five-word shingles. Documents with equal sets form one class: sets are told equal by their
+size and two independent 64-bit sums over all their shingles, so by 128 bits beside the size.
 Each class gets ``SAMPLES`` MinHash values: the first ``BANDS * ROWS`` are its band keys, and all of
 them are folded into an *odd sketch*, a bitmap in which each (place, value) flips one bit. The XOR of
 two sketches has about ``bits / 2 * (1 - exp(-4 * samples * (1 - J) / bits))`` ones, which
@@ -11,6 +12,8 @@ Links are wanted for their components, so pairs are tried in steps. First each c
 the one before it and the first one in each bucket. Then, in buckets that still hold several components,
 each class meets the nearest few from other components by its sketches, then more of them, and at last
 all that are near; pairs in one component can add nothing. No pairs within groups of copies are listed, and no bucket is cut off.
+A bucket of more than BLOCK classes is cut into blocks, and each pair of blocks is a task's unit of work, so a hot bucket spreads
+over the cluster.
 """
 
 from __future__ import annotations
@@ -32,15 +35,16 @@ from .kernels import LOWER, U64, mix64, segments, shingles, word_hashes
 SHINGLE = 5
 THRESHOLD = 75  # percent
 BANDS, ROWS = 24, 3  # a pair at 0.75 shares no band with probability (1 - 0.75**3)**24, about 2e-6
-SAMPLES = 640
-SKETCH_BITS = 2560
-MARGIN = 0.09  # about 4.5 standard deviations of the estimate at 0.75
+SAMPLES = 1280
+SKETCH_BITS = 5120
+MARGIN = 0.068  # about 4.4 standard deviations of the estimate at 0.75
 NEAREST = (4, None)  # candidates of other components for each class and bucket, step by step; at last all
+BLOCK = 256  # classes of a bucket that meet in one unit of work
 _STEP = U64(0x9E3779B97F4A7C15)
 _A = (mix64(np.arange(1, SAMPLES + 1, dtype=U64) * _STEP) >> U64(32)).astype(np.uint32) | np.uint32(1)
 _B = mix64(np.arange(SAMPLES + 1, 2 * SAMPLES + 1, dtype=U64) * _STEP).astype(np.uint32)
 
-FEATURES = "doc_id long, text_hash long, n_shingles long, node long, bands array<long>, sketch array<long>"
+FEATURES = "doc_id long, text_hash long, n_shingles long, node long, twin long, bands array<long>, sketch array<long>"
 
 
 def most_ones(threshold: float = THRESHOLD / 100 - MARGIN) -> int:
@@ -101,19 +105,20 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             usable = np.zeros(n, bool)
             usable[text[at]] = True
             usable &= part.column("doc_id").is_valid().to_numpy(zero_copy_only=False)
-            node, bands, sketch = np.zeros(n, U64), np.zeros((n, BANDS), U64), np.zeros((n, words), U64)
+            node, twin, bands, sketch = np.zeros(n, U64), np.zeros(n, U64), np.zeros((n, BANDS), U64), np.zeros((n, words), U64)
             if len(at):
                 mins = min_hashes(h, at)
                 where = text[at]
                 node[where] = mix64(np.add.reduceat(mix64(h + _STEP), at) + count[where].astype(U64))
+                twin[where] = mix64(np.add.reduceat(mix64(h * _STEP + U64(1)), at))
                 bands[where], sketch[where] = band_keys(mins), odd_sketches(mins)
             off = lambda k: pa.array(np.arange(n + 1, dtype=np.int32) * k)
             yield pa.RecordBatch.from_arrays(
                 [
-                    part.column("doc_id"), part.column("text_hash"), pa.array(count), pa.array(node.view(np.int64), mask=~usable),
+                    part.column("doc_id"), part.column("text_hash"), pa.array(count), pa.array(node.view(np.int64), mask=~usable), pa.array(twin.view(np.int64), mask=~usable),
                     pa.ListArray.from_arrays(off(BANDS), pa.array(bands.view(np.int64).ravel())), pa.ListArray.from_arrays(off(words), pa.array(sketch.view(np.int64).ravel())),
                 ],
-                names=["doc_id", "text_hash", "n_shingles", "node", "bands", "sketch"],
+                names=["doc_id", "text_hash", "n_shingles", "node", "twin", "bands", "sketch"],
             )
 
 
@@ -144,28 +149,32 @@ def _verify(percent: int):
 
 
 def _cross_pairs(limit: int, nearest: int | None):
-    """(key, node, component, sketch, bands) sorted by key in; pairs of unlike components whose sketches are near out.
+    """(key, cell, side, node, component, sketch, bands) sorted by key and cell in; pairs of unlike components whose sketches are near out.
 
-    ``nearest``: only so many for each class and bucket, those with the fewest ones; None: all.
+    A cell is a pair of blocks of a bucket, or one block alone; in a pair of blocks only classes of unlike ``side`` meet.
+    ``nearest``: only so many for each class and cell, those with the fewest ones; None: all.
     """
 
     def ones(x: np.ndarray, y: np.ndarray) -> np.ndarray:
         return np.bitwise_count(x ^ y).sum(axis=-1, dtype=np.int32)
 
-    def pairs(key, node, comp, sketch, bands):
+    def pairs(key, side, node, comp, sketch, bands):
         """One bucket: the largest component meets the others, and the others meet each other.
 
         A pair that shares several buckets comes from the first band that it shares.
         """
         names, inverse, size = np.unique(comp, return_inverse=True, return_counts=True)
         order = np.argsort(-size[inverse], kind="stable")
-        node, inverse, sketch, bands = node[order], inverse[order], sketch[order], bands[order]
+        side, node, inverse, sketch, bands = side[order], node[order], inverse[order], sketch[order], bands[order]
+        split = bool((side != side[0]).any())
         rest = np.flatnonzero(inverse != inverse[0])
         step = max(1, (1 << 16) // len(node))
         for i in range(0, len(rest), step):
             r = rest[i : i + step]
             apart = ones(sketch[r][:, None, :], sketch[None, :, :])
             hit = (apart <= limit) & (inverse[r][:, None] != inverse[None, :])
+            if split:
+                hit &= side[r][:, None] != side[None, :]
             if nearest is None:
                 hit &= np.arange(len(node))[None, :] < r[:, None]
             u, v = np.nonzero(hit)
@@ -185,17 +194,17 @@ def _cross_pairs(limit: int, nearest: int | None):
         held = None
         for batch in (*batches, None):
             if batch is not None:
-                got = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(3)]
-                got += [batch.column(i).flatten().to_numpy().view(U64).reshape(batch.num_rows, -1) for i in (3, 4)]
+                got = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(5)]
+                got += [batch.column(i).flatten().to_numpy().view(U64).reshape(batch.num_rows, -1) for i in (5, 6)]
                 held = got if held is None else [np.concatenate(p) for p in zip(held, got, strict=True)]
             if held is None or len(held[0]) == 0:
                 continue
-            at = segments(held[0])
+            at = np.flatnonzero(np.concatenate([[True], (held[0][1:] != held[0][:-1]) | (held[1][1:] != held[1][:-1])]))
             end = len(held[0]) if batch is None else int(at[-1])  # the last bucket may go on in the next batch
             out_a, out_b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
             for i, j in zip(at.tolist(), [*at.tolist()[1:], len(held[0])], strict=True):
                 if j <= end:
-                    for u, v in pairs(held[0][i].view(U64), *(x[i:j] for x in held[1:])):
+                    for u, v in pairs(held[0][i].view(U64), *(x[i:j] for x in held[2:])):
                         out_a.append(np.minimum(u, v))
                         out_b.append(np.maximum(u, v))
             held = [x[end:] for x in held]
@@ -204,6 +213,26 @@ def _cross_pairs(limit: int, nearest: int | None):
     return run
 
 
+def _told_apart(features: DataFrame, classes: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Both tables with nodes that stand for one class each: of several sets that share 64 bits, all but the first get another node."""
+    shared = classes.groupBy("node").agg(F.count("*").alias("n")).filter("n > 1").select("node")
+    if shared.isEmpty():
+        return features, classes
+    place = F.row_number().over(Window.partitionBy("node").orderBy("twin", "n_shingles"))
+    names = classes.join(shared, "node").select("node", "twin", "n_shingles", F.when(place > 1, F.xxhash64("node", "twin", "n_shingles")).otherwise(F.col("node")).alias("__node"))
+    given = lambda t: t.join(names, ["node", "twin", "n_shingles"], "left").withColumn("node", F.coalesce("__node", "node")).drop("__node").select(*t.columns)
+    return write_scratch(given(features), "features"), write_scratch(given(classes), "classes")
+
+
+def _cells(open_: DataFrame, sizes: DataFrame) -> DataFrame:
+    """Rows of open buckets, one for each cell that the row's block takes part in. Buckets of one block have one cell."""
+    blocks = F.ceil(F.col("n") / BLOCK).cast("int")
+    rows = open_.join(sizes, "key").withColumn("m", blocks).withColumn("own", F.pmod(F.xxhash64("node"), F.col("m")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("m") - 1)))
+    cell = F.least("own", "other") * F.col("m").cast("long") + F.greatest("own", "other")
+    return rows.withColumn("cell", cell).withColumn("side", (F.col("own") > F.col("other")).cast("int")).drop("n", "m", "own", "other")
+
+
 def near_duplicates(docs: DataFrame, *, percent: int = THRESHOLD) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for each row of ``docs`` (``doc_id`` long, ``text``).
 
@@ -216,8 +245,9 @@ def near_duplicates(docs: DataFrame, *, percent: int = THRESHOLD) -> DataFrame:
     base = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash"))
     features = write_scratch(base.mapInArrow(tidy(_features), FEATURES), "features")
     first = F.min(F.struct("doc_id", "text_hash"))
-    classes = features.filter("node is not null").groupBy("node").agg(first.alias("f"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch"))
-    classes = write_scratch(classes.select("node", F.col("f.doc_id").alias("doc_id"), F.col("f.text_hash").alias("text_hash"), "bands", "sketch"), "classes")
+    classes = features.filter("node is not null").groupBy("node", "twin", "n_shingles").agg(first.alias("f"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch"))
+    classes = write_scratch(classes.select("node", "twin", "n_shingles", F.col("f.doc_id").alias("doc_id"), F.col("f.text_hash").alias("text_hash"), "bands", "sketch"), "classes")
+    features, classes = _told_apart(features, classes)
     bucket = Window.partitionBy("key").orderBy("node")
     rows = classes.select("node", F.explode("bands").alias("key"))
     rows = rows.withColumn("prev", F.lag("node").over(bucket)).withColumn("next", F.lead("node").over(bucket)).filter("prev is not null or next is not null")
@@ -241,9 +271,9 @@ def near_duplicates(docs: DataFrame, *, percent: int = THRESHOLD) -> DataFrame:
     links = write_scratch(connected_components(verified(tried), "a", "b"), "links")
     for nearest in NEAREST:
         labelled = members.select("key", "node").join(links, "node", "left").select("key", "node", F.coalesce("component", "node").alias("component"))
-        mixed = labelled.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).filter("x < y").select("key")
-        open_ = labelled.join(mixed, "key").join(classes, "node").select("key", "node", "component", "sketch", "bands")
-        crossing = open_.repartition("key").sortWithinPartitions("key").mapInArrow(tidy(_cross_pairs(limit, nearest)), "a long, b long").distinct()
+        mixed = labelled.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count("*").alias("n")).filter("x < y").select("key", "n")
+        open_ = _cells(labelled, mixed).join(classes, "node").select("key", "cell", "side", "node", "component", "sketch", "bands")
+        crossing = open_.repartition("key", "cell").sortWithinPartitions("key", "cell").mapInArrow(tidy(_cross_pairs(limit, nearest)), "a long, b long").distinct()
         crossing = write_scratch(crossing.join(tried, ["a", "b"], "left_anti"), "crossing")
         tried = tried.union(crossing)
         more = write_scratch(verified(crossing), "more")

@@ -1,11 +1,13 @@
 """Mixing sources to target weights by a low-discrepancy schedule.
 
-A mix has ``2**m`` slots. Slot i holds the van der Corput point of i (its bits mirrored),
-and the points are mapped through the sources' cumulative targets, so that every stretch
-of the schedule keeps the weights. The r-th slot of a source takes block
-``r mod blocks`` of that source's tokens, laid end to end in an order shuffled by a hash and cut
-into blocks of equal tokens. Over all slots the points are exactly the multiples of
-``2**-m``, so the slots of a source are counted without listing them.
+Every source owns a stretch of [0, 1) as long as its share of the targets. Its points are the multiples of ``2**-bits`` in that
+stretch, and the slot of a point stands in the mix at the van der Corput position of the point: its bits mirrored behind
+the binary point. So every stretch of the mix keeps the weights, and no slot is compared with any source. A rare source takes
+more bits, so that each has slots enough. A source's slots are ranked by position; the r-th takes the r-th of as many equal
+blocks of tokens as there are slots, from the source's tokens laid end to end in an order shuffled by a hash, over and over.
+
+What the mix takes of a document is what the blocks of its slots hold of it: documents meet the schedule on (source,
+rank), and the position of the slot tells where they come.
 """
 
 from __future__ import annotations
@@ -16,10 +18,9 @@ from pyspark.sql import functions as F
 from .common import table, word_count
 
 MAX_EPOCHS = 3
-MIN_SLOT_BITS = 16
+MIN_SLOT_BITS = 12
 BLOCK_TOKENS = 1024
-SOURCE_BLOCKS = 256  # with a source of fewer blocks, blocks shrink to 1 / FINE of it, and to 64 / FINE tokens
-FINE = 1024
+SOURCE_SLOTS = 64  # expected of each source at least
 MAX_SLOT_BITS = 52  # beyond it, doubles cannot tell points apart
 BUCKET_BITS = 10
 
@@ -54,97 +55,119 @@ def source_targets(sized: DataFrame, max_epochs: int = MAX_EPOCHS) -> DataFrame:
 
 
 def source_slots(targets: DataFrame, *, block_tokens: int = BLOCK_TOKENS, min_slot_bits: int = MIN_SLOT_BITS, max_epochs: int = MAX_EPOCHS) -> DataFrame:
-    """Adds ``slot_bits``, ``block``, ``blocks`` of the source, and its points ``first_point`` to ``first_point + slots - 1``.
+    """Adds ``tokens`` (the target in whole tokens), ``slot_bits``, and the points ``first_point`` to ``first_point + slots - 1`` of each source.
 
-    ``block`` is the exact quotient of all tokens and slots; block k begins at the whole part of
-    ``k * block``, so blocks are equal within one token. Where the smallest source with tokens has fewer than
-    ``SOURCE_BLOCKS`` blocks, slots grow in number until blocks are small parts of a token, so that a
-    rare source meets its target however large the others are.
+    Bits are such that a block has about ``block_tokens``, and more for a source that would have fewer than SOURCE_SLOTS slots.
     """
     whole, run = Window.partitionBy(), Window.orderBy("place").rowsBetween(Window.unboundedPreceding, 0)
-    t = targets.withColumn("total", F.sum("source_size").over(whole))
-    bits = F.greatest(F.lit(min_slot_bits), F.ceil(F.log2(F.greatest(F.col("total"), F.lit(1)) / F.lit(block_tokens)))).cast("int")
-    smallest = F.min(F.when(F.col("source_size") > 0, F.col("source_size"))).over(whole)
-    fine = F.least(F.ceil(F.log2(F.col("total") * F.lit(float(FINE)) / F.least(smallest, F.lit(64)))), F.lit(MAX_SLOT_BITS)).cast("int")
-    rare = F.pow(F.lit(2.0), bits) * smallest < F.col("total") * F.lit(float(SOURCE_BLOCKS))
-    t = t.withColumn("slot_bits", F.when(rare, F.greatest(bits, fine)).otherwise(bits)).withColumn("n_slots", F.pow(F.lit(2.0), F.col("slot_bits")).cast("long"))
-    t = t.withColumn("block", F.greatest(F.lit(1), F.col("total")) / F.col("n_slots"))
-    t = t.withColumn("blocks", F.ceil(F.col("source_size") / F.col("block")).cast("long"))
-    scale = F.col("n_slots") / F.greatest(F.col("total"), F.lit(1))
-    edge = F.sum("target").over(run) * scale
-    t = t.withColumn("to_point", F.ceil(F.round(edge, 6)).cast("long"))
-    t = t.withColumn("first_point", F.coalesce(F.lag("to_point").over(Window.orderBy("place")), F.lit(0)))
-    slots = F.least(F.col("to_point") - F.col("first_point"), F.col("blocks") * max_epochs)
-    return t.withColumn("slots", F.greatest(slots, F.lit(0)).cast("long")).drop("to_point")
+    t = targets.withColumn("tokens", F.least(F.floor(F.col("target") + 0.5), F.col("source_size") * max_epochs).cast("long"))
+    t = t.withColumn("total", F.greatest(F.sum("target").over(whole), F.lit(1.0))).withColumn("upto", F.sum("target").over(run) / F.col("total"))
+    t = t.withColumn("from", F.coalesce(F.lag("upto").over(Window.orderBy("place")), F.lit(0.0)))
+    bits = F.greatest(F.lit(min_slot_bits), F.ceil(F.log2(F.col("total") / F.lit(block_tokens))))
+    own = F.ceil(F.log2(F.lit(float(SOURCE_SLOTS)) * F.col("total") / F.greatest(F.col("target"), F.lit(1e-9))))
+    t = t.withColumn("slot_bits", F.least(F.greatest(bits, own), F.lit(MAX_SLOT_BITS)).cast("int"))
+    n = F.pow(F.lit(2.0), F.col("slot_bits"))
+    t = t.withColumn("first_point", F.ceil(F.col("from") * n).cast("long")).withColumn("to_point", F.ceil(F.col("upto") * n).cast("long"))
+    slots = F.when(F.col("tokens") > 0, F.greatest(F.col("to_point") - F.col("first_point"), F.lit(1))).otherwise(0)
+    return t.withColumn("slots", slots.cast("long")).drop("from", "upto", "to_point", "total")
 
 
-def schedule(slots: DataFrame) -> DataFrame:
-    """The mix's slots in order: ``slot``, ``source``, ``rank`` within the source, ``epoch``, ``block_no``.
+def _source_key(source: Column) -> list[Column]:
+    """A source as two columns that are equal by plain equality, also where it is null."""
+    return [F.coalesce(source, F.lit("")).alias("__s"), source.isNull().alias("__n")]
+
 
-    Each source lists its own points and mirrors their bits, so no slot is compared with any source.
+def ranked(rows: DataFrame, keys: list[str], bucket: str, order: list[str], amount: Column, name: str) -> DataFrame:
+    """Adds ``name``: the sum of ``amount`` over the rows of the same ``keys`` before a row, by ``bucket``, then ``order``.
+
+    Bucket totals are summed along the keys, rows only within their bucket, so that a key with a third of all rows is
+    spread over as many tasks as there are buckets.
     """
-    spread = slots.filter("slots > 0").select("source", "blocks", "slot_bits", F.explode(F.sequence(F.col("first_point"), F.col("first_point") + F.col("slots") - 1)).alias("point"))
+    at = [*keys, bucket]
+    totals = rows.groupBy(*at).agg(F.sum(amount).alias("__t"))
+    ahead = Window.partitionBy(*keys).orderBy(bucket).rowsBetween(Window.unboundedPreceding, -1)
+    totals = totals.select(*at, F.coalesce(F.sum("__t").over(ahead), F.lit(0)).alias("__ahead"))
+    own = Window.partitionBy(*at).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+    out = rows.withColumn("__own", F.coalesce(F.sum(amount).over(own), F.lit(0)))
+    return out.join(totals, at).withColumn(name, (F.col("__ahead") + F.col("__own")).cast("long")).drop("__ahead", "__own")
+
+
+def schedule(slots: DataFrame) -> DataFrame:
+    """The mix's slots: ``source``, ``rank`` within it, ``position`` in the mix (0 to 1), and the tokens ``lo`` to ``hi`` - 1 of the source's endless row that it takes."""
+    spread = slots.filter("slots > 0").select(*_source_key(F.col("source")), "source", "tokens", "slots", "slot_bits", F.explode(F.sequence(F.col("first_point"), F.col("first_point") + F.col("slots") - 1)).alias("point"))
     mirrored = F.expr("cast(conv(reverse(lpad(bin(point), slot_bits, '0')), 2, 10) as bigint)")
-    spread = spread.withColumn("slot", mirrored).drop("point")
-    ranked = spread.withColumn("rank", (F.row_number().over(Window.partitionBy("source").orderBy("slot")) - 1).cast("long"))
-    return ranked.select("slot", "source", "rank", F.floor(F.col("rank") / F.col("blocks")).alias("epoch"), (F.col("rank") % F.col("blocks")).alias("block_no"))
+    spread = spread.withColumn("position", mirrored / F.pow(F.lit(2.0), F.col("slot_bits"))).withColumn("__b", F.floor(F.col("position") * (1 << BUCKET_BITS)).cast("int"))
+    out = ranked(spread, ["__s", "__n"], "__b", ["position", "point"], F.lit(1), "rank")
+    edge = lambda r: F.expr(f"cast(cast({r} as decimal(20,0)) * tokens div slots as bigint)")
+    return out.select("__s", "__n", "source", "rank", "position", edge("rank").alias("lo"), edge("(rank + 1)").alias("hi"))
 
 
 def lay_out(sized: DataFrame, *, key: str = "doc_id", seed: int = 0, bucket_bits: int = BUCKET_BITS) -> DataFrame:
-    """Adds ``start``: the tokens before the row in its source's shuffled order.
+    """Adds ``start``: the tokens before the row in its source's shuffled order, and the source's key. The hash's first bits deal each source into buckets."""
+    h = sized.withColumn("__h", shuffle_key(F.col(key), seed)).withColumn("__b", F.shiftright("__h", 60 - bucket_bits))
+    h = h.select("*", *_source_key(F.col("source")))
+    return ranked(h, ["__s", "__n"], "__b", ["__h", key, "size"], F.col("size"), "start").drop("__h", "__b")
+
+
+def passes(laid: DataFrame, slots: DataFrame, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+    """(source key, start, epoch, tokens, position): what the slots take of each row in each pass over its source, and where the first of it stands.
 
-    The hash's first bits deal each source into buckets; bucket totals are summed along the
-    source, rows only within their bucket, so that a source with a third of all rows is
-    spread over all tasks.
+    A row's tokens in a pass lie in a run of blocks; row and schedule meet on (source, rank) of each of these.
     """
-    h = sized.withColumn("__h", shuffle_key(F.col(key), seed)).withColumn("__b", F.shiftright("__h", 60 - bucket_bits))
-    h = h.withColumn("__s", F.coalesce("source", F.lit(""))).withColumn("__n", F.col("source").isNull())
-    at = ["__s", "__n", "__b"]  # plain equality, so that windows and join share one shuffle
-    totals = h.groupBy(*at).agg(F.sum("size").alias("__t"))
-    ahead = Window.partitionBy("__s", "__n").orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
-    totals = totals.select(*at, F.coalesce(F.sum("__t").over(ahead), F.lit(0)).alias("__ahead"))
-    own = Window.partitionBy(*at).orderBy("__h", key, "size").rowsBetween(Window.unboundedPreceding, -1)
-    rows = h.withColumn("__own", F.coalesce(F.sum("size").over(own), F.lit(0)))
-    return rows.join(totals, at).withColumn("start", F.col("__ahead") + F.col("__own")).drop("__h", *at, "__ahead", "__own")
+    per = slots.filter("slots > 0").select(*_source_key(F.col("source")), F.col("source_size").alias("__size"), F.col("tokens").alias("__tokens"), F.col("slots").alias("__slots"))
+    rows = laid.filter("size > 0").select("__s", "__n", "start", "size").join(per, ["__s", "__n"])
+    rows = rows.withColumn("epoch", F.explode(F.sequence(F.lit(0), F.lit(max_epochs - 1)))).withColumn("at", F.col("start") + F.col("epoch") * F.col("__size")).filter("at < __tokens")
+    rank_of = lambda x: F.expr(f"cast((cast(({x}) + 1 as decimal(20,0)) * __slots + __tokens - 1) div __tokens - 1 as bigint)")
+    last = "least(at + size, __tokens) - 1"
+    pieces = rows.select("__s", "__n", "start", "size", "epoch", "at", F.explode(F.sequence(rank_of("at"), rank_of(last))).alias("rank"))
+    met = pieces.join(schedule(slots).drop("source"), ["__s", "__n", "rank"])
+    tokens = F.greatest(F.least(F.col("hi"), F.col("at") + F.col("size")) - F.greatest(F.col("lo"), F.col("at")), F.lit(0))
+    met = met.withColumn("tokens", tokens).filter("tokens > 0")
+    return met.groupBy("__s", "__n", "start", "epoch").agg(F.sum("tokens").alias("tokens"), F.min_by("position", "rank").alias("position"))
 
 
 def mix(sized: DataFrame, *, key: str = "doc_id", seed: int = 0, block_tokens: int = BLOCK_TOKENS, min_slot_bits: int = MIN_SLOT_BITS, bucket_bits: int = BUCKET_BITS) -> DataFrame:
-    """What the mix takes of each row: ``start``, ``source_size``, ``target``, ``epochs`` (whole passes), ``extra`` (tokens at its front taken once more), ``taken``.
+    """What the mix takes of each row: ``source_size``, ``target``, ``start``, ``taken``, and ``first_position`` (null where nothing is taken).
 
-    Rows in: ``key``, ``source``, ``size`` and any others; null sources are one source,
-    rows of size 0 take nothing, an empty table gives an empty one. Repeated rows count each
-    for itself. The table of sources is broadcast: a few numbers for each source name, checked
-    against ``spark.sql.autoBroadcastJoinThreshold`` by the optimizer and sort-merged beyond it.
+    Rows in: ``key``, ``source``, ``size`` and any others; null sources are one source, rows of size 0 take nothing, an
+    empty table gives an empty one. Repeated rows count each for itself, and each comes out. Own columns take the place of
+    equal ones. The table of sources has a few numbers for each source name; Spark broadcasts it only while it is under
+    ``spark.sql.autoBroadcastJoinThreshold``.
     """
     slots = source_slots(source_targets(sized), block_tokens=block_tokens, min_slot_bits=min_slot_bits)
-    reach = (F.col("slots") % F.col("blocks")) * F.col("block")
-    reach = F.when(F.col("block") < 0.125, F.round(reach)).otherwise(F.floor(F.round(reach, 6)))  # blocks far below a token: the nearest token
-    per = slots.select(
-        F.col("source").alias("__src"), "source_size", "target",
-        F.when(F.col("blocks") > 0, F.floor(F.col("slots") / F.col("blocks"))).otherwise(0).cast("long").alias("epochs"),
-        F.when(F.col("blocks") > 0, reach).otherwise(0).cast("long").alias("__reach"),
-    )
-    laid = lay_out(sized.drop("start", "source_size", "target", "epochs", "extra", "taken"), key=key, seed=seed, bucket_bits=bucket_bits)
-    out = laid.join(per, F.col("source").eqNullSafe(F.col("__src")))
-    extra = F.greatest(F.lit(0), F.least(F.col("start") + F.col("size"), F.col("__reach")) - F.col("start")).cast("long")
-    return out.withColumn("extra", extra).withColumn("taken", (F.col("epochs") * F.col("size") + F.col("extra")).cast("long")).drop("__src", "__reach")
+    laid = lay_out(sized.drop("start", "source_size", "target", "taken", "first_position"), key=key, seed=seed, bucket_bits=bucket_bits)
+    got = passes(laid, slots).groupBy("__s", "__n", F.col("start").alias("__at")).agg(F.sum("tokens").alias("taken"), F.min("position").alias("first_position"))
+    per = slots.select(*_source_key(F.col("source")), "source_size", "target")
+    out = laid.withColumn("__at", F.when(F.col("size") > 0, F.col("start"))).join(got, ["__s", "__n", "__at"], "left").join(per, ["__s", "__n"])
+    return out.withColumn("taken", F.coalesce("taken", F.lit(0)).cast("long")).drop("__s", "__n", "__at")
 
 
 def mixed_rows(docs: DataFrame, **options) -> DataFrame:
-    """The mix as rows with the columns of ``docs``: a row for each whole pass over a document, and the words at its front that are taken once more.
+    """The mix as rows with the columns of ``docs``, in mix order: a row for each pass over a document, where its first slot stands.
 
-    Documents of which nothing is taken go, as do those without words. At most one document of each
-    source is cut; ``n_chars``, where there is such a column, is counted again.
+    Documents of which nothing is taken go, as do those without words (a null text has none). At most one document of each source is cut, to the
+    words at its front that are taken; ``n_chars``, where there is such a column, is counted again. Repeated rows come as often as
+    they are taken. Sizes and the schedule are worked out on narrow rows; texts are shuffled once to meet them and once into
+    the order of the mix.
     """
-    sized = docs.withColumn("size", word_count())
-    taken = mix(sized, **options)
-    front = F.array_join(F.slice(F.regexp_extract_all("text", F.lit(r"[\x20\x09-\x0D]*[^\x20\x09-\x0D]+"), F.lit(0)), 1, F.col("extra").cast("int")), "")
-    passes = (F.col("epochs") + F.when(F.col("extra") > 0, 1).otherwise(0)).cast("int")
-    rows = taken.filter("taken > 0").withColumn("__pass", F.explode(F.sequence(F.lit(1), passes)))
-    rows = rows.withColumn("text", F.when((F.col("__pass") > F.col("epochs")) & (F.col("extra") < F.col("size")), front).otherwise(F.col("text")))
-    if "n_chars" in docs.columns:
+    names = docs.columns
+    cells = [F.col(c).cast("string") if c != "text" else F.col("text") for c in names]
+    wide = docs.withColumns({"__r1": F.xxhash64(*cells), "__r2": F.xxhash64(F.lit(1), *cells)})
+    sized = wide.groupBy("__r1", "__r2").agg(F.first("source").alias("source"), F.first(word_count()).alias("one"), F.count("*").alias("copies"))
+    sized = sized.withColumn("size", F.col("one") * F.col("copies"))
+    slots = source_slots(source_targets(sized), **options)
+    laid = lay_out(sized, key="__r1")
+    taken = passes(laid, slots).join(laid.filter("size > 0").select("__s", "__n", "start", "__r1", "__r2", "one"), ["__s", "__n", "start"])
+    taken = taken.withColumn("__copy", F.explode(F.sequence(F.lit(0), F.expr("cast((tokens - 1) div one as int)"))))
+    taken = taken.select("__r1", "__r2", "position", "epoch", "__copy", "one", F.least(F.col("one"), F.col("tokens") - F.col("__copy") * F.col("one")).alias("__take"))
+    rows = wide.dropDuplicates(["__r1", "__r2"]).join(taken, ["__r1", "__r2"])
+    front = F.array_join(F.slice(F.regexp_extract_all("text", F.lit(r"[\x20\x09-\x0D]*[^\x20\x09-\x0D]+"), F.lit(0)), 1, F.col("__take").cast("int")), "")
+    rows = rows.withColumn("text", F.when(F.col("__take") < F.col("one"), front).otherwise(F.col("text")))
+    if "n_chars" in names:
         rows = rows.withColumn("n_chars", F.char_length("text").cast("long"))
-    return rows.select(*docs.columns)
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = rows.repartitionById(parts, F.least(F.floor(F.col("position") * parts), F.lit(parts - 1)).cast("int"))
+    return rows.sortWithinPartitions("position", "__r1", "__r2", "epoch", "__copy").select(*names)
 
 
 def op6_low_discrepancy_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

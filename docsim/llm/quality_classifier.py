@@ -1,7 +1,8 @@
 """Quality by naive Bayes support vectors.
 
-A text is a set of indicators: its words, the shapes of its words (case, the symbols they end on, whether
-they repeat the word before), shapes of two and three words in a row, whether lines repeat, and its length class.
+A text is a set of indicators: its words and pairs of adjacent words, in lower case; beside these n-grams of words the same of
+their shapes (case, the symbols they end on, whether they repeat the word before) up to three in a row, whether
+lines repeat, and its length class.
 Each indicator is scaled by the logarithm of the ratio of its smoothed shares in the two classes; on these a linear
 model with hinge loss is fitted by dual coordinate descent and drawn towards the mean size of its
 weights. Margins become probabilities by a logistic curve fitted on rows that the model did not see.
@@ -18,7 +19,7 @@ from .common import table
 from .kernels import LOWER, U64, PrefixHash, mix64, words
 from .toxicity import sigmoid
 
-DIMS = 1 << 18
+DIMS = 1 << 20
 SMOOTH, C, BLEND, EPOCHS = 1.0, 0.1, 0.9, 12
 FOLDS, HELD_OUT = 4, 2
 _LETTER = np.array([48 <= b < 58 or 65 <= b < 91 or 97 <= b < 123 or b >= 128 for b in range(256)])
@@ -49,6 +50,10 @@ def quality_features(raw: np.ndarray, offsets: np.ndarray, wanted: np.ndarray |
     case = np.where(n_letters == 0, 0, np.where((n_capitals > 1) & (n_small == 0), 1, 2)).astype(U64)
     shape = mix64(ends_on * U64(64) + case * U64(4) + repeats.astype(U64) * U64(2) + U64(1))
     keys, texts = [h, shape], [text, text]
+    if len(h) > 1:
+        same = text[1:] == text[:-1]
+        keys.append(mix64(h[:-1][same] * _K4 + h[1:][same]))
+        texts.append(text[1:][same])
     for span, k in ((1, _K1), (2, _K2)):
         if len(h) > span:
             same = text[span:] == text[:-span]
@@ -147,8 +152,9 @@ def logistic_curve(m: np.ndarray, y: np.ndarray) -> tuple[float, float]:
 def quality_scores(docs: DataFrame, labels: DataFrame, *, columns: list[str] | None = None, max_labels: int = learning.MAX_LABELS) -> DataFrame:
     """``columns`` of ``docs`` (default doc_id) and ``score``, from 0 to 1.
 
-    Learns from labels outside the held-out quarter, from at most ``max_labels`` of them. A null text scores as an
-    empty one. Without labels all scores are 0.5.
+    Learns from labels outside the held-out quarter, from at most ``max_labels`` of them; other labels than 0 and 1 and those
+    of null ids count as none. A null text scores as an empty one, and equal texts score alike. Rows that repeat come out as often;
+    an empty table gives an empty one. A column ``score`` of ``docs`` is replaced. Without labels all scores are 0.5.
     """
     sample = learning.labelled_texts(docs, labels, "quality", ~learning.held_out(FOLDS, HELD_OUT), max_labels)
     places, weights, rest = learning.fit(sample, quality_features, train)

@@ -1,13 +1,17 @@
 """Quality rules with risk-controlled cutoffs, in DataFrame functions alone.
 
-Each rule rejects a document whose measure lies above a cutoff. Cutoffs are learned for each stratum
-(language) from labelled documents: going down a fixed grid from the mildest cutoff, the hypothesis
-"this rule rejects more than ``alpha / rules`` of the good documents" is tested with the exact binomial
-tail at level ``delta / (strata * rules)``, and the walk stops at the first cutoff that does not
-reject it. The order is fixed in advance, so the grid itself costs no correction; rules and strata
-are corrected for by Bonferroni. With probability ``1 - delta`` at least, no stratum loses more
-than ``alpha`` of its good documents to the learned rules. A stratum with too few labels
-to prove this for any cutoff gets none, so it rejects nothing there.
+Each rule rejects a document whose measure lies above a cutoff. Cutoffs are learned for each stratum (language), and for all
+together, from labelled documents, which a hash of the id deals into two parts. On the first part every rule gets a series of
+cutoffs that reject more and more of the good documents, TOLERATED of them at most; step s takes the s-th cutoff of every rule.
+On the other part the steps are tested in turn, from the mildest on: the hypothesis "the rules of this step together reject more
+than ``alpha`` of the good documents" has to be rejected by the exact binomial tail at level ``delta / (strata + 1)``, and
+the walk stops at the first step where it is not. The order is fixed before these documents are looked at, so the steps of a walk
+cost no correction; strata are corrected for by Bonferroni. Of the steps proven so, each stratum takes the one that tells
+its labelled bad documents from good ones best, the mildest of equals.
+
+With probability ``1 - delta`` at least, no stratum that has a proven step loses more than ``alpha`` of its good documents to the learned
+rules, and neither do all documents together to the common step. A stratum whose labels prove no step takes the common
+one, whose bound holds for all languages together; where that is not proven either, nothing is rejected.
 """
 
 from __future__ import annotations
@@ -21,9 +25,13 @@ from docsim.session import write_scratch
 
 from .common import SPACE_CLASS, table, text_or_empty
 
-ALPHA = 0.05
+ALPHA = 0.03
 DELTA = 0.05
 STEPS = 25
+#: Good documents of the first part that a rule's cutoff rejects at most, in millionths, step by step.
+TOLERATED = (0, 500, 1_000, 2_000, 3_000, 5_000, 7_500, 10_000, 15_000, 20_000)
+#: Documents whose id's MD5 begins with one of these (five of sixteen) find the cutoffs, the others prove them.
+FIRST_PART = "01234"
 #: Rule: (measure over the base counts, mildest cutoff). The grid falls from it to 0 in STEPS quadratic steps.
 RULES = {
     "symbols": ("n_symbols / greatest(word_chars, 1)", 0.5),
@@ -111,40 +119,73 @@ def grid(rule: str) -> list[float]:
     return [top * (1 - i / STEPS) ** 2 for i in range(STEPS)]
 
 
-def learn_cutoffs(good: DataFrame, *, stratum: str = "stratum", alpha: float = ALPHA, delta: float = DELTA) -> DataFrame:
-    """(stratum, rule, cutoff, n_good, n_rejected, tail) from the base counts of labelled good documents.
+def _places() -> list[Column]:
+    """For each rule, how many cutoffs of its grid, mildest first, do not reject the row."""
+    return [sum((F.expr(measure) <= c).cast("int") for c in grid(rule)).alias(f"p_{rule}") for rule, (measure, _) in RULES.items()]
 
-    Rows are first counted by stratum, rule and grid place, so what is tested is a few hundred counts.
+
+def tune_steps(tuning: DataFrame) -> DataFrame:
+    """(common, stratum, step, and g_rule for each rule: how far down its grid the step's cutoff stands, 0 for none).
+
+    ``tuning`` has common, stratum and the places of good documents. Rows are counted by place first, so what follows
+    is a few hundred numbers for each stratum.
     """
-    cells = [
-        F.struct(F.lit(rule).alias("rule"), sum((F.expr(measure) <= c).cast("int") for c in grid(rule)).alias("place"))
-        for rule, (measure, _) in RULES.items()
-    ]  # place: how many cutoffs, mildest first, do not reject the row
-    counted = good.select(F.col(stratum).alias("stratum"), F.explode(F.array(*cells)).alias("c")).groupBy("stratum", "c.rule", "c.place").agg(F.count("*").alias("n"))
-    totals = counted.groupBy("stratum", "rule").agg(F.sum("n").alias("n_good"))
-    steps = F.explode(F.sequence(F.lit(1), F.lit(STEPS)))
-    ladder = totals.withColumn("step", steps)
-    counted = counted.select("stratum", "rule", (F.col("place") + 1).alias("step"), "n")
-    ladder = ladder.join(counted, ["stratum", "rule", "step"], "left")
-    down = Window.partitionBy("stratum", "rule").orderBy("step").rowsBetween(Window.unboundedPreceding, 0)
-    ladder = ladder.withColumn("n_rejected", F.coalesce(F.sum("n").over(down), F.lit(0)))  # rows of place < step
-    level = F.lit(delta / len(RULES)) / F.count(F.when((F.col("step") == 1) & (F.col("rule") == sorted(RULES)[0]), 1)).over(Window.partitionBy())
-    share = alpha / len(RULES)
-    tail = F.when(F.col("n_rejected") > F.col("n_good") * share, F.lit(1.0)).otherwise(binomial_tail(F.col("n_good"), F.col("n_rejected"), share))
-    ladder = ladder.withColumn("tail", tail).withColumn("ok", F.col("tail") <= level)
-    passed = ladder.withColumn("so_far", F.min(F.col("ok").cast("int")).over(down)).filter("so_far = 1")
-    last = passed.groupBy("stratum", "rule").agg(F.max(F.struct("step", "n_good", "n_rejected", "tail")).alias("b"))
-    at = F.coalesce(*[F.when(F.col("rule") == r, F.element_at(F.array(*[F.lit(c) for c in grid(r)]), F.col("b.step"))) for r in RULES])
-    return last.select("stratum", "rule", at.alias("cutoff"), F.col("b.n_good").alias("n_good"), F.col("b.n_rejected").alias("n_rejected"), F.col("b.tail").alias("tail"))
+    cells = F.explode(F.array(*[F.struct(F.lit(r).alias("rule"), F.col(f"p_{r}").alias("place")) for r in RULES])).alias("c")
+    counted = tuning.select("common", "stratum", cells).groupBy("common", "stratum", "c.rule", "c.place").agg(F.count("*").alias("n"))
+    keys = ["common", "stratum", "rule"]
+    ladder = counted.groupBy(*keys).agg(F.sum("n").alias("n_good")).withColumn("g", F.explode(F.sequence(F.lit(1), F.lit(STEPS))))
+    ladder = ladder.join(counted.select(*keys, (F.col("place") + 1).alias("g"), "n"), [*keys, "g"], "left")
+    down = Window.partitionBy(*keys).orderBy("g").rowsBetween(Window.unboundedPreceding, 0)
+    ladder = ladder.withColumn("rejected", F.coalesce(F.sum("n").over(down), F.lit(0)))  # rows of place < g
+    steps = F.explode(F.array(*[F.struct(F.lit(i + 1).alias("step"), F.lit(t).alias("millionths")) for i, t in enumerate(TOLERATED)])).alias("s")
+    ladder = ladder.select("*", steps).withColumn("fits", F.col("rejected") * 1_000_000 <= F.col("n_good") * F.col("s.millionths"))
+    far = [F.coalesce(F.max(F.when((F.col("rule") == r) & F.col("fits"), F.col("g"))), F.lit(0)).alias(f"g_{r}") for r in RULES]
+    return ladder.groupBy("common", "stratum", F.col("s.step").alias("step")).agg(*far)
+
+
+def learn_cutoffs(labelled: DataFrame, *, alpha: float = ALPHA, delta: float = DELTA) -> DataFrame:
+    """(common, stratum, step, n_good, n_rejected, tail, n_bad, bad_rejected, c_rule for each rule) of the step that each stratum takes.
+
+    ``labelled`` has doc_id, stratum, good (boolean) and the base counts. Strata without a proven step have no row.
+    """
+    both = F.explode(F.array(F.lit(False), F.lit(True))).alias("common")
+    first = F.substring(F.md5(F.col("doc_id").cast("string")), 1, 1).isin(list(FIRST_PART))
+    rows = labelled.select(both, "stratum", "good", first.alias("tunes"), *_places()).withColumn("stratum", F.when(F.col("common"), F.lit("")).otherwise(F.col("stratum")))
+    steps = tune_steps(rows.filter("good and tunes"))
+    per = steps.groupBy("common", "stratum").agg(F.sort_array(F.collect_list(F.struct("step", *[f"g_{r}" for r in RULES]))).alias("steps"))  # TOLERATED elements
+    hit = lambda s: F.array_contains(F.array(*[F.col(f"p_{r}") < s[f"g_{r}"] for r in RULES]), True)
+    met = rows.join(per, ["common", "stratum"]).withColumn("first", F.size(F.filter("steps", lambda s: ~hit(s))) + 1)  # the first step that rejects the row
+    counted = met.groupBy("common", "stratum", "first").agg(
+        F.count(F.when(F.col("good") & ~F.col("tunes"), 1)).alias("test"), F.count(F.when(F.col("good"), 1)).alias("good"), F.count(F.when(~F.col("good"), 1)).alias("bad")
+    )
+    keys = ["common", "stratum"]
+    totals = counted.groupBy(*keys).agg(F.sum("test").alias("n_good"), F.sum("good").alias("all_good"), F.sum("bad").alias("n_bad"))
+    walk = steps.join(totals, keys).join(counted.withColumnRenamed("first", "step"), [*keys, "step"], "left")
+    down = Window.partitionBy(*keys).orderBy("step").rowsBetween(Window.unboundedPreceding, 0)
+    upto = lambda c: F.coalesce(F.sum(c).over(down), F.lit(0))
+    walk = walk.withColumns({"n_rejected": upto("test"), "good_rejected": upto("good"), "bad_rejected": upto("bad")})
+    level = F.lit(delta) / F.count(F.when(F.col("step") == 1, 1)).over(Window.partitionBy())
+    tail = F.when(F.col("n_rejected") > F.col("n_good") * alpha, F.lit(1.0)).otherwise(binomial_tail(F.col("n_good"), F.col("n_rejected"), alpha))
+    walk = walk.withColumn("tail", tail).withColumn("level", level)
+    proven = walk.withColumn("proven", F.min((F.col("tail") <= F.col("level")).cast("int")).over(down)).filter("proven = 1")
+    # bad_rejected / n_bad - good_rejected / all_good in whole numbers
+    wide = lambda c: F.col(c).cast("decimal(19,0)")
+    gain = wide("bad_rejected") * wide("all_good") - wide("good_rejected") * wide("n_bad")
+    best = proven.groupBy(*keys).agg(F.max(F.struct(gain.alias("gain"), (-F.col("step")).alias("mild"), "n_good", "n_rejected", "tail", "n_bad", "bad_rejected", *[f"g_{r}" for r in RULES])).alias("b"))
+    cutoff = lambda r: F.get(F.array(*[F.lit(c) for c in grid(r)]), F.col(f"b.g_{r}") - 1).alias(f"c_{r}")
+    return best.select(*keys, (-F.col("b.mild")).alias("step"), "b.n_good", "b.n_rejected", "b.tail", "b.n_bad", "b.bad_rejected", *[cutoff(r) for r in RULES])
 
 
 def apply_cutoffs(counts: DataFrame, cutoffs: DataFrame, stratum: Column) -> DataFrame:
-    """Adds ``base_failed``, ``failed_rules`` and ``kept``. Cutoffs are one row for each stratum, so they are joined as one row each."""
-    per = cutoffs.groupBy("stratum").agg(*[F.min(F.when(F.col("rule") == r, F.col("cutoff"))).alias(f"__c_{r}") for r in RULES])
-    joined = counts.withColumn("__s", stratum).join(per.withColumnRenamed("stratum", "__p"), F.col("__s") == F.col("__p"), "left")
-    fails = F.array_compact(F.array(*[F.when(F.expr(m) > F.col(f"__c_{r}"), F.lit(r)) for r, (m, _) in RULES.items()]))
+    """Adds ``base_failed``, ``failed_rules`` and ``kept``. ``cutoffs`` has a row for each language and one for all."""
+    names = [f"c_{r}" for r in RULES]
+    own = cutoffs.filter("not common").select(F.col("stratum").alias("__p"), F.lit(True).alias("__own"), *[F.col(c).alias(f"__{c}") for c in names])
+    common = cutoffs.filter("common").agg(*[F.max(c).alias(f"__all_{c}") for c in names])  # one row, of nulls where nothing is proven
+    joined = counts.withColumn("__s", stratum).join(own, F.col("__s") == F.col("__p"), "left").crossJoin(F.broadcast(common))
+    limit = lambda r: F.when(F.col("__own"), F.col(f"__c_{r}")).otherwise(F.col(f"__all_c_{r}"))
+    fails = F.array_compact(F.array(*[F.when(F.expr(m) > limit(r), F.lit(r)) for r, (m, _) in RULES.items()]))
     out = joined.withColumn("base_failed", base_failed()).withColumn("failed_rules", fails)
-    return out.withColumn("kept", ~F.col("base_failed") & (F.size("failed_rules") == 0)).drop("__s", "__p", *[f"__c_{r}" for r in RULES])
+    return out.withColumn("kept", ~F.col("base_failed") & (F.size("failed_rules") == 0)).drop("__s", "__p", "__own", *[f"__{c}" for c in names], *[f"__all_{c}" for c in names])
 
 
 def stratum_of(lang: str = "lang") -> Column:
@@ -154,15 +195,15 @@ def stratum_of(lang: str = "lang") -> Column:
 def filter_by_rules(docs: DataFrame, labels: DataFrame, *, alpha: float = ALPHA, delta: float = DELTA) -> DataFrame:
     """Base counts and verdict for each row of ``docs`` (``doc_id``, ``text``, ``lang``).
 
-    ``labels`` has ``doc_id`` and ``quality``; a null or other quality than 1 is not good. Null ids meet no label;
-    a null language is a stratum of its own. Without labels only the base rules reject. Repeated
-    rows get the same verdict. Every good label is used: the counts, narrow without their text, are written
+    ``labels`` has ``doc_id`` and ``quality``: 1 is good, 0 is bad, others and null ids count as no label, and an id that is
+    labelled both ways is good. A null language is a stratum of its own. Without labels only the base rules reject. Repeated
+    rows get the same verdict. Every label is used: the counts, narrow without their text, are written
     once, met with the labels by id for learning and read again for the verdict.
     """
-    chosen = labels.filter("quality = 1 and doc_id is not null").select("doc_id").distinct()
+    chosen = labels.filter("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg((F.max("quality") == 1).alias("good"))
     counts = write_scratch(base_counts(docs), "rule_counts")
-    good = counts.join(chosen, "doc_id", "left_semi").withColumn("stratum", stratum_of())
-    cutoffs = learn_cutoffs(good, alpha=alpha, delta=delta)
+    labelled = counts.drop("good").join(chosen, "doc_id").withColumn("stratum", stratum_of())
+    cutoffs = write_scratch(learn_cutoffs(labelled, alpha=alpha, delta=delta), "cutoffs")
     return apply_cutoffs(counts, F.broadcast(cutoffs), stratum_of())
 
 

@@ -75,8 +75,8 @@ def walk_ring(counts: np.ndarray, owners: np.ndarray, quota: np.ndarray) -> pd.D
     return pd.DataFrame(runs, columns=["cell", "first", "n", "shard", "slot0"]).astype("int64")
 
 
-def key_hash(key: Column, seed: int = 0) -> Column:
-    return F.shiftrightunsigned(F.xxhash64(F.lit(seed), key), 1)
+def key_hash(*key: Column, seed: int = 0) -> Column:
+    return F.shiftrightunsigned(F.xxhash64(F.lit(seed), *key), 1)
 
 
 def assign_shards(
@@ -91,8 +91,8 @@ def assign_shards(
 ) -> DataFrame:
     """``df`` with ``shard`` (0 to n_shards - 1) and ``slot`` (gapless from 0 within a shard).
 
-    Rows in: any, with the column ``key``; null is a key like another. Equal keys share a
-    cell and are ordered by ``ties``. Own columns take the names of equal ones of ``df``.
+    Rows in: any, with the column ``key``; null is a key like another. The hash is of the key and of
+    ``ties``, so rows that repeat a key (or a null one) but differ in these spread over the ring; rows equal in all of them share a cell. Own columns take the names of equal ones of ``df``.
     An empty table gives an empty table. One narrow pass counts cells (a count for each
     cell and task is shuffled), the other ranks rows within cells: keys spread evenly over
     the cells, whatever sources or texts repeat. Carry no wide columns through it.
@@ -101,7 +101,7 @@ def assign_shards(
         raise ValueError("n_shards and vnodes start at 1, ring_bits goes from 1 to 20")
     spark = df.sparkSession
     df = df.drop("shard", "slot")
-    hashed = df.withColumn("__h", key_hash(F.col(key)))
+    hashed = df.withColumn("__h", key_hash(F.col(key), *[F.col(c) for c in ties]))
     cell = F.shiftright("__h", 63 - ring_bits)
     counted = hashed.groupBy(cell.alias("c")).count().toPandas()
     counts = np.zeros(1 << ring_bits, np.int64)

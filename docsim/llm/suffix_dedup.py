@@ -8,7 +8,8 @@ adjacent ones. Two equal strings of ``width`` bytes hold the same anchor at the
 
 1. Anchors, with the hash of the bytes around them, are dealt out by the hash of their seed.
    Where the whole surroundings (``width - seed`` bytes before, ``width`` after) are equal, the smallest
-   document covers the others in full.
+   document covers the others in full. Within a task that is checked against the bytes at once; what meets later is joined to
+   runs, and a run is removed only if a 128-bit digest of its bytes is that of the bytes that cover it.
 2. Anchors with equal seeds but other surroundings (the ends of repeated passages) fetch their bytes. Their
    suffixes are sorted by a mergesort that compares two of them by binary search over prefix
    polynomial hashes, so in logarithmic time; adjacent common lengths are checked against the bytes
@@ -42,6 +43,7 @@ SEED = 20
 BUCKET_BYTES = 8 << 20
 FLUSH_ANCHORS = 1 << 18
 FLUSH_BYTES = 12 << 20
+CHECKED_AT_ONCE = 1 << 15
 _LOW48 = U64((1 << 48) - 1)
 
 
@@ -93,34 +95,53 @@ def _bucket_of(h: np.ndarray, n: int) -> np.ndarray:
     return (((h >> U64(32)) * U64(n)) >> U64(32)).astype(np.int64)
 
 
+def surroundings(raw: np.ndarray, where: np.ndarray, l: np.ndarray, r: np.ndarray, left: int, width: int) -> np.ndarray:
+    """The bytes from ``left`` before to ``width`` after each place, 0 beyond the l and r that belong to its text."""
+    padded = np.concatenate([np.zeros(left, np.uint8), raw, np.zeros(width, np.uint8)])
+    out = np.lib.stride_tricks.sliding_window_view(padded, left + width)[where].copy()
+    col = np.arange(left + width)
+    out[(col < (left - l)[:, None]) | (col >= (left + r)[:, None])] = 0
+    return out
+
+
+def same_surroundings(raw: np.ndarray, i: np.ndarray, j: np.ndarray, where: np.ndarray, l: np.ndarray, r: np.ndarray, left: int, width: int) -> np.ndarray:
+    """Whether anchors i and j have the same bytes around them, in parts of bounded memory."""
+    ok = (l[i] == l[j]) & (r[i] == r[j])
+    for at in range(0, len(i), CHECKED_AT_ONCE):
+        x, y = i[at : at + CHECKED_AT_ONCE], j[at : at + CHECKED_AT_ONCE]
+        a, b = (surroundings(raw, where[k], l[k], r[k], left, width) for k in (x, y))
+        ok[at : at + CHECKED_AT_ONCE] &= (a == b).all(axis=1)
+    return ok
+
+
 def _anchor_task(n_buckets: int, width: int, seed: int):
     """Documents in; anchors by seed hash, and spans that an earlier document of the same task covers, by document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, ...]] = []
-        spans: list[tuple[np.ndarray, ...]] = []
-        n = 0
+        raws: list[np.ndarray] = []
+        n = base = 0
 
         def flush():
-            nonlocal held, spans, n
+            nonlocal held, raws, n, base
             rows = []
             if n:
-                h, c, ids, keys, p = (np.concatenate(x) for x in zip(*held, strict=True))
+                h, c, ids, keys, p, l, r, where = (np.concatenate(x) for x in zip(*held, strict=True))
                 order = np.lexsort((ids, c, h))
                 sh, sc, sid = h[order], c[order], ids[order]
                 new = np.concatenate([[True], (sh[1:] != sh[:-1]) | (sc[1:] != sc[:-1])])
-                least = sid[new][np.cumsum(new) - 1]
+                lead = order[new][np.cumsum(new) - 1]
+                at = np.flatnonzero(sid > ids[lead])
+                at = at[same_surroundings(np.concatenate(raws), order[at], lead[at], where, l, r, width - seed, width)]
                 late = np.zeros(len(h), bool)
-                late[order] = sid > least
-                spans.append(merge_spans(keys[late], np.maximum(p[late] - (width - seed), 0), p[late] + width))
+                late[order[at]] = True
+                k, a, b = merge_spans(keys[late], np.maximum(p[late] - (width - seed), 0), p[late] + width)
                 keep = ~late
                 h, c, ids, keys, p = h[keep], c[keep], ids[keep], keys[keep], p[keep]
                 low = h & _LOW48
                 rows += blobs.split("a", _bucket_of(h, n_buckets), (low & U64(0xFFFFFFFF)).astype(np.uint32), (low >> U64(32)).astype(np.uint16), c, ids, keys, p.astype(np.uint32))
-            if spans:
-                k, a, b = (np.concatenate(x) for x in zip(*spans, strict=True))
                 rows += blobs.split("m", (k % U64(n_buckets)).astype(np.int64), k, a.astype(np.uint32), b.astype(np.uint32))
-            held, spans, n = [], [], 0
+            held, raws, n, base = [], [], 0, 0
             return blobs.emit(rows)
 
         for batch in batches:
@@ -132,8 +153,10 @@ def _anchor_task(n_buckets: int, width: int, seed: int):
                 ids = part.column("doc_id").to_numpy(zero_copy_only=False)
                 a = find_anchors(raw, offsets, width, seed)
                 keys = row_keys(raw, offsets, ids, a["ph"])
-                held.append((a["h"], a["c"], ids[a["text"]], keys[a["text"]], a["p"]))
+                held.append((a["h"], a["c"], ids[a["text"]], keys[a["text"]], a["p"], a["l"], a["r"], a["p"] + offsets[a["text"]] + base))
+                raws.append(raw)
                 n += len(a["h"])
+                base += len(raw)
                 if n >= FLUSH_ANCHORS:
                     yield from flush()
         yield from flush()
@@ -142,7 +165,7 @@ def _anchor_task(n_buckets: int, width: int, seed: int):
 
 
 def _match_bucket(n_buckets: int, width: int, seed: int):
-    """Anchors of one bucket in; spans covered in full, and anchors whose bytes have to be compared."""
+    """Anchors of one bucket in; runs that seem covered in full, to be checked, and anchors whose bytes have to be compared."""
 
     def run(bucket: int, got: dict[str, list[bytes]]) -> Iterator[pa.RecordBatch]:
         rows = [("m", bucket, b) for b in got.get("m", [])]
@@ -154,12 +177,17 @@ def _match_bucket(n_buckets: int, width: int, seed: int):
             new_group = np.concatenate([[True], h[1:] != h[:-1]])
             new_class = new_group | np.concatenate([[True], c[1:] != c[:-1]])
             group, klass = np.cumsum(new_group) - 1, np.cumsum(new_class) - 1
-            least = ids[new_class]
+            least, lead = ids[new_class], np.flatnonzero(new_class)
             full = ids > least[klass]
-            k, a = keys[full], np.maximum(p[full] - (width - seed), 0)
-            back = np.lexsort((a, k))
-            k, a, b = merge_spans(k[back], a[back], p[full][back] + width)
-            rows += blobs.split("m", (k % U64(n_buckets)).astype(np.int64), k, a.astype(np.uint32), b.astype(np.uint32))
+            k, start, by = keys[full], np.maximum(p[full] - (width - seed), 0), lead[klass[full]]
+            k0, shift = keys[by], p[full] - p[by]
+            back = np.lexsort((start, shift, k0, k))
+            k, k0, shift, start, end = k[back], k0[back], shift[back], start[back], p[full][back] + width
+            run_of = np.cumsum(np.concatenate([[False], (k[1:] != k[:-1]) | (k0[1:] != k0[:-1]) | (shift[1:] != shift[:-1])])) if len(k) else np.zeros(0, np.int64)
+            first = segments(run_of)
+            run_of, start, end = merge_spans(run_of, start, end)
+            k, k0, shift = k[first][run_of], k0[first][run_of], shift[first][run_of]
+            rows += blobs.split("v", (k0 % U64(n_buckets)).astype(np.int64), k0, start - shift, k, start, end)
             at = np.flatnonzero(new_group)
             classes = np.bincount(group[new_class], minlength=len(at))
             low, high = np.minimum.reduceat(ids, at), np.maximum.reduceat(least[klass], at)
@@ -212,27 +240,36 @@ def _one_chunk(t: pa.Table, name: str) -> pa.Array:
     return c if isinstance(c, pa.Array) else pa.concat_arrays(c.chunks)
 
 
-def _context_bucket(width: int, seed: int):
-    """Texts and open anchors of one bucket in; the bytes around each anchor, by the anchor's own bucket."""
+def digest(x: np.ndarray) -> bytes:
+    return hashlib.blake2b(x, digest_size=16).digest()
+
+
+def _context_bucket(n_buckets: int, width: int, seed: int):
+    """Texts, open anchors and runs to check of one bucket in; the bytes around each anchor, by the anchor's own bucket, and digests of what covers a run, by the run's document."""
     left = width - seed
 
     def run(bucket: int, got: dict[str, list[bytes]]) -> Iterator[pa.RecordBatch]:
-        if "d" not in got or "t" not in got:
+        if "t" not in got or not ("d" in got or "v" in got):
             return
-        h, home, ids, keys, p = blobs.gather(got["d"], ())
         texts = blobs.unpack_rows(got["t"])
         raw, offsets = text_buffer(_one_chunk(texts, "text"))
         own = _one_chunk(texts, "__key").to_numpy().view(U64)
         first, at = np.unique(own, return_index=True)
-        doc = at[np.searchsorted(first, keys)]
-        begin, end = offsets[doc], offsets[doc + 1]
-        where = begin + p
-        l, r = np.minimum(left, where - begin), np.minimum(width, end - where)
-        padded = np.concatenate([np.zeros(left, np.uint8), raw, np.zeros(width, np.uint8)])
-        ctx = np.lib.stride_tricks.sliding_window_view(padded, left + width)[where].copy()
-        col = np.arange(left + width)
-        ctx[(col < (left - l)[:, None]) | (col >= (left + r)[:, None])] = 0
-        yield from blobs.emit(blobs.split("c", home.astype(np.int64), h, ids, keys, p, l.astype(np.uint8), r.astype(np.uint8), ctx))
+        if "v" in got:
+            k0, a0, k, a, b = blobs.gather(got["v"], ())
+            doc = at[np.searchsorted(first, k0)]
+            stop = np.minimum(offsets[doc] + a0 + (b - a), offsets[doc + 1])
+            begin = offsets[doc] + np.maximum(a0, 0)
+            made = b"".join(digest(raw[x:y]) for x, y in zip(begin.tolist(), stop.tolist(), strict=True))
+            yield from blobs.emit(blobs.split("w", (k % U64(n_buckets)).astype(np.int64), k, a, stop - begin, np.frombuffer(made, np.uint8).reshape(-1, 16)))
+        if "d" in got:
+            h, home, ids, keys, p = blobs.gather(got["d"], ())
+            doc = at[np.searchsorted(first, keys)]
+            begin, end = offsets[doc], offsets[doc + 1]
+            where = begin + p
+            l, r = np.minimum(left, where - begin), np.minimum(width, end - where)
+            ctx = surroundings(raw, where, l, r, left, width)
+            yield from blobs.emit(blobs.split("c", home.astype(np.int64), h, ids, keys, p, l.astype(np.uint8), r.astype(np.uint8), ctx))
 
     return run
 
@@ -383,6 +420,9 @@ def _sort_bucket(n_buckets: int, width: int, seed: int):
     left = width - seed
 
     def run(bucket: int, got: dict[str, list[bytes]]) -> Iterator[pa.RecordBatch]:
+        yield from blobs.emit([("w", bucket, x) for x in got.get("w", [])])  # on its way to the documents
+        if "c" not in got:
+            return
         h, ids, keys, p, l, r, ctx = blobs.gather(got["c"], ())
         order = np.lexsort((p, keys, ids, h))
         h, ids, keys, p, l, r, ctx = (x[order] for x in (h, ids, keys, p.astype(np.int64), l.astype(np.int64), r.astype(np.int64), ctx))
@@ -407,6 +447,13 @@ def _cut_bucket(schema: pa.Schema, kept_text: bool):
         own = _one_chunk(rows, "__key").to_numpy().view(U64)
         k, a, b = blobs.gather(got.get("m", []), ("u8", "u4", "u4"))
         first, inverse = np.unique(own, return_inverse=True)
+        if "w" in got:
+            wk, wa, wn, said = blobs.gather(got["w"], ())
+            one = np.unique(own, return_index=True)[1][np.searchsorted(first, wk)]
+            begin = offsets[one] + wa
+            true = np.array([digest(raw[x : x + n]) == d.tobytes() for x, n, d in zip(begin.tolist(), wn.tolist(), said, strict=True)], bool)
+            true &= begin + wn <= offsets[one + 1]
+            k, a, b = (np.concatenate([x, y[true].astype(x.dtype)]) for x, y in ((k, wk), (a, wa), (b, wa + wn)))
         doc_order = np.argsort(inverse, kind="stable")
         copies = np.diff(np.concatenate([segments(inverse[doc_order]), [len(inverse)]]))
         begin_of = np.cumsum(copies) - copies
@@ -454,7 +501,8 @@ def remove_repeats(docs: DataFrame, *, width: int = WIDTH, seed: int = SEED, kep
     Rows need ``doc_id`` (long) and ``text``; other columns pass through, but for equal names as
     those added. A null text is empty; an empty text or one shorter than ``width`` bytes loses
     nothing; a row with null doc_id neither covers nor is covered; rows with equal doc_id do
-    not cover each other; an empty table gives an empty one. With ``kept_text`` the column ``text``
+    not cover each other; an empty table gives an empty one. Bytes go only where they were found equal to bytes of the covering
+    document, by comparison or by a 128-bit digest; if a polynomial hash lied, they stay. With ``kept_text`` the column ``text``
     holds what is left, without the bytes of characters that a cut split.
     """
     if not 1 <= seed < width <= 200:
@@ -467,8 +515,8 @@ def remove_repeats(docs: DataFrame, *, width: int = WIDTH, seed: int = SEED, kep
     base = docs.select("doc_id", "text")
     anchors = base.mapInArrow(tidy(_anchor_task(n_buckets, width, seed)), blobs.SCHEMA)
     matched = write_scratch(blobs.by_bucket(anchors, n_buckets, _match_bucket(n_buckets, width, seed), blobs.SCHEMA), "anchors")
-    open_ = base.mapInArrow(tidy(_text_task(n_buckets, None)), blobs.SCHEMA).union(matched.filter("kind = 'd'"))
-    around = blobs.by_bucket(open_, n_buckets, _context_bucket(width, seed), blobs.SCHEMA)
+    open_ = base.mapInArrow(tidy(_text_task(n_buckets, None)), blobs.SCHEMA).union(matched.filter("kind in ('d', 'v')"))
+    around = blobs.by_bucket(open_, n_buckets, _context_bucket(n_buckets, width, seed), blobs.SCHEMA)
     spans = blobs.by_bucket(around, n_buckets, _sort_bucket(n_buckets, width, seed), blobs.SCHEMA)
     whole = docs if kept_text else base
     texts = whole.mapInArrow(tidy(_text_task(n_buckets, whole.columns)), blobs.SCHEMA)

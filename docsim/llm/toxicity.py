@@ -104,8 +104,10 @@ def ftrl(rows: list[np.ndarray], y: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 def toxicity_scores(docs: DataFrame, labels: DataFrame, *, columns: list[str] | None = None, max_labels: int = learning.MAX_LABELS) -> DataFrame:
     """``columns`` of ``docs`` (default doc_id) and ``score``, from 0 to 1.
 
-    Learns from labels outside the held-out fifth, from at most ``max_labels`` of them. A null text scores as an
-    empty one, which is what the bias gives. Without labels all scores are 0.5.
+    Learns from labels outside the held-out fifth, from at most ``max_labels`` of them; other labels than 0 and 1 and those of
+    null ids count as none. A null text scores as an empty one, which is what the bias gives, and equal texts score alike.
+    Rows that repeat come out as often; an empty table gives an empty one. A column ``score`` of ``docs`` is replaced.
+    Without labels all scores are 0.5.
     """
     sample = learning.labelled_texts(docs, labels, "toxic", ~learning.held_out(FOLDS, HELD_OUT), max_labels)
     places, weights, rest = learning.fit(sample, word_features, ftrl)
@@ -114,9 +116,11 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, *, columns: list[str] |
 
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """The rows of ``docs`` whose score is below ``threshold``, with the columns that they had."""
-    names = [c for c in docs.columns if c != "score"]
-    return toxicity_scores(docs, labels, columns=names).filter(F.col("score") < threshold).select(*names)
+    """The rows of ``docs`` whose score is below ``threshold``, with the columns that they had, also one named score."""
+    held = {c: f"__kept_{c}" for c in docs.columns if c == "score"}
+    rows = docs.withColumnsRenamed(held)
+    out = toxicity_scores(rows, labels, columns=rows.columns).filter(F.col("score") < threshold).drop("score")
+    return out.withColumnsRenamed({v: k for k, v in held.items()}).select(*docs.columns)
 
 
 def op8_ftrl_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

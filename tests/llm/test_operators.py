@@ -179,12 +179,42 @@ def test_binomial_tail_is_exact(spark):
         assert r["p"] == pytest.approx(want, rel=1e-9)
 
 
+def _measured(spark, rows):
+    """Rows of (doc_id, stratum, good, n_symbols) with plain other counts."""
+    schema = "doc_id long, stratum string, good boolean, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long, n_capitals long, n_shouts long"
+    return spark.createDataFrame([(i, s, g, 100, 500, n, 0, 0, 10, 0, 0) for i, s, g, n in rows], schema)
+
+
 def test_cutoffs_bound_false_rejections(spark):
-    rows = [("en", 100, 500, i % 300 // 299, 0, 0, 10, 0, 0) for i in range(6000)] + [("xx", 100, 500, 0, 0, 0, 10, 0, 0)] * 20
-    good = spark.createDataFrame(rows, "stratum string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long, n_capitals long, n_shouts long")
-    cut = quality_rules.learn_cutoffs(good).collect()
-    assert cut and {r["stratum"] for r in cut} == {"en"}  # too few labels prove nothing
-    assert all(r["n_rejected"] <= r["n_good"] * quality_rules.ALPHA / len(quality_rules.RULES) for r in cut)
+    rows = [(i, "en", True, i % 300 // 299 * 50) for i in range(6000)] + [(i, "xx", True, 0) for i in range(10_000, 10_020)] + [(i, "en", False, 100) for i in range(20_000, 20_500)]
+    cut = {r["stratum"]: r for r in quality_rules.learn_cutoffs(_measured(spark, rows)).collect()}
+    assert set(cut) == {"en", ""}  # twenty labels prove nothing
+    assert all(r["n_rejected"] <= r["n_good"] * quality_rules.ALPHA for r in cut.values())
+    assert 50 / 500 <= cut["en"]["c_symbols"] < 100 / 500  # all bad ones go, and no good one has to
+
+
+def test_cutoffs_equal_a_walk_by_hand(spark):
+    from math import comb
+
+    rng = np.random.default_rng(8)
+    rows = [(i, "en", bool(g), int(n)) for i, (g, n) in enumerate(zip(rng.random(3000) < 0.8, rng.integers(0, 60, 3000), strict=True))]
+    rows = [(i, s, g, n if g else n + 30) for i, s, g, n in rows]
+    grid = quality_rules.grid("symbols")
+    part = lambda i: hashlib.md5(str(i).encode()).hexdigest()[0] in quality_rules.FIRST_PART
+    tune, test = ([n / 500 for i, _, g, n in rows if g and part(i) == first] for first in (True, False))
+    good, bad = [n / 500 for _, _, g, n in rows if g], [n / 500 for _, _, g, n in rows if not g]
+    best, a = None, quality_rules.ALPHA
+    for share in quality_rules.TOLERATED:
+        fit = [c for c in grid if sum(x > c for x in tune) * 1_000_000 <= share * len(tune)]
+        c = min(fit) if fit else 9e9
+        k = sum(x > c for x in test)
+        if k > len(test) * a or sum(comb(len(test), j) * a**j * (1 - a) ** (len(test) - j) for j in range(k + 1)) > quality_rules.DELTA / 2:
+            break
+        gain = sum(x > c for x in bad) * len(good) - sum(x > c for x in good) * len(bad)
+        if best is None or gain > best[0]:
+            best = gain, c
+    got = [r for r in quality_rules.learn_cutoffs(_measured(spark, rows)).collect() if not r["common"]]
+    assert len(got) == 1 and got[0]["c_symbols"] == pytest.approx(best[1])
 
 
 def test_rules_on_odd_rows(spark):
@@ -194,12 +224,21 @@ def test_rules_on_odd_rows(spark):
     assert quality_rules.filter_by_rules(odd(spark), labels.limit(0)).filter("not kept and not base_failed").count() == 0
 
 
+def test_rules_reject_junk_in_every_language(spark, data):
+    data = data.replace("sf0.001", "sf0.1")
+    docs = table(spark, data, "documents").select("doc_id", "lang")
+    got = quality_rules.op4_risk_controlled_rules(spark, data).join(docs, "doc_id").join(table(spark, data, "labels"), "doc_id")
+    for r in got.filter("not base_failed").groupBy("lang").agg(F.sum(((F.col("quality") == 0) & ~F.col("kept")).cast("int")).alias("bad"), F.avg(F.when(F.col("quality") == 1, (~F.col("kept")).cast("int"))).alias("good")).collect():
+        assert r["bad"] > 0 and r["good"] <= quality_rules.ALPHA, r
+
+
 def test_rare_language_keeps_all_its_labels(spark):
-    plain = spark.range(24_700).select(F.col("id").alias("doc_id"), F.when(F.col("id") < 700, "xx").otherwise("en").alias("lang"), F.lit("plain words").alias("text"))
-    docs = plain.union(spark.createDataFrame([(30_000, "xx", "### $$$ ***")], plain.schema))
-    labels = plain.select("doc_id", F.lit(1).alias("quality"))  # 655 good ones prove a cutoff of two strata
-    got = quality_rules.filter_by_rules(docs, labels).filter("doc_id = 30000").collect()
-    assert [r["failed_rules"] for r in got] == [["symbols"]]
+    plain = spark.range(24_700).select(F.col("id").alias("doc_id"), F.when(F.col("id") < 700, "xx").otherwise("en").alias("lang"), F.lit("plain words " * 30).alias("text"))
+    junk = spark.range(30_000, 30_050).select(F.col("id").alias("doc_id"), F.lit("xx").alias("lang"), F.lit("### $$$ *** " + "word " * 60).alias("text"))
+    docs = plain.union(junk)
+    labels = plain.select("doc_id", F.lit(1).alias("quality")).union(junk.filter("doc_id % 2 = 0").select("doc_id", F.lit(0)))
+    got = quality_rules.filter_by_rules(docs, labels).filter("doc_id = 30001").collect()
+    assert got[0]["failed_rules"] and not got[0]["kept"]
 
 
 # 5
@@ -253,15 +292,16 @@ def test_mix_meets_targets(spark, data):
         assert 0 <= r["taken"] <= 3 * r["size"]
         taken[source[r["doc_id"]]] += r["taken"]
         target[source[r["doc_id"]]] = r["target"]
-    assert all(abs(taken[s] - t) <= 0.01 * t + 5 for s, t in target.items())
+    assert all(abs(taken[s] - t) <= 1 for s, t in target.items())
     assert sum(target.values()) == pytest.approx(sum(r["size"] for r in rows))
     assert sorted(rows) == sorted(mixing.op6_low_discrepancy_mix(spark, data).collect())
 
 
 @pytest.mark.parametrize(("rows_of", "of_null"), [(10**3, 1), (10**5, 1), (10**7, 100), (10**9, 1), (10**9, 100)])
 def test_rare_sources_meet_their_targets(spark, rows_of, of_null):
+    """Blocks grow with the texts, which here are longer than any, so that the schedule stays short."""
     sized = [(i, "ab"[i % 2], rows_of) for i in range(8)] + [(8, "rare", 60), (9, "rare", 40), (10, None, of_null)]
-    got = mixing.mix(spark.createDataFrame(sized, "doc_id long, source string, size long")).collect()
+    got = mixing.mix(spark.createDataFrame(sized, "doc_id long, source string, size long"), block_tokens=max(mixing.BLOCK_TOKENS, rows_of // 1000)).collect()
     taken = Counter()
     for r in got:
         taken[r["source"]] += r["taken"]
@@ -272,16 +312,44 @@ def test_rare_sources_meet_their_targets(spark, rows_of, of_null):
 def test_schedule_keeps_weights_in_every_stretch(spark):
     sized = spark.createDataFrame([("a", 900), ("b", 900), ("c", 900)], "source string, size long")
     slots = mixing.source_slots(mixing.source_targets(sized), min_slot_bits=10)
-    order = [r["source"] for r in mixing.schedule(slots).orderBy("slot").collect()]
-    assert len(order) == 1024
+    rows = mixing.schedule(slots).orderBy("position").collect()
+    assert len(rows) == 1024
     for at in range(0, 1024, 128):
-        c = Counter(order[at : at + 128])
+        c = Counter(r["source"] for r in rows[at : at + 128])
         assert abs(c["a"] - 128 / 6) < 4 and abs(c["b"] - 128 / 3) < 4
+    for s, tokens in (("a", 450), ("b", 900), ("c", 1350)):
+        own = [r for r in rows if r["source"] == s]
+        assert [r["rank"] for r in own] == list(range(len(own)))
+        assert own[0]["lo"] == 0 and own[-1]["hi"] == tokens and all(x["hi"] == y["lo"] for x, y in zip(own, own[1:], strict=False))
+
+
+def test_documents_come_where_their_slots_stand(spark):
+    """The mix against a walk over the schedule, slot by slot."""
+    sized = [(i, "abc"[i % 3], i % 7 * 5) for i in range(60)]
+    df = spark.createDataFrame(sized, "doc_id long, source string, size long")
+    slots = mixing.source_slots(mixing.source_targets(df))
+    laid = {(r["source"], r["start"]): (r["doc_id"], r["size"]) for r in mixing.lay_out(df).filter("size > 0").collect()}
+    size_of = Counter()
+    for _, s, n in sized:
+        size_of[s] += n
+    taken, first = Counter(), {}
+    for r in mixing.schedule(slots).orderBy("position").collect():
+        for token in range(r["lo"], r["hi"]):
+            at = token % size_of[r["source"]]
+            doc = next(d for (s, b), (d, n) in laid.items() if s == r["source"] and b <= at < b + n)
+            taken[doc] += 1
+            first.setdefault(doc, r["position"])
+    got = mixing.mix(df).collect()
+    assert {r["doc_id"]: r["taken"] for r in got if r["taken"]} == dict(taken)
+    assert {r["doc_id"]: r["first_position"] for r in got if r["taken"]} == first
 
 
 def test_mix_of_odd_rows(spark):
     got = mixing.mixed_rows(odd(spark))
     assert got.columns == odd(spark).columns and got.filter("doc_id in (1, 2, 3)").count() == 0
+    words = sum(len(WORD.findall(t or "")) for _, t in ODD)
+    assert got.select(F.sum(mixing.word_count())).first()[0] == words  # one source takes its own size
+    assert got.filter("doc_id = 8").count() == 2
     assert mixing.mixed_rows(empty(spark)).count() == 0
 
 
