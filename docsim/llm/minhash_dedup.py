@@ -39,7 +39,7 @@ SAMPLES = 1280
 SKETCH_BITS = 5120
 MARGIN = 0.068  # about 4.4 standard deviations of the estimate at 0.75
 NEAREST = (4, None)  # candidates of other components for each class and bucket, step by step; at last all
-BLOCK = 256  # classes of a bucket that meet in one unit of work
+BLOCK = 1024  # classes of a bucket that meet in one unit of work
 _STEP = U64(0x9E3779B97F4A7C15)
 _A = (mix64(np.arange(1, SAMPLES + 1, dtype=U64) * _STEP) >> U64(32)).astype(np.uint32) | np.uint32(1)
 _B = mix64(np.arange(SAMPLES + 1, 2 * SAMPLES + 1, dtype=U64) * _STEP).astype(np.uint32)
