@@ -30,9 +30,11 @@ def _compare(spec: Spec, a: np.ndarray, b: np.ndarray) -> tuple[int, int, int, f
 def twin_similarities(corpus: DataFrame, specs: Sequence[Spec], edits: Sequence[int], *, kind: str = "insert", spread: str = "random", seed: int = 0, token: str = "a ") -> DataFrame:
     """Each document of ``corpus`` (rank, doc_id, bytes, text) against its twins, by each method.
 
-    Twins are made, fingerprinted and compared within one Arrow pass: no join, no text leaves the task.
+    Twins are made, fingerprinted and compared within one Arrow pass: no join, no text leaves the task. Work for a document
+    grows with the grid, not with its bytes, so documents are dealt over tasks first, however few files they come from.
     """
     specs, edits = list(specs), list(edits)
+    tasks = 4 * corpus.sparkSession.sparkContext.defaultParallelism
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -53,7 +55,7 @@ def twin_similarities(corpus: DataFrame, specs: Sequence[Spec], edits: Sequence[
                     kinds = [pa.int32(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32(), pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.float64()]
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=[x.split()[0] for x in TWINS.split(", ")])
 
-    return corpus.select("rank", "doc_id", "bytes", "text").mapInArrow(run, TWINS)
+    return corpus.select("rank", "doc_id", "bytes", "text").repartition(tasks, "doc_id").mapInArrow(run, TWINS)
 
 
 def aver_sim(twins: DataFrame) -> DataFrame:

@@ -486,13 +486,17 @@ _page = r"regexp_replace(regexp_replace(html, '(?is)<script\b.*?</script\s*>|<st
 for _ref, _sign in REFERENCES.items():
     _page = "replace({}, '{}', '{}')".format(_page, _ref, _sign.replace("'", "''"))
 _page = rf"trim(regexp_replace({_page}, '[ \t\n\r\f\x0b]+', ' ', 'g'))"
-for _name, _src, _f in (
-    ("pages", f"SELECT page_id AS doc_id, {_page} AS text FROM pages", lambda spark, d: page_texts(read_table(spark, d, "pages"))),
-    ("conversation", "SELECT conv_id AS doc_id, string_agg(text, chr(10) ORDER BY turn, text) AS text FROM conversations GROUP BY conv_id", lambda spark, d: conversation_texts(read_table(spark, d, "conversations"))),
+_turns = "SELECT conv_id AS doc_id, string_agg(text, chr(10) ORDER BY turn, text) AS text FROM conversations GROUP BY conv_id"
+for _name, _src, _t, _strategy, _f in (
+    ("pages", f"SELECT page_id AS doc_id, {_page} AS text FROM pages", 0.5, "auto", lambda spark, d: page_texts(read_table(spark, d, "pages"))),
+    # whole conversations of the given tables share little, so all that share anything much are told
+    ("conversation", _turns, 0.002, "all", lambda spark, d: conversation_texts(read_table(spark, d, "conversations"))),
 ):
     _s = Sql()
     _p = _s.pairs(_s.signature(_src, "modsample", 20, 25, tag="o"))
-    query(f"{_name}_near_copies", _s.text(f"SELECT doc_a, doc_b, inter, size_a, size_b, sim FROM {_p} WHERE sim >= 0.5"))(lambda spark, d, f=_f: P.similar_pairs(signatures(f(spark, d), "modsample", 20, 25), 0.5))
+    query(f"{_name}_near_copies", _s.text(f"SELECT doc_a, doc_b, inter, size_a, size_b, sim FROM {_p} WHERE sim >= {_t}"))(
+        lambda spark, d, f=_f, t=_t, how=_strategy: P.similar_pairs(signatures(f(spark, d), "modsample", 20, 25), t, strategy=how)
+    )
 
 _s = Sql()
 query("stream_signatures", _s.text(f"SELECT doc_id, fp FROM {_s.signature(DOCUMENTS, 'modsample', 20, 100)}"))(lambda spark, d: _long(incremental.stream_signatures(spark, f"{d}/documents.parquet", Spec("modsample"))))
