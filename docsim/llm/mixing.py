@@ -81,7 +81,8 @@ def ranked(rows: DataFrame, keys: list[str], bucket: str, order: list[str], amou
     """Adds ``name``: the sum of ``amount`` over the rows of the same ``keys`` before a row, by ``bucket``, then ``order``.
 
     Bucket totals are summed along the keys, rows only within their bucket, so that a key with a third of all rows is
-    spread over as many tasks as there are buckets.
+    spread over as many tasks as there are buckets. The join is a merge on the windows' own shuffle: rows that come of an
+    ``explode`` look small to the optimizer, which would broadcast them.
     """
     at = [*keys, bucket]
     totals = rows.groupBy(*at).agg(F.sum(amount).alias("__t"))
@@ -120,7 +121,7 @@ def passes(laid: DataFrame, slots: DataFrame, max_epochs: int = MAX_EPOCHS) -> D
     rank_of = lambda x: F.expr(f"cast((cast(({x}) + 1 as decimal(20,0)) * __slots + __tokens - 1) div __tokens - 1 as bigint)")
     last = "least(at + size, __tokens) - 1"
     pieces = rows.select("__s", "__n", "start", "size", "epoch", "at", F.explode(F.sequence(rank_of("at"), rank_of(last))).alias("rank"))
-    met = pieces.join(schedule(slots).drop("source"), ["__s", "__n", "rank"])
+    met = pieces.join(schedule(slots).drop("source").hint("merge"), ["__s", "__n", "rank"])
     tokens = F.greatest(F.least(F.col("hi"), F.col("at") + F.col("size")) - F.greatest(F.col("lo"), F.col("at")), F.lit(0))
     met = met.withColumn("tokens", tokens).filter("tokens > 0")
     return met.groupBy("__s", "__n", "start", "epoch").agg(F.sum("tokens").alias("tokens"), F.min_by("position", "rank").alias("position"))
