@@ -1,7 +1,8 @@
 """The corpus pipeline: toxicity, near duplicates, repeated passages, source mix, tokens.
 
 ``STAGES`` lists (name, function); each function takes (spark, docs, sf_dir) and returns what the next one
-reads as ``docs``. All but the last return the columns of ``documents``.
+reads as ``docs``. All but the last return the columns of ``documents``. Every stage takes null and empty texts, null and repeated
+ids, rows that repeat and empty tables as the operator that it calls does; what that comes to is said at each.
 """
 
 from __future__ import annotations
@@ -19,33 +20,48 @@ from docsim.session import drop_scratch, ship_package, write_scratch
 
 
 def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the toxicity scorer, learned from these documents' labels, puts below one half."""
+    """Documents that the toxicity scorer, learned from these documents' labels, puts below one half.
+
+    A null text is scored as an empty one, by the bias alone; equal texts stay or go together, and so do rows that repeat.
+    """
     ship_package(spark)
     return drop_toxic(docs, table(spark, sf_dir, "labels"))
 
 
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document of smallest doc_id of each group of near duplicates. Rows without doc_id stay."""
+    """The document of smallest doc_id of each group of near duplicates.
+
+    Rows without doc_id stay, as do null and empty texts, which are like nothing. Rows that repeat an id are one document: all
+    stay or all go.
+    """
     ship_package(spark)
     gone = near_duplicates(docs).filter(~F.col("kept")).select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
 
 
 def cut_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document without the strings of 50 bytes that a smaller doc_id holds too; a document may end up empty."""
+    """Every document without the strings of 50 bytes that a smaller doc_id holds too; a document may end up empty.
+
+    A null text comes out as an empty one. Rows without doc_id lose nothing, and rows of one id do not cut each other. Where a cut
+    splits a character, its other bytes go too.
+    """
     ship_package(spark)
     cut = remove_repeats(docs, kept_text=True)
     return cut.withColumn("n_chars", F.char_length("text").cast("long")).select(*docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The mix's rows: a document comes once for each pass over it."""
+    """The mix's rows in mix order: a document comes once for each pass over it.
+
+    Documents without words (null, empty or white texts) have nothing to take and go; a null source is a source of its own; rows
+    that repeat are taken each.
+    """
     ship_package(spark)
     return mixed_rows(docs)
 
 
 def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token ids of each row, with the digest of the text that they decode to."""
+    """Token ids of each row, with the digest of the text that they decode to. A null or empty text has none; every row comes out."""
     ship_package(spark)
     coded = encode_texts(docs.select("doc_id", "lang", "source", "text"))
     return coded.select("doc_id", "lang", "source", "n_tokens", "ids", F.sha2("decoded", 256).alias("decoded_sha256"))
