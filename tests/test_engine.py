@@ -128,10 +128,12 @@ def test_curves_behave_as_reported(spark, data):
     assert rmse["minhash", 10] > rmse["minhash", 100] and rmse["chunkmin", 1000] > rmse["chunkmin", 100]
 
 
-def test_plan_shuffles_fingerprints_and_reads_two_columns(spark, data):
-    plan = P.similar_pairs(signatures(documents(spark, data, min_bytes=600), "modsample"), 0.7)._jdf.queryExecution().toString()
+def test_plans_read_two_columns_and_join_on_fingerprints(spark, data):
+    sigs = signatures(documents(spark, data, min_bytes=600), "modsample")
+    plan = sigs._jdf.queryExecution().toString()
     assert "GreaterThanOrEqual(n_chars,150)]" in plan and "ReadSchema: struct<doc_id:bigint,text:string,n_chars:bigint>" in plan
-    assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+    plan = P.similar_pairs(sigs, 0.7)._jdf.queryExecution().toString()
+    assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan and "MapInArrow" not in plan
 
 
 def test_entry_registers_all(spark):
