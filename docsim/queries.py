@@ -54,7 +54,12 @@ def _register_signatures() -> None:
     for n in (100, 10):
         s = Sql()
         sql = s.text(f"SELECT doc_id, pos::INT AS pos, val AS fp FROM {s.signature(DOCUMENTS, 'minhash', 20, n)}")
-        query(f"sig_minhash_w20_n{n}", sql)(lambda spark, d, n=n: _sigs(spark, d, "minhash", n).select("doc_id", F.posexplode("sig").alias("pos", "fp")))
+        query(
+            f"sig_minhash_w20_n{n}",
+            sql,
+        )(
+            lambda spark, d, n=n: _sigs(spark, d, "minhash", n).select("doc_id", F.posexplode("sig").alias("pos", "fp"))
+        )
     for family, n in (("independent", 84), ("remix", 100)):
         query(f"sig_minhash_{family}_n{n}")(lambda spark, d, n=n, f=family: _sigs(spark, d, "minhash", n, family=f).select("doc_id", F.posexplode("sig").alias("pos", "fp")))
 
@@ -91,15 +96,35 @@ for _k in (5, 6, 10):
     _sql = f"""WITH w AS (SELECT doc_id, list_filter(regexp_split_to_array(text, '[ \\t\\n\\r\\f\\x0b]+'), lambda x: x <> '') AS ws FROM documents),
     g AS (SELECT doc_id, array_to_string(ws[i:i + {_k - 1}], ' ') AS g FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - {_k - 2})) AS i FROM w))
     SELECT doc_id, count(DISTINCT g) AS shingles FROM g GROUP BY doc_id"""
-    query(f"word_shingles_{_k}", _sql)(lambda spark, d, k=_k: word_shingles(documents(spark, d), k).filter("n_windows > 0").select("doc_id", F.col("n_windows").alias("shingles")))
+    query(
+        f"word_shingles_{_k}",
+        _sql,
+    )(
+        lambda spark, d, k=_k: word_shingles(documents(spark, d), k).filter("n_windows > 0").select("doc_id", F.col("n_windows").alias("shingles"))
+    )
 
 _copies = "SELECT doc_id, min(doc_id) OVER (PARTITION BY text) AS copy_id, count(*) OVER (PARTITION BY text) AS members FROM documents"
 query("exact_copies", _copies)(lambda spark, d: exact_copies(documents(spark, d)))
 
 _s = Sql()
-query("chunks_w20_n100", _s.text(f"SELECT doc_id, chunk_no, start, len, hash FROM {_s.chunks(DOCUMENTS, 20, 100)}"))(lambda spark, d: chunks(documents(spark, d)))
-query("method_properties", "SELECT * FROM (VALUES ('modsample', 'variable', true, true), ('bottomk', 'fixed', true, false), ('minhash', 'fixed', true, false), ('chunkmin', 'variable', true, true), ('chunkhash', 'variable', true, true), ('exact', 'variable', true, true)) v(method, signature_size, similarity, containment)")(lambda spark, d: method_properties(spark))
-query("recommend_params", "SELECT round(avg(octet_length(encode(text))), 3) AS mean_bytes, 20 AS w, greatest(1, round(avg(octet_length(encode(text))) / 100))::BIGINT AS rate_n, 100 AS size_n FROM documents")(lambda spark, d: recommend(documents(spark, d)))
+query(
+    "chunks_w20_n100",
+    _s.text(f"SELECT doc_id, chunk_no, start, len, hash FROM {_s.chunks(DOCUMENTS, 20, 100)}"),
+)(
+    lambda spark, d: chunks(documents(spark, d))
+)
+query(
+    "method_properties",
+    "SELECT * FROM (VALUES ('modsample', 'variable', true, true), ('bottomk', 'fixed', true, false), ('minhash', 'fixed', true, false), ('chunkmin', 'variable', true, true), ('chunkhash', 'variable', true, true), ('exact', 'variable', true, true)) v(method, signature_size, similarity, containment)",
+)(
+    lambda spark, d: method_properties(spark)
+)
+query(
+    "recommend_params",
+    "SELECT round(avg(octet_length(encode(text))), 3) AS mean_bytes, 20 AS w, greatest(1, round(avg(octet_length(encode(text))) / 100))::BIGINT AS rate_n, 100 AS size_n FROM documents",
+)(
+    lambda spark, d: recommend(documents(spark, d))
+)
 
 _s = Sql()
 _union = _s.signature(DOCUMENTS, "bottomk", 20, 100)
@@ -157,15 +182,33 @@ _sig = _s.signature(DOCUMENTS, "bottomk", 20, 100)
 _met = _s.pairs(_sig)
 _s.add("both_sets", f"SELECT doc_a, doc_b, fp, count(*) AS c FROM (SELECT doc_a, doc_b, unnest([doc_a, doc_b]) AS doc_id FROM {_met}) JOIN {_sig} USING (doc_id) GROUP BY doc_a, doc_b, fp")
 _s.add("low", "SELECT * FROM both_sets QUALIFY row_number() OVER (PARTITION BY doc_a, doc_b ORDER BY fp) <= 100")
-query("pairs_bottomk_union_70", _s.text("SELECT doc_a, doc_b, round(count(*) FILTER (WHERE c = 2) / count(*), 6) AS sim FROM low GROUP BY doc_a, doc_b HAVING round(count(*) FILTER (WHERE c = 2) / count(*), 6) >= 0.7"))(lambda spark, d: P.bottomk_union_pairs(_sigs(spark, d, "bottomk"), 0.7, n=100))
+query(
+    "pairs_bottomk_union_70",
+    _s.text(
+        "SELECT doc_a, doc_b, round(count(*) FILTER (WHERE c = 2) / count(*), 6) AS sim FROM low GROUP BY doc_a, doc_b"
+        " HAVING round(count(*) FILTER (WHERE c = 2) / count(*), 6) >= 0.7"
+    ),
+)(
+    lambda spark, d: P.bottomk_union_pairs(_sigs(spark, d, "bottomk"), 0.7, n=100)
+)
 
 for _m in ("modsample", "chunkmin"):
     _s = Sql()
     _in = _s.contained(_s.pairs(_s.signature(DOCUMENTS, _m, 20, 100)))
-    query(f"contained_{_m}", _s.text(f"SELECT doc_in, doc_of, inter, size_in, cont FROM {_in} WHERE cont >= 0.7"))(lambda spark, d, m=_m: P.contained_pairs(_sigs(spark, d, m), 0.7, method=m).drop("size_of"))
+    query(
+        f"contained_{_m}",
+        _s.text(f"SELECT doc_in, doc_of, inter, size_in, cont FROM {_in} WHERE cont >= 0.7"),
+    )(
+        lambda spark, d, m=_m: P.contained_pairs(_sigs(spark, d, m), 0.7, method=m).drop("size_of")
+    )
 _s = Sql()
 _in = _s.contained(_s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)))
-query("merged_versions", _s.text(f"SELECT doc_in, doc_of, inter, size_in, size_of, cont, sim FROM {_in} WHERE cont >= 0.7 AND sim < 0.7"))(lambda spark, d: P.merged_versions(_sigs(spark, d, "modsample"), 0.7, method="modsample"))
+query(
+    "merged_versions",
+    _s.text(f"SELECT doc_in, doc_of, inter, size_in, size_of, cont, sim FROM {_in} WHERE cont >= 0.7 AND sim < 0.7"),
+)(
+    lambda spark, d: P.merged_versions(_sigs(spark, d, "modsample"), 0.7, method="modsample")
+)
 
 _s = Sql()
 _a = _s.signature("SELECT -1 - item_id AS doc_id, text FROM benchmark UNION ALL SELECT doc_id, text FROM documents", "exact", 20, 1)
@@ -182,7 +225,12 @@ def benchmark_passages(spark, d):
 _s = Sql()
 _s.research()
 _p = _s.pairs(_s.signature("SELECT doc_id, text FROM research", "modsample", 20, 100, tag="c"))
-query("pairs_brute_force", _s.text(f"SELECT doc_a, doc_b, inter, size_a, size_b, sim FROM {_p} WHERE sim >= 0.001"))(lambda spark, d: P.brute_force_pairs(signatures(corpora.research_corpus(spark, d), "modsample"), 0.001))
+query(
+    "pairs_brute_force",
+    _s.text(f"SELECT doc_a, doc_b, inter, size_a, size_b, sim FROM {_p} WHERE sim >= 0.001"),
+)(
+    lambda spark, d: P.brute_force_pairs(signatures(corpora.research_corpus(spark, d), "modsample"), 0.001)
+)
 
 _s = Sql()
 _cl = _s.clusters(_s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)), 0.7)
@@ -196,8 +244,18 @@ def _kept(spark, d):
     return keep_representative(docs, cluster_signatures(_sigs(spark, d, "modsample"), 0.7), [-F.coalesce("quality", F.lit(-1)), -F.col("n_chars")])
 
 
-query("keep_one", _s.text("").rstrip() + ",\n" + _keep + "\nSELECT doc_id, cluster_id, kept FROM first")(lambda spark, d: _kept(spark, d).select("doc_id", "cluster_id", "kept"))
-query("removed_docs", _s.text("").rstrip() + ",\n" + _keep + "\nSELECT doc_id FROM first WHERE NOT kept")(lambda spark, d: documents(spark, d).select("doc_id").join(_kept(spark, d).filter("kept").select("doc_id"), "doc_id", "left_anti"))
+query(
+    "keep_one",
+    _s.text("").rstrip() + ",\n" + _keep + "\nSELECT doc_id, cluster_id, kept FROM first",
+)(
+    lambda spark, d: _kept(spark, d).select("doc_id", "cluster_id", "kept")
+)
+query(
+    "removed_docs",
+    _s.text("").rstrip() + ",\n" + _keep + "\nSELECT doc_id FROM first WHERE NOT kept",
+)(
+    lambda spark, d: documents(spark, d).select("doc_id").join(_kept(spark, d).filter("kept").select("doc_id"), "doc_id", "left_anti")
+)
 
 query("previous_version", _s.text(f"SELECT doc_id, cluster_id, lag(doc_id) OVER (PARTITION BY cluster_id ORDER BY doc_id) AS previous FROM {_cl}"))(
     lambda spark, d: cluster_signatures(_sigs(spark, d, "modsample"), 0.7).withColumn("previous", F.lag("doc_id").over(Window.partitionBy("cluster_id").orderBy("doc_id")))
@@ -213,11 +271,24 @@ def _ownership(spark, d):
 _s = Sql()
 _p = _s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100))
 _in = _s.contained(_p)
-query("similar_to_doc", _s.text(f"SELECT doc_in AS query_id, doc_of AS doc_id, inter, sim, cont FROM {_in} WHERE doc_in % 50 = 0 AND (sim >= 0.3 OR cont >= 0.3)"))(lambda spark, d: (lambda s: find_similar(s, s.filter(F.col("doc_id") % 50 == 0), 0.3))(_sigs(spark, d, "modsample")))
+query(
+    "similar_to_doc",
+    _s.text(f"SELECT doc_in AS query_id, doc_of AS doc_id, inter, sim, cont FROM {_in} WHERE doc_in % 50 = 0 AND (sim >= 0.3 OR cont >= 0.3)"),
+)(
+    lambda spark, d: (lambda s: find_similar(s, s.filter(F.col("doc_id") % 50 == 0), 0.3))(_sigs(spark, d, "modsample"))
+)
 _s = Sql()
 _cl = _s.clusters(_s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)), 0.3)
 _s.add("own", _owner)
-query("holders_of_doc", _s.text(f"SELECT DISTINCT user_id, doc_id FROM own WHERE doc_id = 7 OR doc_id IN (SELECT doc_id FROM {_cl} WHERE cluster_id = (SELECT cluster_id FROM {_cl} WHERE doc_id = 7))"))(lambda spark, d: holders(cluster_signatures(_sigs(spark, d, "modsample"), 0.3), _ownership(spark, d), 7))
+query(
+    "holders_of_doc",
+    _s.text(
+        f"SELECT DISTINCT user_id, doc_id FROM own WHERE doc_id = 7 OR doc_id IN (SELECT doc_id FROM {_cl}"
+        f" WHERE cluster_id = (SELECT cluster_id FROM {_cl} WHERE doc_id = 7))"
+    ),
+)(
+    lambda spark, d: holders(cluster_signatures(_sigs(spark, d, "modsample"), 0.3), _ownership(spark, d), 7)
+)
 
 query("copy_holders_by_day", """WITH c AS (SELECT doc_id FROM (SELECT doc_id, count(*) OVER (PARTITION BY text) AS n FROM documents) WHERE n > 1)
 SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(DISTINCT user_id) AS users, count(*) AS events FROM events WHERE CAST(json_extract_string(props, '$.k') AS BIGINT) IN (SELECT doc_id FROM c) GROUP BY 1""")(
@@ -246,18 +317,43 @@ query("candidate_work_limited", _work(20))(lambda spark, d: P.candidate_work(_si
 _s = Sql()
 _cut = _s.chunks(DOCUMENTS, 20, 100)
 _p = _s.pairs(_s.signature(DOCUMENTS, "chunkhash", 20, 100))
-query("chunk_alignment", _s.text(f"SELECT doc_a, doc_b, a.start AS start_a, b.start AS start_b, a.len AS len FROM (SELECT doc_a, doc_b FROM {_p} WHERE sim >= 0.7) JOIN {_cut} a ON a.doc_id = doc_a JOIN {_cut} b ON b.doc_id = doc_b AND b.hash = a.hash AND b.len = a.len"))(lambda spark, d: aligned_chunks(chunks(documents(spark, d)), _pairs(spark, d, "chunkhash")))
+query(
+    "chunk_alignment",
+    _s.text(
+        f"SELECT doc_a, doc_b, a.start AS start_a, b.start AS start_b, a.len AS len FROM (SELECT doc_a, doc_b FROM {_p} WHERE sim >= 0.7)"
+        f" JOIN {_cut} a ON a.doc_id = doc_a JOIN {_cut} b ON b.doc_id = doc_b AND b.hash = a.hash AND b.len = a.len"
+    ),
+)(
+    lambda spark, d: aligned_chunks(chunks(documents(spark, d)), _pairs(spark, d, "chunkhash"))
+)
 
 query("verify_levenshtein")(lambda spark, d: distances(_pairs(spark, d, "modsample"), documents(spark, d)))
 query("verify_diff")(lambda spark, d: diff_sizes(_pairs(spark, d, "modsample"), documents(spark, d)))
 query("highlight_pair")(lambda spark, d: highlight(_pairs(spark, d, "modsample"), documents(spark, d)))
 _s = Sql()
 _p, _e = _s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)), _s.pairs(_s.signature(DOCUMENTS, "exact", 20, 1))
-query("verify_exact", _s.text(f"SELECT p.doc_a, p.doc_b, p.sim, e.sim AS exact, coalesce(e.sim >= 0.7, false) AS correct FROM {_p} p LEFT JOIN {_e} e USING (doc_a, doc_b) WHERE p.sim >= 0.7"))(lambda spark, d: verify_pairs(_pairs(spark, d, "modsample"), documents(spark, d), 0.7))
+query(
+    "verify_exact",
+    _s.text(
+        f"SELECT p.doc_a, p.doc_b, p.sim, e.sim AS exact, coalesce(e.sim >= 0.7, false) AS correct FROM {_p} p LEFT"
+        f" JOIN {_e} e USING (doc_a, doc_b) WHERE p.sim >= 0.7"
+    ),
+)(
+    lambda spark, d: verify_pairs(_pairs(spark, d, "modsample"), documents(spark, d), 0.7)
+)
 
 _s = Sql()
 _p = _s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100))
-query("topk_similar", _s.text(f"SELECT doc_id, other, sim, row_number() OVER (PARTITION BY doc_id ORDER BY sim DESC, other)::INT AS place FROM (SELECT doc_a AS doc_id, doc_b AS other, sim FROM {_p} WHERE sim >= 0.05 UNION ALL SELECT doc_b, doc_a, sim FROM {_p} WHERE sim >= 0.05) QUALIFY place <= 3"))(lambda spark, d: P.most_similar(_pairs(spark, d, "modsample", 100, 0.05), 3))
+query(
+    "topk_similar",
+    _s.text(
+        "SELECT doc_id, other, sim, row_number() OVER (PARTITION BY doc_id ORDER BY sim DESC, other)::INT AS place"
+        f" FROM (SELECT doc_a AS doc_id, doc_b AS other, sim FROM {_p} WHERE sim >= 0.05 UNION ALL SELECT doc_b, doc_a, sim FROM {_p}"
+        " WHERE sim >= 0.05) QUALIFY place <= 3"
+    ),
+)(
+    lambda spark, d: P.most_similar(_pairs(spark, d, "modsample", 100, 0.05), 3)
+)
 for _op in ("union", "intersect", "except"):
     _s = Sql()
     _x, _y = _s.pairs(_s.signature(DOCUMENTS, "modsample", 20, 100)), _s.pairs(_s.signature(DOCUMENTS, "bottomk", 20, 100))
@@ -444,7 +540,12 @@ q AS (SELECT count(*) AS pooled, count(*) FILTER (WHERE ok) AS pooled_correct, c
 SELECT method, count(*) AS reported, count(*) FILTER (WHERE ok) AS correct, count(*) FILTER (WHERE NOT ok) AS false_pos, round(count(*) FILTER (WHERE ok) / count(*), 6) AS precision,
 round(count(*) FILTER (WHERE ok) / nullif(any_value(pooled_correct), 0), 6) AS recall_pooled, any_value(pooled) AS pooled, any_value(pooled_correct) AS pooled_correct, any_value(in_all) AS in_all FROM m, q GROUP BY method"""
 for _name, _src, _docs in (("short", _SHORT, corpora.short_collection), ("mid", _MID, corpora.mid_collection)):
-    query(f"threshold_counts_{_name}", _collection_sql(_src, 0.4, _STEP_SQL))(lambda spark, d, f=_docs: evaluate.pairs_by_threshold(write_scratch(_collection_pairs(f(spark, d), 0.4), "found"), STEPS))
+    query(
+        f"threshold_counts_{_name}",
+        _collection_sql(_src, 0.4, _STEP_SQL),
+    )(
+        lambda spark, d, f=_docs: evaluate.pairs_by_threshold(write_scratch(_collection_pairs(f(spark, d), 0.4), "found"), STEPS)
+    )
     query(f"report_{_name}", _collection_sql(_src, 0.7, "", True).rstrip() + _REPORT_SQL)(lambda spark, d, f=_docs: _report(spark, d, f))
     query(f"report_{_name}_by_diff")(lambda spark, d, f=_docs: _report_by_diff(spark, d, f))
     _s = Sql()
@@ -455,7 +556,12 @@ for _name, _src, _docs in (("short", _SHORT, corpora.short_collection), ("mid",
     query(f"sizes_{_name}", _sql)(lambda spark, d, f=_docs: corpora.size_ranks(f(spark, d)))
 _s = Sql()
 _r = _s.research()
-query("sizes_research", _s.text(f"SELECT rank, doc_id, bytes FROM {_r}"))(lambda spark, d: corpora.research_corpus(spark, d).select("rank", "doc_id", "bytes"))
+query(
+    "sizes_research",
+    _s.text(f"SELECT rank, doc_id, bytes FROM {_r}"),
+)(
+    lambda spark, d: corpora.research_corpus(spark, d).select("rank", "doc_id", "bytes")
+)
 
 _QUARTER = "SELECT doc_id * 10 + 1 AS doc_id, text FROM documents UNION ALL SELECT doc_id * 10, substr(text, 1, (length(text) // 4)::BIGINT) FROM documents"
 _s = Sql()
@@ -499,9 +605,24 @@ for _name, _src, _t, _strategy, _f in (
     )
 
 _s = Sql()
-query("stream_signatures", _s.text(f"SELECT doc_id, fp FROM {_s.signature(DOCUMENTS, 'modsample', 20, 100)}"))(lambda spark, d: _long(incremental.stream_signatures(spark, f"{d}/documents.parquet", Spec("modsample"))))
-query("stream_index_probe", _pair_sql("modsample", 100, 0.7))(lambda spark, d: incremental.stream_pairs(spark, f"{d}/documents.parquet", Spec("modsample"), 0.7))
-query("stream_dedupe", "SELECT DISTINCT sha256(text) AS digest FROM documents")(lambda spark, d: incremental.stream_first_arrivals(spark, f"{d}/documents.parquet"))
+query(
+    "stream_signatures",
+    _s.text(f"SELECT doc_id, fp FROM {_s.signature(DOCUMENTS, 'modsample', 20, 100)}"),
+)(
+    lambda spark, d: _long(incremental.stream_signatures(spark, f"{d}/documents.parquet", Spec("modsample")))
+)
+query(
+    "stream_index_probe",
+    _pair_sql("modsample", 100, 0.7),
+)(
+    lambda spark, d: incremental.stream_pairs(spark, f"{d}/documents.parquet", Spec("modsample"), 0.7)
+)
+query(
+    "stream_dedupe",
+    "SELECT DISTINCT sha256(text) AS digest FROM documents",
+)(
+    lambda spark, d: incremental.stream_first_arrivals(spark, f"{d}/documents.parquet")
+)
 for _kind, _sql in (
     ("tumbling", "SELECT date_trunc('hour', ts) AS start, count(*) AS events, count(DISTINCT user_id) AS users FROM events GROUP BY 1"),
     ("sliding", "SELECT date_trunc('hour', ts) - INTERVAL 1 HOUR * k AS start, count(*) AS events FROM events, (VALUES (0), (1)) v(k) GROUP BY 1"),

@@ -55,6 +55,17 @@ def scratch_root(spark: SparkSession) -> str:
 _WRITTEN: dict[str, list[str]] = {}
 
 
+def scratch_path(spark: SparkSession, name: str) -> str:
+    """A new path in the shared scratch folder, cleared with the others."""
+    path = f"{scratch_root(spark)}/docsim-{name}-{uuid.uuid4().hex}"
+    app = spark.sparkContext.applicationId
+    if app not in _WRITTEN:
+        _WRITTEN[app] = []
+        atexit.register(_clear_at_exit, spark, app)
+    _WRITTEN[app].append(path)
+    return path
+
+
 def write_scratch(df: DataFrame, name: str, *, codec: str = "zstd") -> DataFrame:
     """Write ``df`` as Parquet into the shared scratch folder and read it back.
 
@@ -63,12 +74,7 @@ def write_scratch(df: DataFrame, name: str, *, codec: str = "zstd") -> DataFrame
     :func:`clear_scratch`: results are read lazily, so only their user knows when they are done.
     """
     spark = df.sparkSession
-    path = f"{scratch_root(spark)}/docsim-{name}-{uuid.uuid4().hex}"
-    app = spark.sparkContext.applicationId
-    if app not in _WRITTEN:
-        _WRITTEN[app] = []
-        atexit.register(_clear_at_exit, spark, app)
-    _WRITTEN[app].append(path)
+    path = scratch_path(spark, name)
     df.write.option("compression", codec).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

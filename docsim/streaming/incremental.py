@@ -6,15 +6,13 @@ again after a failure overwrites its own rows and no others.
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from docsim.functions.kernels import Spec
 from docsim.operators.pairs import SCORED
 from docsim.operators.signatures import signatures
-from docsim.session import scratch_root
+from docsim.session import scratch_path
 
 
 #: Postings of a batch that are broadcast to the stored index at most; a larger batch meets it by a shuffle.
@@ -23,7 +21,7 @@ EPOCH = 1_000_000_000  # seconds: when the document of id 0 is taken to arrive
 
 
 def _work(spark: SparkSession, name: str) -> str:
-    return f"{scratch_root(spark)}/docsim-stream-{name}-{uuid.uuid4().hex}"
+    return scratch_path(spark, f"stream-{name}")
 
 
 def arrivals(spark: SparkSession, path: str, max_files: int = 1000) -> DataFrame:

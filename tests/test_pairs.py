@@ -222,3 +222,16 @@ def test_minhash_families_equal_plain_python(spark):
                 v ^= int(table[j][raw[p + j]])
             least = min(least, v)
         assert got[i] == least >> 1
+
+
+def test_scratch_is_cleared(spark):
+    from pathlib import Path
+
+    from docsim.session import clear_scratch, drop_scratch, scratch_root, write_scratch
+
+    root = Path(scratch_root(spark).removeprefix("file://"))
+    kept, gone = (write_scratch(spark.range(3), name) for name in ("kept", "gone"))
+    drop_scratch(gone)
+    assert len(list(root.glob("docsim-kept-*"))) == 1 and not list(root.glob("docsim-gone-*")) and kept.count() == 3
+    clear_scratch(spark)
+    assert not list(root.glob("docsim-*"))
