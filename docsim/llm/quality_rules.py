@@ -153,6 +153,7 @@ def learn_cutoffs(labelled: DataFrame, *, alpha: float = ALPHA, delta: float = D
     rows = labelled.select(both, "stratum", "good", first.alias("tunes"), *_places()).withColumn("stratum", F.when(F.col("common"), F.lit("")).otherwise(F.col("stratum")))
     steps = tune_steps(rows.filter("good and tunes"))
     per = steps.groupBy("common", "stratum").agg(F.sort_array(F.collect_list(F.struct("step", *[f"g_{r}" for r in RULES]))).alias("steps"))  # TOLERATED elements
+    per = write_scratch(per, "steps")  # a row for each stratum, of known size: Spark broadcasts it while it is small, so no stratum's rows meet in a task
     hit = lambda s: F.array_contains(F.array(*[F.col(f"p_{r}") < s[f"g_{r}"] for r in RULES]), True)
     met = rows.join(per, ["common", "stratum"]).withColumn("first", F.size(F.filter("steps", lambda s: ~hit(s))) + 1)  # the first step that rejects the row
     counted = met.groupBy("common", "stratum", "first").agg(
@@ -204,7 +205,7 @@ def filter_by_rules(docs: DataFrame, labels: DataFrame, *, alpha: float = ALPHA,
     counts = write_scratch(base_counts(docs), "rule_counts")
     labelled = counts.drop("good").join(chosen, "doc_id").withColumn("stratum", stratum_of())
     cutoffs = write_scratch(learn_cutoffs(labelled, alpha=alpha, delta=delta), "cutoffs")
-    return apply_cutoffs(counts, F.broadcast(cutoffs), stratum_of())
+    return apply_cutoffs(counts, cutoffs, stratum_of())
 
 
 def op4_risk_controlled_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
