@@ -235,3 +235,13 @@ def test_scratch_is_cleared(spark):
     assert len(list(root.glob("docsim-kept-*"))) == 1 and not list(root.glob("docsim-gone-*")) and kept.count() == 3
     clear_scratch(spark)
     assert not list(root.glob("docsim-*"))
+
+
+def test_verified_pairs_are_counted_where_texts_meet(spark):
+    base = letters(60, 3000)
+    docs = spark.createDataFrame([(1, base), (2, base), (3, base[:2700]), (4, letters(61, 500))], SCHEMA)
+    pairs = spark.createDataFrame([(1, 2, 1.0), (1, 3, 0.9), (2, 3, 0.9), (3, 4, 0.7)], "doc_a long, doc_b long, sim double")
+    own = sets_of(signatures(docs, "exact"))
+    got = verify_pairs(pairs, docs, 0.7)
+    assert "MapInArrow" not in got._jdf.queryExecution().toString()  # no full set is joined to a pair
+    assert rows(got, "doc_a", "doc_b", "exact", "correct") == [(a, b, jaccard(own[a], own[b]), jaccard(own[a], own[b]) >= 0.7) for a, b in ((1, 2), (1, 3), (2, 3), (3, 4))]
