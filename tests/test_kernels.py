@@ -1,3 +1,5 @@
+import time
+
 import numpy as np
 import pyarrow as pa
 import pytest
@@ -5,6 +7,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from docsim.functions.arrow import text_buffer
+from docsim.functions.fingerprint import seeded_table, table_windows
 from docsim.functions.kernels import CONTAINMENT, METHODS, Spec, Windows, chunk_table, signature
 from docsim.operators.edits import edit_text
 
@@ -107,3 +110,36 @@ def test_edits_are_nested_and_repeatable():
     assert len(edit_text(text, "remove", 4).split(" ")) == 6
     assert set(edit_text(text, "remove", 4, seed=3).split()) <= set(edit_text(text, "remove", 3, seed=3).split())
     assert edit_text("", "insert", 3) == ""
+
+
+def independent_vectors(texts, w, n):
+    """Every function on every window."""
+    raw, offsets = text_buffer(pa.array(texts, pa.string()))
+    out = []
+    for i in range(n):
+        h = table_windows(raw, seeded_table(w, i)) >> np.uint64(1)
+        out.append([h[a : b - w + 1].min() for a, b in zip(offsets[:-1], offsets[1:], strict=True) if b - a >= w])
+    return np.array(out, np.int64).T.ravel()
+
+
+@pytest.mark.parametrize("w", [1, 2, 3, 20, 21])
+def test_independent_functions_equal_all_windows_in_full(w):
+    rng = np.random.default_rng(w)
+    texts = [None, "", "é" * 30, "ab" * 4000, "".join(map(chr, rng.integers(97, 700, 9000))), "x", *("".join(map(chr, rng.integers(97, 103, n))) for n in range(40))]
+    values, counts = signature(Windows(*text_buffer(pa.array(texts, pa.string())), w), Spec("minhash", w, 7, "independent"))
+    assert values.tolist() == independent_vectors(texts, w, 7).tolist() and set(counts.tolist()) == {0, 7}
+
+
+def test_independent_functions_cost_less_than_a_table_for_each_byte():
+    rng = np.random.default_rng(8)
+    words = ["".join(map(chr, rng.integers(97, 123, 6))) for _ in range(2000)]
+    texts = [" ".join(words[i] for i in rng.integers(0, 2000, 400)) for _ in range(150)]
+    win = Windows(*text_buffer(pa.array(texts)), 20)
+    spec = Spec("minhash", 20, 84, "independent")
+    signature(win, spec)
+    began = time.process_time()
+    values, _ = signature(win, spec)
+    took = time.process_time() - began
+    began = time.process_time()
+    want = independent_vectors(texts, 20, 84)
+    assert values.tolist() == want.tolist() and took < (time.process_time() - began) / 2
