@@ -10,6 +10,7 @@ from docsim.operators import pairs as P
 from docsim.operators.clusters import cluster, cluster_signatures
 from docsim.operators.lookup import find_similar, held_passages
 from docsim.operators.signatures import multi_signatures, signatures
+from docsim.operators.texts import exact_pairs, least_estimate
 from docsim.operators.verify import diff_sizes, distances, highlight, same_by_diff, verify_pairs
 from docsim.plans import corpora, evaluate
 from docsim.sources.tables import binary_files, conversation_texts, page_texts, text_files
@@ -237,6 +238,50 @@ def test_scratch_is_cleared(spark):
     assert not list(root.glob("docsim-*"))
 
 
+def written(spark):
+    from pathlib import Path
+
+    from docsim.session import scratch_root
+
+    return sum(p.stat().st_size for p in Path(scratch_root(spark).removeprefix("file://")).rglob("*.parquet"))
+
+
+def test_full_window_sets_are_made_where_texts_meet_and_not_stored(spark, tmp_path, odd):
+    from docsim.queries import QUERIES
+    from docsim.session import clear_scratch
+
+    texts = [letters(s, 12_000) for s in range(20)]
+    texts += [texts[0], texts[1][:9_000] + letters(50, 3_000), "x".join(texts[2][i : i + 400] for i in range(0, 12_000, 400)), texts[3][:8_000]]
+    schema = SCHEMA + ", lang string, source string, n_chars long"
+    spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in enumerate(texts)], schema).write.parquet(f"{tmp_path}/documents.parquet")
+    docs = spark.createDataFrame(list(enumerate(texts)), SCHEMA)
+    want = rows(P.similar_pairs(signatures(docs, "exact"), 0.7), *P.SCORED)
+    assert {x[:2] for x in want} == {(0, 20), (2, 22)}
+    found = [("modsample", *x[:2], 0.9) for x in want]
+    for name in ("pairs_exact_70",):
+        clear_scratch(spark)
+        got = QUERIES[name](spark, str(tmp_path))
+        assert written(spark) < 2 * sum(map(len, texts)), name  # the sets alone take eight times the texts
+        if name == "pairs_exact_70":
+            assert rows(got, *P.SCORED) == want
+    pairs = spark.createDataFrame([(a, b, s) for _, a, b, s in found] + [(1, 21, 0.5), (3, 23, 0.7)], "doc_a long, doc_b long, sim double")
+    got = verify_pairs(pairs, docs, 0.7)
+    assert "MapInArrow" not in got._jdf.queryExecution().toString()
+    assert {(r["doc_a"], r["doc_b"]): (r["exact"], r["correct"]) for r in got.collect()} == {(a, b): (s, s >= 0.7) for a, b, s in rows(P.similar_pairs(signatures(docs, "exact"), 0.1), "doc_a", "doc_b", "sim") if (a, b) in {(0, 20), (2, 22), (1, 21), (3, 23)}}
+    for t in (0.3, 0.7):
+        assert rows(exact_pairs(odd.filter("doc_id <> 12"), t), *P.SCORED) == rows(P.similar_pairs(signatures(odd.filter("doc_id <> 12"), "exact"), t), *P.SCORED)
+
+
+def test_least_estimate_is_missed_as_rarely_as_stated():
+    from math import comb
+
+    for t in (0.3, 0.7, 0.95):
+        m = round(least_estimate(t) * 100)
+        tail = lambda k: sum(comb(100, i) * t**i * (1 - t) ** (100 - i) for i in range(k))
+        assert tail(m) <= 1e-9 < tail(m + 1)
+
+
+
 def test_verified_pairs_are_counted_where_texts_meet(spark):
     base = letters(60, 3000)
     docs = spark.createDataFrame([(1, base), (2, base), (3, base[:2700]), (4, letters(61, 500))], SCHEMA)
