@@ -1,6 +1,7 @@
 """Pairs, lookups and reports on rows that repeat, are null or empty, and on groups of copies."""
 
 import random
+from functools import partial
 
 import pytest
 from pyspark.sql import functions as F
@@ -290,3 +291,17 @@ def test_verified_pairs_are_counted_where_texts_meet(spark):
     got = verify_pairs(pairs, docs, 0.7)
     assert "MapInArrow" not in got._jdf.queryExecution().toString()  # no full set is joined to a pair
     assert rows(got, "doc_a", "doc_b", "exact", "correct") == [(a, b, jaccard(own[a], own[b]), jaccard(own[a], own[b]) >= 0.7) for a, b in ((1, 2), (1, 3), (2, 3), (3, 4))]
+
+
+def test_joining_every_fingerprint_costs_no_square_of_a_hot_group(spark, monkeypatch):
+    """Copies, and a line that only a few rarer windows tell apart, beyond HOT documents: all pairs, but no row for each two holders."""
+    monkeypatch.setattr(P, "matched", None)  # the row by row join
+    monkeypatch.setattr(P, "hot_filtered_pairs", partial(P.hot_filtered_pairs, max_df=10))
+    line = "this line of a licence stands in every document of the table, word for word, as it does"
+    texts = [f"{line} {letters(s, 300)}" for s in range(60)] + [letters(70, 400)] * 30 + [line, line + " x", line + " yz"]
+    texts += [texts[0][:-9], texts[1][:-20] + letters(71, 10)]
+    docs = spark.createDataFrame(list(enumerate(texts)), SCHEMA)
+    for n, t in ((1, 0.7), (4, 0.7), (4, 0.05)):
+        sigs = signatures(docs, "modsample", 20, n)
+        got = rows(P.similar_pairs(sigs, t, strategy="all"))
+        assert len(got) > 430 and got == rows(P.brute_force_pairs(sigs, t), *P.SCORED)
