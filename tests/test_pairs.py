@@ -7,6 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from docsim.functions.kernels import Spec
+from docsim.functions.measures import levenshtein
 from docsim.operators import pairs as P
 from docsim.operators.clusters import cluster, cluster_signatures
 from docsim.operators.lookup import find_similar, held_passages
@@ -282,6 +283,25 @@ def test_least_estimate_is_missed_as_rarely_as_stated():
         assert tail(m) <= 1e-9 < tail(m + 1)
 
 
+def test_distances_by_bit_vectors(spark, odd):
+    rng = random.Random(3)
+    for _ in range(300):
+        a, b = ("".join(rng.choice("abé\U0001f600") for _ in range(rng.randrange(90))) for _ in "ab")
+        b = a[: rng.randrange(90)] + b[: rng.randrange(90)] + a[rng.randrange(90) :]
+        assert levenshtein(a, b) == edit_distance(a, b)
+    for n in (700, 1500):  # over several bands and runs
+        a, b = letters(90, n), letters(91, n)
+        for x, y in ((a, b), (a, a[300:] + b[:200]), (a, b[:100] + a[:-90]), (a, a[:250] + b[:n // 3] + a[250:])):
+            assert levenshtein(x, y) == edit_distance(x, y)
+    long = "".join(letters(s, 1000) for s in range(60))
+    assert levenshtein("x" + long, long + "y") == 2  # 3.6 billion cells
+    pairs = P.similar_pairs(signatures(odd, "modsample", 20, 5), 0.3)
+    got = distances(pairs, odd)
+    assert "levenshtein(" not in got._jdf.queryExecution().toString()
+    text = {r["doc_id"]: r["text"] for r in odd.groupBy("doc_id").agg(F.min("text").alias("text")).collect()}
+    assert rows(got) == sorted((r["doc_a"], r["doc_b"], edit_distance(text[r["doc_a"]], text[r["doc_b"]])) for r in pairs.collect())
+    assert {r["distance"] for r in distances(pairs, odd, 1).collect()} == {-1, 0}
+
 
 def test_verified_pairs_are_counted_where_texts_meet(spark):
     base = letters(60, 3000)
