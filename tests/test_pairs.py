@@ -260,7 +260,7 @@ def test_full_window_sets_are_made_where_texts_meet_and_not_stored(spark, tmp_pa
     want = rows(P.similar_pairs(signatures(docs, "exact"), 0.7), *P.SCORED)
     assert {x[:2] for x in want} == {(0, 20), (2, 22)}
     found = [("modsample", *x[:2], 0.9) for x in want]
-    for name in ("pairs_exact_70",):
+    for name in ("pairs_exact_70", "report_mid"):
         clear_scratch(spark)
         got = QUERIES[name](spark, str(tmp_path))
         assert written(spark) < 2 * sum(map(len, texts)), name  # the sets alone take eight times the texts
