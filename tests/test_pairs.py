@@ -325,3 +325,20 @@ def test_joining_every_fingerprint_costs_no_square_of_a_hot_group(spark, monkeyp
         sigs = signatures(docs, "modsample", 20, n)
         got = rows(P.similar_pairs(sigs, t, strategy="all"))
         assert len(got) > 430 and got == rows(P.brute_force_pairs(sigs, t), *P.SCORED)
+
+
+def test_streams_store_and_look_up_a_class_of_copies_once(spark, tmp_path):
+    from pathlib import Path
+
+    from docsim.session import clear_scratch, scratch_root
+
+    clear_scratch(spark)
+    base = letters(80, 900)
+    batches = [[(k * 100 + i, base) for i in range(12)] + [(k * 100 + 50, base[: 860 - k]), (k * 100 + 51, letters(81 + k, 400))] for k in range(3)]
+    for k, b in enumerate(batches):
+        spark.createDataFrame(b, SCHEMA).coalesce(1).write.parquet(f"{tmp_path}/docs/{k}")
+    got = rows(incremental.stream_pairs(spark, f"{tmp_path}/docs/*", Spec("modsample", 20, 5), 0.7))
+    sigs = signatures(spark.createDataFrame([r for b in batches for r in b], SCHEMA), "modsample", 20, 5)
+    assert len(got) > 700 and got == rows(P.similar_pairs(sigs, 0.7), *P.SCORED)
+    index = next(Path(scratch_root(spark).removeprefix("file://")).glob("docsim-stream-pairs-*")) / "index"
+    assert spark.read.parquet(str(index)).count() == sigs.select("sig").distinct().agg(F.sum(F.size("sig"))).first()[0]
