@@ -1,7 +1,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from docsim.functions.kernels import Spec
+from docsim.functions.kernels import PROPERTIES, Spec
 from docsim.operators import pairs as P
 from docsim.operators.clusters import cluster, connected_components, keep_representative
 from docsim.operators.lookup import find_similar
@@ -165,3 +165,11 @@ def test_sweep_and_recommended_parameters(spark, data):
     assert grid.count() == 8
     row = recommend(documents(spark, data)).first()
     assert row["w"] == 20 and row["rate_n"] == round(row["mean_bytes"] / 100)
+
+
+def test_properties_of_methods_are_read_off_the_documents(spark, duck, data, tmp_path):
+    compare(spark, duck, data, "method_properties")
+    got = {r["method"]: r for r in QUERIES["method_properties"](spark, data).collect()}
+    assert {m: (r["signature_size"], r["similarity"], r["containment"]) for m, r in got.items()} == PROPERTIES
+    spark.createDataFrame([], "doc_id long, text string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    assert QUERIES["method_properties"](spark, str(tmp_path)).count() == 0
